@@ -3,7 +3,9 @@
 from __future__ import annotations
 
 import re
+import sys
 import tempfile
+import types
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
@@ -14,6 +16,14 @@ WORD = r"[^\x20\x09-\x0D]+"
 WORD_RE = re.compile(WORD)
 
 
+def once(key: str, make):
+    """A value made once in a Python worker, whichever task asks first; functions that travel by value share it."""
+    cache = sys.modules.setdefault("_chronowalk_once", types.ModuleType("_chronowalk_once")).__dict__
+    if key not in cache:
+        cache[key] = make()
+    return cache[key]
+
+
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     """A given table; only Spark opens the path, so any store that Spark reads will do."""
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")

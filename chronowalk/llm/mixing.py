@@ -74,7 +74,7 @@ def schedule(spark, plan: DataFrame, points: int = 1 << 14) -> DataFrame:
     return ranked.where("rank < slots").select("slot", "ix", "rank", (F.col("rank") % F.col("blocks")).alias("block_no"))
 
 
-def mixture(docs: DataFrame, keep=(), seed: int = 11, chunk_docs: int = 20_000, scratch: Scratch | None = None) -> DataFrame:
+def mixture(docs: DataFrame, keep=(), seed: int = 11, chunk_docs: int = 4_000, scratch: Scratch | None = None) -> DataFrame:
     """``doc_id, source, size, source_size, target, taken`` and the columns in ``keep`` for each document."""
     spark = docs.sparkSession
     scratch = scratch or Scratch(spark)

@@ -43,7 +43,7 @@ def propagate(scratch: Scratch, cells: DataFrame, shards: int, capacity: float,
     return state.select("hub", "cell", "label")
 
 
-def balanced_shards(docs: DataFrame, hub, keep=(), shards: int = 24, chunk_rows: int = 50_000, scratch: Scratch | None = None) -> DataFrame:
+def balanced_shards(docs: DataFrame, hub, keep=(), shards: int = 24, chunk_rows: int = 5_000, scratch: Scratch | None = None) -> DataFrame:
     """The columns ``keep`` with ``shard`` and ``slot`` (gapless from 0 in its shard) for each document."""
     spark = docs.sparkSession
     scratch = scratch or Scratch(spark)

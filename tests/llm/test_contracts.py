@@ -171,3 +171,194 @@ def test_segments_beyond_base():
     model = pii.trained()
     text = 'call (017) 555-7713 or token = "f3ef4d6b2755a36d7d9c25bd72c4d5f67e061fda" in 2024, 3.5 of 10'
     assert {(k, text[s:e]) for k, s, e in pii.all_spans(text, model)} == {("phone", "(017) 555-7713"), ("secret", "f3ef4d6b2755a36d7d9c25bd72c4d5f67e061fda")}
+
+
+def reference_ids(text):
+    from chronowalk import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    global _TOKENIZER
+    if "_TOKENIZER" not in globals():
+        _TOKENIZER = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
+        _TOKENIZER.encode_special_tokens = True
+    return [*_TOKENIZER.encode(text or "", add_special_tokens=False).ids, 2]
+
+
+def test_op1(spark, data):
+    import numpy as np
+
+    folder, docs = data
+    got = run(spark, "op1", folder)
+    want, total = [], 0
+    for d in docs:
+        ids = np.array(reference_ids(d.text), dtype="<u4")
+        total += len(ids)
+        first = (len(ids) - 1) % 1024 + 1
+        for k, (s, e) in enumerate(zip([0, *range(first, len(ids), 1024)], [first, *range(first + 1024, len(ids) + 1024, 1024)])):
+            want.append((d.doc_id, k, s, e - s, zlib.crc32(ids[s:e].tobytes())))
+    same([tuple(r)[:5] for r in got], want)
+    bins = defaultdict(list)
+    for r in got:
+        bins[r.sequence_id].append((r.offset, r.length))
+    for rows in bins.values():
+        at = 0
+        for offset, length in sorted(rows):
+            assert offset == at
+            at += length
+        assert at <= 1024
+    assert len(bins) <= 1.02 * total / 1024 + 1
+
+
+def components_of(n, links):
+    root = list(range(n))
+
+    def find(x):
+        while root[x] != x:
+            root[x] = root[root[x]]
+            x = root[x]
+        return x
+
+    for a, b in links:
+        root[find(a)] = find(b)
+    return [find(x) for x in range(n)]
+
+
+def test_op5(spark, data):
+    import xxhash
+
+    folder, docs = data
+    got = run(spark, "op5", folder)
+    prints = []
+    for d in docs:
+        ws = words("".join(c.lower() if "A" <= c <= "Z" else c for c in d.text or ""))
+        sh = [" ".join(ws[i : i + 4]) for i in range(max(1, len(ws) - 3))] if ws else []
+        h = [xxhash.xxh64_intdigest(s.encode(), 42) for s in sh]
+        prints.append(sum(1 << b for b in range(64) if 2 * sum(x >> b & 1 for x in h) > len(h)))
+    near = [(i, j) for i in range(len(prints)) for j in range(i) if (prints[i] ^ prints[j]).bit_count() <= 4]
+    root = components_of(len(prints), near)
+    least = {}
+    for d, r in zip(docs, root):
+        if d.doc_id is not None:
+            least[r] = min(least.get(r, d.doc_id), d.doc_id)
+    want = [(d.doc_id, f"{p:016x}", least.get(r)) for d, p, r in zip(docs, prints, root)]
+    got = [(r.doc_id, r.fingerprint, r.component_id if r.doc_id is not None or r.component_id < 1 << 62 else None) for r in got]
+    same(got, want)
+
+
+def test_op7(spark, data):
+    folder, docs = data
+    got = run(spark, "op7", folder)
+    least = {}
+    key = lambda d: (d.doc_id is None, d.doc_id or 0)
+    texts = [words(d.text) for d in docs]
+    for d, ws in zip(docs, texts):
+        for i in range(len(ws) - 12):
+            w = tuple(ws[i : i + 13])
+            least[w] = min(least.get(w, key(d)), key(d))
+    want = []
+    for d, ws in zip(docs, texts):
+        gone = {j for i in range(len(ws) - 12) if least[tuple(ws[i : i + 13])] < key(d) for j in range(i, i + 13)}
+        left = " ".join(w for j, w in enumerate(ws) if j not in gone)
+        want.append((d.doc_id, len(ws), len(gone), hashlib.sha256(left.encode()).hexdigest()))
+    same([tuple(r) for r in got], want)
+
+
+def test_op7_text(spark, data):
+    from chronowalk.llm import substring
+
+    folder, docs = data
+    for r in substring.remove_repeats(spark.read.parquet(f"{folder}/documents.parquet")).collect():
+        assert hashlib.sha256(r.text.encode()).hexdigest() == r.kept_sha256
+
+
+def test_op8(spark, data):
+    folder, docs = data
+    got = run(spark, "op8", folder)
+    want = []
+    for d in docs:
+        raw = utf8(d.text)
+        pad = raw + b" " * (-len(raw) % 192 or 192 * (not raw))
+        want.append((d.doc_id, len(raw), len(pad), hashlib.sha256(pad).hexdigest(), zlib.crc32(pad[-16:])))
+    same([(r.doc_id, r.n_bytes, r.payload_bytes, r.payload_sha256, r.tail_crc32) for r in got], want)
+    equal = defaultdict(set)
+    for r in got:
+        equal[r.payload_sha256].add((r.media_bytes, r.media_sha256, r.feature))
+    assert all(len(v) == 1 for v in equal.values())
+
+
+def test_op9(spark, data):
+    folder, docs = data
+    got = run(spark, "op9", folder)
+    assert Counter(r.doc_id for r in got) == Counter(d.doc_id for d in docs)
+    seen = defaultdict(set)
+    for d in docs:
+        for line in (d.text or "").split("\n"):
+            seen[line].add(d.doc_id)
+    for r in got:
+        before = [d.text for d in docs if d.doc_id == r.doc_id]
+        assert r.text in before or r.n_dropped > 0
+        assert r.n_lines == 0 or r.n_lines - r.n_dropped <= len(r.text.split("\n"))
+        for line in (r.text or "").split("\n"):
+            if len(words(line)) >= 3 and len(seen[line]) >= 5 and not re.search("[0-9]", line):
+                assert min(seen[line]) == r.doc_id
+
+
+def test_op9_variable_fields(spark, tmp_path):
+    from chronowalk.llm import linededup
+
+    rows = [(i, f"own line {'abcdefgh'[i]} of this text\nUser id{i} logged in from 10.0.0.{i} at home\nreport by {'xyzuvwst'[i]} was sent to all staff today", None) for i in range(6)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string")
+    got = {r.doc_id: r.text.split("\n") for r in linededup.drop_recurring_lines(docs).collect()}
+    assert len(got[0]) == 3
+    assert all("logged" not in t and "report by" not in t for i in range(1, 6) for t in got[i])
+
+
+def test_chunks_are_shared_and_verified(spark):
+    import random
+
+    from chronowalk.llm import media
+    from chronowalk.llm.common import Scratch
+
+    rng = random.Random(3)
+    body = "".join(rng.choice("abcdefgh \n") for _ in range(200_000))
+    docs = spark.createDataFrame([(1, body), (2, "other start " + body), (3, body), (4, body[:90_000])], "doc_id long, text string")
+    lists, chunks, elsewhere = media.store(docs, Scratch(spark))
+    stored = chunks.selectExpr("explode(chunks) AS c").count()
+    refs = lists.selectExpr("size(digests) AS n").agg(F.sum("n")).first()[0]
+    assert stored < 0.5 * refs and elsewhere.count() > 0
+    back = {r.payload: bytes(r.bytes) for r in media.read_back(lists, chunks, elsewhere).collect()}
+    for r, text in zip(sorted(lists.collect(), key=lambda r: r.doc_id), [body, "other start " + body, body, body[:90_000]]):
+        assert back[r.payload] == media.padded(text)
+
+
+def test_index_finds_every_link():
+    import numpy as np
+
+    from chronowalk.llm import simhash
+
+    rng = np.random.default_rng(5)
+    base = rng.integers(0, 1 << 63, 40, dtype=np.int64).astype(np.uint64)
+    x = np.concatenate([b ^ (np.uint64(1) << rng.integers(0, 64, 20).astype(np.uint64)) ^ (np.uint64(1) << rng.integers(0, 64, 20).astype(np.uint64)) for b in base])
+    x = np.unique(x)
+    group = np.zeros(len(x), np.int64)
+    order, item, root = simhash.index_links(group, None, x[:, None], 4)
+    y = x[order]
+    want = components_of(len(y), [(i, j) for i in range(len(y)) for j in range(i) if int(np.bitwise_count(y[i] ^ y[j])) <= 4])
+    got = components_of(len(y), list(zip(item.tolist(), root.tolist())))
+    assert len({*zip(want, got)}) == len({*want}) == len({*got})
+
+
+def test_suffix_automaton_owners():
+    import random
+
+    from chronowalk.llm.substring import SuffixAutomaton
+
+    rng = random.Random(1)
+    texts = [[rng.randint(0, 2) for _ in range(rng.randint(4, 30))] for _ in range(40)]
+    automaton = SuffixAutomaton()
+    for i, t in enumerate(texts):
+        automaton.add(t, i)
+    automaton.finish()
+    for t in texts:
+        want = [next(i for i, o in enumerate(texts) if any(o[k : k + 4] == t[s : s + 4] for k in range(len(o) - 3))) for s in range(len(t) - 3)]
+        assert automaton.window_owners(t, 4) == want
