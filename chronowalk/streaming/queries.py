@@ -154,7 +154,7 @@ def stream_hpat(spark, sf_dir):
 
     stream = spark.readStream.schema(edges.schema).option("maxFilesPerTrigger", 1).parquet(f"{path}/in")
     stream.writeStream.foreachBatch(put).option("checkpointLocation", f"{path}/ckpt").trigger(availableNow=True).start().awaitTermination()
-    return spark.read.schema("src long, k int, i long, slot long, own long, total long, alias_slot long").parquet(f"{path}/slots")
+    return spark.read.schema("src long, k int, i long, slot long, own long, total long, alias_slot long").parquet(f"{path}/slots").drop("batch")
 
 
 def work(spark, sf_dir):
