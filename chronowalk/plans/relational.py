@@ -57,7 +57,7 @@ OPS = {
     "op_win_percent_rank": "SELECT event_id, round(percent_rank() OVER (PARTITION BY user_id ORDER BY ts), 9) AS x, round(cume_dist() OVER (PARTITION BY user_id ORDER BY ts), 9) AS y FROM events",
     "op_win_lag_lead": "SELECT event_id, lag(event_id) OVER (PARTITION BY user_id ORDER BY ts) AS x, lead(event_id, 2) OVER (PARTITION BY user_id ORDER BY ts) AS y FROM events",
     "op_win_first_last_nth": "SELECT event_id, first_value(event_id) OVER w AS x, nth_value(event_id, 2) OVER w AS y FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW)",
-    "op_win_rows_frame": "SELECT l_orderkey, l_linenumber, round(sum(l_quantity) OVER (PARTITION BY l_orderkey ORDER BY l_linenumber ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW), 4) AS x FROM lineitem",
+    "op_win_rows_frame": "SELECT l_orderkey, l_linenumber, round(sum(l_quantity) OVER (PARTITION BY l_orderkey ORDER BY l_linenumber, l_partkey, l_suppkey, l_quantity ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW), 4) AS x FROM lineitem",
     "op_win_range_frame": "SELECT o_orderkey, count(*) OVER (PARTITION BY o_custkey ORDER BY o_orderkey RANGE BETWEEN 100 PRECEDING AND CURRENT ROW) AS x FROM orders",
     "op_win_range_interval": "SELECT event_id, count(*) OVER (PARTITION BY user_id ORDER BY ts RANGE BETWEEN INTERVAL 7 DAYS PRECEDING AND CURRENT ROW) AS x FROM events",
     "op_win_topk_per_group": "SELECT * FROM (SELECT l_suppkey, l_orderkey, l_linenumber, CAST(row_number() OVER (PARTITION BY l_suppkey ORDER BY l_extendedprice DESC, l_orderkey, l_linenumber) AS BIGINT) AS k FROM lineitem) x WHERE k <= 3",
