@@ -7,7 +7,7 @@ anchors. Windows whose anchor occurs in one text only cannot repeat. The others
 (contexts) to the shard of their anchor. There a suffix automaton is built over the shard's distinct contexts, each
 state knowing the smallest document id below it; contexts stream through it, their matching statistics are followed
 down to the state of each window, and that state's id decides. Every window is judged once; the maximal spans they cover
-are removed. The automata hold 32-bit word numbers (xxHash), so different words are taken as equal about once in four
+are removed. The automata hold 32-bit word numbers (hashes), so different words are taken as equal about once in four
 billion pairs, and a false window needs all its differing words to collide.
 
 Nulls and texts of fewer words have no windows and stay. Equal texts are one reference; rows that repeat an id never
@@ -24,7 +24,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import WORD_RE, Scratch, free_shuffles
+from .common import WORD_RE, Scratch, free_shuffles, once
 
 WINDOW, ANCHOR = 13, 5
 LAST = (1 << 63) - 1
@@ -32,16 +32,31 @@ LAST = (1 << 63) - 1
 HOT, SHARD = 5_000, 20_000
 
 
-def word_numbers(words: list[str], known: dict[str, int]) -> np.ndarray:
-    out = np.empty(len(words), np.uint32)
-    for i, w in enumerate(words):
-        n = known.get(w)
-        if n is None:
-            n = xxhash.xxh32_intdigest(w.encode("utf-8", "surrogatepass"))
-            if len(known) < 300_000:
-                known[w] = n
-        out[i] = n
-    return out
+def tables() -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Which bytes are spaces, and a fixed random number for each byte and for the places in a word."""
+    space = np.zeros(256, bool)
+    space[[9, 10, 11, 12, 13, 32]] = True
+    rng = np.random.default_rng(13)
+    places = np.cumprod(np.full(4096, 0x9E3779B97F4A7C15, np.uint64))
+    return space, rng.integers(0, 1 << 64, 256, dtype=np.uint64), places
+
+
+def word_numbers(raw: bytes) -> np.ndarray:
+    """A 32-bit number for each word: a polynomial hash over its bytes, for all words at once."""
+    space, byte, places = once("substring tables", tables)
+    x = np.frombuffer(raw, np.uint8)
+    inside = ~space[x]
+    edge = np.diff(np.concatenate([[False], inside, [False]]).astype(np.int8))
+    starts, ends = np.nonzero(edge == 1)[0], np.nonzero(edge == -1)[0]
+    if not len(starts):
+        return np.zeros(0, np.uint32)
+    size = ends - starts
+    first = np.cumsum(size) - size
+    at = np.arange(int(size.sum())) - np.repeat(first, size)
+    if int(size.max()) > len(places):
+        places = np.cumprod(np.full(int(size.max()), 0x9E3779B97F4A7C15, np.uint64))
+    h = np.add.reduceat(byte[x[inside]] * places[at], first)
+    return (_mix(h + size.astype(np.uint64)) >> np.uint64(32)).astype(np.uint32)
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
@@ -134,23 +149,22 @@ def scan(docs: DataFrame) -> DataFrame:
     """Per document: ``id, text_key, n_words, words_sha256`` and its distinct anchors ``places`` (hash)."""
 
     def run(frames):
-        known: dict[str, int] = {}
         for frame in frames:
             rows = []
             for r in frame.itertuples(index=False):
-                words = WORD_RE.findall(r.text or "")
-                runs, at = anchors(word_numbers(words, known))
-                rows.append((r.id, r.text_key, len(words), hashlib.sha256(" ".join(words).encode("utf-8", "surrogatepass")).hexdigest(), np.unique(runs[at]).view(np.int64)))
+                raw = r.text.encode("utf-8", "surrogatepass")
+                words = raw.split()
+                runs, at = anchors(word_numbers(raw))
+                rows.append((r.id, r.text_key, len(words), hashlib.sha256(b" ".join(words)).hexdigest(), np.unique(runs[at]).view(np.int64)))
             yield pd.DataFrame(rows, columns=["id", "text_key", "n_words", "words_sha256", "places"])
 
     return docs.mapInPandas(run, "id long, text_key long, n_words long, words_sha256 string, places array<long>")
 
 
 def _contexts(texts: pd.Series, hashes: pd.Series, hot: pd.Series) -> pd.Series:
-    known: dict[str, int] = {}
     out = []
     for text, live, hots in zip(texts, hashes, hot):
-        numbers = word_numbers(WORD_RE.findall(text), known)
+        numbers = word_numbers(text.encode("utf-8", "surrogatepass"))
         runs, at = anchors(numbers)
         h = runs[at].view(np.int64)
         ok = np.isin(h, np.asarray(live, np.int64))
