@@ -113,8 +113,9 @@ def store(docs: DataFrame, scratch: Scratch) -> tuple[DataFrame, DataFrame, Data
     shared = scratch.save(refs.groupBy("digest").agg(F.min(at).alias("holder"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n"))
     marked = refs.join(shared, "digest").withColumn("held", F.col("holder") == at)
     elsewhere = scratch.save(marked.where("NOT held").select("payload", "no", "digest"))
-    lent = marked.where("held").groupBy("payload").agg(F.collect_list("no").alias("lent"))
-    gone = elsewhere.groupBy("payload").agg(F.collect_list("no").alias("gone"))
+    lent = scratch.save(marked.where("held").groupBy("payload").agg(F.collect_list("no").alias("lent")))
+    gone = scratch.save(elsewhere.groupBy("payload").agg(F.collect_list("no").alias("gone")))
+    free_shuffles(docs.sparkSession)  # those of the digests, before the data move
     data = docs.select("text").mapInPandas(_data, "payload binary, data array<binary>").dropDuplicates(["payload"])
     none = F.expr("CAST(array() AS array<int>)")
     rows = data.join(gone, "payload", "left").join(lent, "payload", "left").select("payload", "data", F.coalesce("gone", none).alias("gone"), F.coalesce("lent", none).alias("lent"))
