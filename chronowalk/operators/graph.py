@@ -11,7 +11,10 @@ from ..sources.graphs import DAY
 
 #: Integer weights are exact in any order of addition; exponential ones are scaled by this.
 QUANTUM = 1 << 20
-NEWEST_FIRST = Window.partitionBy("src").orderBy(F.col("t").desc(), "dst", "edge_id")
+
+
+def newest_first():
+    return Window.partitionBy("src").orderBy(F.col("t").desc(), "dst", "edge_id")
 
 
 @dataclass(frozen=True)
@@ -77,8 +80,8 @@ def from_snapshots(snapshots) -> DataFrame:
 
 def with_positions(g: DataFrame) -> DataFrame:
     """Adds ``pos`` (1 = newest), ``cum_w`` (sum of the weights up to it) and ``deg``; one sort by source serves all."""
-    upto = NEWEST_FIRST.rowsBetween(Window.unboundedPreceding, Window.currentRow)
-    out = g.withColumn("pos", F.row_number().over(NEWEST_FIRST).cast("long"))
+    upto = newest_first().rowsBetween(Window.unboundedPreceding, Window.currentRow)
+    out = g.withColumn("pos", F.row_number().over(newest_first()).cast("long"))
     if "w" in g.columns:
         out = out.withColumn("cum_w", F.sum("w").over(upto).cast("long"))
     return out.withColumn("deg", F.count(F.lit(1)).over(Window.partitionBy("src")))
