@@ -12,6 +12,7 @@ from __future__ import annotations
 import hashlib
 import json
 import struct
+from functools import reduce
 
 import numpy as np
 import pandas as pd
@@ -23,6 +24,8 @@ from .common import Scratch, free_shuffles
 
 LEAST, MOST, MASK_BITS = 2048, 65536, 13
 UNIT = 192
+#: The data move to the store in so many waves, by payload, so that only one wave's shuffle is on disk at a time.
+WAVES = 3
 MAGIC = b"CHNK1"
 
 
@@ -84,26 +87,31 @@ def _lists(frames):
         yield out
 
 
-def _data(frames):
-    """Scan two: the compressed chunks of each payload, once in a batch."""
-    table, pack = gear(), zstandard.ZstdCompressor(level=9)
-    for frame in frames:
-        rows, seen = [], set()
-        for text in frame["text"]:
-            payload = padded(text)
-            key = hashlib.sha256(payload).digest()
-            if key not in seen:
-                seen.add(key)
-                ends = cut_points(payload, table)
-                rows.append((key, [pack.compress(payload[s:e]) for s, e in zip([0, *ends], ends)]))
-        yield pd.DataFrame(rows, columns=["payload", "data"])
+def _data(wave: int):
+    """Scan two: the compressed chunks of each payload of a wave, once in a batch, with the payload's list."""
+
+    def run(frames):
+        table, pack = gear(), zstandard.ZstdCompressor(level=9)
+        for frame in frames:
+            rows, seen = [], set()
+            for text in frame["text"]:
+                payload = padded(text)
+                key = hashlib.sha256(payload).digest()
+                if key[-1] % WAVES == wave and key not in seen:
+                    seen.add(key)
+                    ends = cut_points(payload, table)
+                    parts = [payload[s:e] for s, e in zip([0, *ends], ends)]
+                    rows.append((key, [hashlib.sha256(x).digest() for x in parts], [len(x) for x in parts], [pack.compress(x) for x in parts]))
+            yield pd.DataFrame(rows, columns=["payload", "digests", "lengths", "data"])
+
+    return run
 
 
 def store(docs: DataFrame, scratch: Scratch) -> tuple[DataFrame, DataFrame, DataFrame]:
     """Writes the payloads of ``text``. Returns
 
     - lists: ``doc_id, n_bytes, payload`` (SHA-256), and the ordered ``digests`` and ``lengths`` of its chunks;
-    - chunks: ``payload, chunks`` (number, digest, data, shared): of a digest that several payloads have, only the
+    - chunks: ``payload``, its list, ``chunks`` (number, data, shared): of a digest that several payloads have, only the
       payload with the least key holds the data; ``away`` counts the chunks that a payload has elsewhere;
     - elsewhere: ``payload, no, digest`` of those.
     """
@@ -116,12 +124,19 @@ def store(docs: DataFrame, scratch: Scratch) -> tuple[DataFrame, DataFrame, Data
     lent = scratch.save(marked.where("held").groupBy("payload").agg(F.collect_list("no").alias("lent")))
     gone = scratch.save(elsewhere.groupBy("payload").agg(F.collect_list("no").alias("gone")))
     free_shuffles(docs.sparkSession)  # those of the digests, before the data move
-    data = docs.select("text").mapInPandas(_data, "payload binary, data array<binary>").dropDuplicates(["payload"])
     none = F.expr("CAST(array() AS array<int>)")
-    rows = data.join(gone, "payload", "left").join(lent, "payload", "left").select("payload", "data", F.coalesce("gone", none).alias("gone"), F.coalesce("lent", none).alias("lent"))
     kept = F.expr("transform(filter(transform(data, (d, i) -> struct(i AS no, d AS data)), x -> NOT array_contains(gone, x.no)), x -> struct(x.no AS no, x.data AS data, array_contains(lent, x.no) AS shared))")
-    chunks = scratch.save(rows.select("payload", kept.alias("chunks"), F.size("gone").alias("away")))
-    free_shuffles(docs.sparkSession)
+
+    def moved(wave: int) -> DataFrame:
+        data = docs.select("text").mapInPandas(_data(wave), "payload binary, digests array<binary>, lengths array<int>, data array<binary>").dropDuplicates(["payload"])
+        rows = data.join(gone, "payload", "left").join(lent, "payload", "left").select("payload", "digests", "lengths", "data", F.coalesce("gone", none).alias("gone"), F.coalesce("lent", none).alias("lent"))
+        return scratch.save(rows.select("payload", "digests", "lengths", kept.alias("chunks"), F.size("gone").alias("away")))
+
+    waves = []
+    for wave in range(WAVES):
+        waves.append(moved(wave))
+        free_shuffles(docs.sparkSession)
+    chunks = reduce(DataFrame.unionByName, waves)
     return lists, chunks, elsewhere
 
 
@@ -147,11 +162,10 @@ def _facts(frames):
 def read_back(lists: DataFrame, chunks: DataFrame, elsewhere: DataFrame) -> DataFrame:
     """``payload, bytes, media_bytes, media_sha256, feature`` of each stored payload. Only payloads with chunks that
     another one holds, and those chunks, are moved."""
-    plans = lists.select("payload", "digests", "lengths").dropDuplicates(["payload"])
     slim = F.transform("chunks", lambda c: F.struct(c["no"].alias("no"), c["data"].alias("data"))).alias("chunks")
-    alone = chunks.where("away = 0").select("payload", slim)
-    holders = chunks.where("exists(chunks, c -> c.shared)").select("payload", F.explode("chunks").alias("c")).where("c.shared").select("payload", "c.no", "c.data")
-    named = holders.join(plans, "payload").select(F.expr("digests[no]").alias("digest"), "data")
+    plan = ("payload", "digests", "lengths")
+    alone = chunks.where("away = 0").select(*plan, slim)
+    named = chunks.where("exists(chunks, c -> c.shared)").select("digests", F.explode("chunks").alias("c")).where("c.shared").select(F.expr("digests[c.no]").alias("digest"), "c.data")
     fetched = elsewhere.join(named, "digest").groupBy("payload").agg(F.collect_list(F.struct("no", "data")).alias("fetched"))
-    joined = chunks.where("away > 0").select("payload", slim).join(fetched, "payload").select("payload", F.concat("chunks", "fetched").alias("chunks"))
-    return alone.unionByName(joined).join(plans, "payload").mapInPandas(_facts, "payload binary, bytes binary, media_bytes long, media_sha256 string, feature string")
+    joined = chunks.where("away > 0").select(*plan, slim).join(fetched, "payload").select(*plan, F.concat("chunks", "fetched").alias("chunks"))
+    return alone.unionByName(joined).mapInPandas(_facts, "payload binary, bytes binary, media_bytes long, media_sha256 string, feature string")
