@@ -25,8 +25,11 @@ LAST = (1 << 63) - 1
 
 
 def masked(line) -> F.Column:
-    """Tokens by one space, those with a digit masked."""
-    tokens = F.trim(F.regexp_replace(line, SPACE, " "))
+    """Tokens by one space, those with a digit masked. Most lines have single spaces only and skip the first pattern."""
+    odd = F.contains(line, F.lit("  "))
+    for space in "\t\x0b\x0c\r":
+        odd = odd | F.contains(line, F.lit(space))
+    tokens = F.trim(F.when(odd, F.regexp_replace(line, SPACE, " ")).otherwise(line))
     return F.when(tokens.rlike("[0-9]"), F.regexp_replace(tokens, "(?<![^ ])[^ 0-9]*+[0-9][^ ]*", ANY)).otherwise(tokens)
 
 
@@ -88,7 +91,7 @@ def drop_recurring_lines(docs: DataFrame, keep=(), min_docs: int = MIN_DOCS, scr
     scratch = scratch or Scratch(docs.sparkSession)
     table = scratch.save(template_table(scratch, docs, min_docs))
     body = docs.select("doc_id", "text", *keep, F.xxhash64("text").alias("text_hash"), F.coalesce("doc_id", F.lit(LAST)).alias("id"))
-    lines = body.select("id", "text_hash", F.posexplode(_lines(F.col("text"))).alias("no", "line")).select("id", "text_hash", "no", masked(F.col("line")).alias("m"))
+    lines = body.select("id", "text_hash", F.posexplode(F.transform(_lines(F.col("text")), masked)).alias("no", "m"))
     lines = lines.where(token_count("m") >= MIN_TOKENS).select("id", "text_hash", "no", F.xxhash64("m").alias("k"), F.xxhash64(F.lit(1), "m").alias("k2"))
     known = table.select(F.xxhash64("m").alias("k"), F.xxhash64(F.lit(1), "m").alias("k2"), "first").distinct()
     goes = lines.join(known, ["k", "k2"]).where("id > first").select("id", "text_hash", "no")
