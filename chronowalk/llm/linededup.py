@@ -2,37 +2,49 @@
 
 A line's tokens with a digit are variable. Lines go down a tree of fixed depth: token count, then the leading tokens.
 At a leaf, lines that agree on enough tokens share a template, whose differing tokens become variable too. A template
-found in ``min_docs`` documents or more recurs: its lines stay in the document with the smallest id and go from all
-others. Equal lines are counted once a document, and before any shuffle, so a line that is everywhere is one row.
-Lines of fewer than ``min_tokens`` tokens are left alone. Nulls stay null, empty texts stay empty; rows that repeat an
-id count as that document's; a null id comes after all others. An empty table gives an empty result.
+found in ``min_docs`` different documents or more recurs: its lines stay in the document with the smallest id and go
+from all others. Lines of fewer than ``min_tokens`` tokens are left alone. Nulls stay null, empty texts stay empty; rows
+that repeat an id count as that document's; a null id comes after all others. An empty table gives an empty result.
+
+Only counts of leaves are shuffled for all lines. A leaf with fewer than ``min_docs`` lines, or of one document, holds no
+recurring template, so its lines are dropped where they are read: a bitmap of fixed size marks the other leaves. Where
+so many leaves are marked that the bitmap is full, more lines are shuffled and the result is the same.
 """
 
 from __future__ import annotations
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import Scratch, free_shuffles
 
 MIN_DOCS, MIN_TOKENS, LEADING, ALIKE = 5, 3, 2, 0.7
 LEAF_LINES = 2048
+#: Size of the bitmap of leaves (8 MB), and of the parts in which Spark builds it.
+BITS, PART = 1 << 26, 32768
 ANY = "<*>"
 SPACE = r"[\x20\x09\x0B-\x0D]+"
 LAST = (1 << 63) - 1
 
 
-def masked(line) -> F.Column:
-    """Tokens by one space, those with a digit masked. Most lines have single spaces only and skip the first pattern."""
+def spaced(line) -> F.Column:
+    """Tokens by one space. Most lines have single spaces only and skip the pattern."""
     odd = F.contains(line, F.lit("  "))
     for space in "\t\x0b\x0c\r":
         odd = odd | F.contains(line, F.lit(space))
-    tokens = F.trim(F.when(odd, F.regexp_replace(line, SPACE, " ")).otherwise(line))
+    return F.trim(F.when(odd, F.regexp_replace(line, SPACE, " ")).otherwise(line))
+
+
+def masked(tokens) -> F.Column:
     return F.when(tokens.rlike("[0-9]"), F.regexp_replace(tokens, "(?<![^ ])[^ 0-9]*+[0-9][^ ]*", ANY)).otherwise(tokens)
 
 
+def leaf_of(tokens: str) -> F.Column:
+    return F.xxhash64(token_count(tokens), masked(F.substring_index(F.col(tokens), " ", LEADING)))
+
+
 def _lines(text) -> F.Column:
     return F.split(text, "\n")
 
@@ -65,38 +77,70 @@ def grow(frame: pd.DataFrame, alike: float = ALIKE) -> pd.DataFrame:
     return pd.DataFrame({"leaf": frame["leaf"].to_numpy(), "m": frame["m"].to_numpy(), "template": [text[k] for k in owner], "rank": owner, "docs": frame["docs"].to_numpy(), "first": frame["first"].to_numpy()})
 
 
-def template_table(scratch: Scratch, docs: DataFrame, min_docs: int = MIN_DOCS, min_tokens: int = MIN_TOKENS) -> DataFrame:
-    """Lines of recurring templates: ``m, template, docs, first`` (documents with the template, smallest of their ids)."""
-    each = docs.select(F.coalesce("doc_id", F.lit(LAST)).alias("id"), F.explode(F.array_distinct(F.transform(_lines(F.col("text")), masked))).alias("m"))
-    each = each.where(token_count("m") >= min_tokens)
-    lines = each.groupBy("m").agg(F.count(F.lit(1)).alias("docs"), F.min("id").alias("first"))
-    head = F.substring_index(F.col("m"), " ", LEADING)
-    lines = scratch.save(lines.withColumn("leaf", F.xxhash64(token_count("m"), head)))
+def marked(spark: SparkSession, hashes: DataFrame):
+    """A test, for a column of longs, of whether ``hashes(h)`` may hold it: one bit for each of ``BITS`` remainders."""
+    slot = F.pmod("h", F.lit(BITS)) + 1  # Spark's bitmaps count from one
+    parts = hashes.select(slot.alias("slot")).groupBy(F.bitmap_bucket_number("slot").alias("part")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("slot")).alias("bits"))
+    bits = np.zeros((BITS + PART - 1) // PART * PART // 8, dtype=np.uint8)
+    for row in parts.toLocalIterator():
+        at = (row.part - 1) * PART // 8
+        bits[at : at + len(row.bits)] = np.frombuffer(bytes(row.bits), dtype=np.uint8)
+    sent = spark.sparkContext.broadcast(bits)
+
+    def test(h: pd.Series) -> pd.Series:
+        at = h.to_numpy() % BITS
+        return pd.Series((sent.value[at >> 3] >> (at & 7).astype(np.uint8)) & 1 == 1)
+
+    return F.pandas_udf(test, "boolean")
+
+
+def live_lines(scratch: Scratch, docs: DataFrame, min_docs: int = MIN_DOCS, min_tokens: int = MIN_TOKENS) -> DataFrame:
+    """``id, text_hash, no, leaf, m`` of the lines whose leaf may hold a recurring template; written, without a shuffle."""
+    body = docs.select(F.coalesce("doc_id", F.lit(LAST)).alias("id"), "text")
+    each = body.select("id", F.explode(F.array_distinct(_lines(F.col("text")))).alias("line")).select("id", spaced(F.col("line")).alias("line"))
+    each = each.where(token_count("line") >= min_tokens).select("id", leaf_of("line").alias("h"))
+    leaves = each.groupBy("h").agg(F.count(F.lit(1)).alias("n"), F.min("id").alias("low"), F.max("id").alias("high"))
+    may = marked(docs.sparkSession, leaves.where((F.col("n") >= min_docs) & (F.col("low") < F.col("high"))))
     free_shuffles(docs.sparkSession)
-    leaves = lines.groupBy("leaf").agg(F.sum("docs").alias("leaf_docs"), F.count(F.lit(1)).alias("leaf_lines")).where(f"leaf_docs >= {min_docs}")
-    live = lines.join(leaves, "leaf")
-    alone = live.where("leaf_lines = 1").select("m", F.col("m").alias("template"), "docs", "first")
+    each = body.select("id", F.xxhash64("text").alias("text_hash"), F.posexplode(_lines(F.col("text"))).alias("no", "line"))
+    each = each.select("id", "text_hash", "no", spaced(F.col("line")).alias("line")).where(token_count("line") >= min_tokens)
+    each = each.withColumn("leaf", leaf_of("line")).where(may("leaf"))
+    return scratch.save(each.select("id", "text_hash", "no", "leaf", masked(F.col("line")).alias("m")))
+
+
+def template_table(scratch: Scratch, live: DataFrame, min_docs: int = MIN_DOCS) -> DataFrame:
+    """Lines of recurring templates: ``m, template, docs, first`` (documents with the template, smallest of their ids)."""
+    lines = live.select("leaf", "m", "id").distinct().groupBy("leaf", "m").agg(F.count(F.lit(1)).alias("docs"), F.min("id").alias("first"))
+    lines = scratch.save(lines)
+    counted = lines.join(lines.groupBy("leaf").agg(F.count(F.lit(1)).alias("leaf_lines")), "leaf")
+    alone = counted.where((F.col("leaf_lines") == 1) & (F.col("docs") >= min_docs)).select("m", F.col("m").alias("template"), "docs", "first")
     # a leaf with very many different lines gets one more level, by a later token, so that no task holds it whole
     deeper = F.expr(f"pmod(xxhash64(substring_index(substring_index(m, ' ', {LEADING + 1}), ' ', -1), substring_index(m, ' ', -1)), 1 + leaf_lines div {LEAF_LINES})")
-    shared = live.where("leaf_lines > 1").select(F.xxhash64("leaf", deeper).alias("leaf"), token_count("m").alias("tokens"), "m", "docs", "first")
+    shared = counted.where("leaf_lines > 1").select(F.xxhash64("leaf", deeper).alias("leaf"), token_count("m").alias("tokens"), "m", "docs", "first")
     grown = shared.groupBy("leaf", "tokens").applyInPandas(lambda frame: grow(frame), "leaf long, m string, template string, rank long, docs long, first long")
     grown = scratch.save(grown)
-    totals = grown.groupBy("leaf", "rank").agg(F.sum("docs").alias("all_docs"), F.min("first").alias("all_first")).where(f"all_docs >= {min_docs}")
-    joined = grown.join(totals, ["leaf", "rank"]).select("m", "template", F.col("all_docs").alias("docs"), F.col("all_first").alias("first"))
-    return joined.unionByName(alone.where(f"docs >= {min_docs}"))
+    totals = grown.groupBy("leaf", "rank").agg(F.sum("docs").alias("at_most"), F.max("docs").alias("at_least"), F.min("first").alias("all_first")).where(f"at_most >= {min_docs}")
+    # one document may hold several lines of a template; its documents are counted one by one where that matters
+    unsure = grown.join(totals.where(f"at_least < {min_docs}"), ["leaf", "rank"]).select("leaf", "rank", *_keys("m"))
+    told = live.select("id", *_keys("m")).join(unsure, ["k", "k2"]).select("leaf", "rank", "id").distinct().groupBy("leaf", "rank").agg(F.count(F.lit(1)).alias("told"))
+    totals = totals.join(told, ["leaf", "rank"], "left").where(f"at_least >= {min_docs} OR told >= {min_docs}")
+    joined = grown.join(totals, ["leaf", "rank"]).select("m", "template", F.coalesce("told", "at_most").alias("docs"), F.col("all_first").alias("first"))
+    return joined.unionByName(alone)
+
+
+def _keys(line: str) -> list[F.Column]:
+    return [F.xxhash64(line).alias("k"), F.xxhash64(F.lit(1), line).alias("k2")]
 
 
 def drop_recurring_lines(docs: DataFrame, keep=(), min_docs: int = MIN_DOCS, scratch: Scratch | None = None) -> DataFrame:
     """``doc_id, text`` without recurring lines, ``n_lines``, ``n_dropped`` and ``keep``."""
     scratch = scratch or Scratch(docs.sparkSession)
-    table = scratch.save(template_table(scratch, docs, min_docs))
-    body = docs.select("doc_id", "text", *keep, F.xxhash64("text").alias("text_hash"), F.coalesce("doc_id", F.lit(LAST)).alias("id"))
-    lines = body.select("id", "text_hash", F.posexplode(F.transform(_lines(F.col("text")), masked)).alias("no", "m"))
-    lines = lines.where(token_count("m") >= MIN_TOKENS).select("id", "text_hash", "no", F.xxhash64("m").alias("k"), F.xxhash64(F.lit(1), "m").alias("k2"))
-    known = table.select(F.xxhash64("m").alias("k"), F.xxhash64(F.lit(1), "m").alias("k2"), "first").distinct()
-    goes = lines.join(known, ["k", "k2"]).where("id > first").select("id", "text_hash", "no")
+    live = live_lines(scratch, docs, min_docs)
+    known = template_table(scratch, live, min_docs).select(*_keys("m"), "first")
+    goes = live.select("id", "text_hash", "no", *_keys("m")).join(known, ["k", "k2"]).where("id > first").select("id", "text_hash", "no")
     drops = scratch.save(goes.groupBy("id", "text_hash").agg(F.collect_set("no").alias("drops")))
     free_shuffles(docs.sparkSession)
+    body = docs.select("doc_id", "text", *keep, F.xxhash64("text").alias("text_hash"), F.coalesce("doc_id", F.lit(LAST)).alias("id"))
 
     def rebuild(texts: pd.Series, drops: pd.Series) -> pd.Series:
         out = []
@@ -110,5 +154,6 @@ def drop_recurring_lines(docs: DataFrame, keep=(), min_docs: int = MIN_DOCS, scr
     out = body.join(drops, ["id", "text_hash"], "left")
     n_lines = F.when(F.col("text").isNull(), 0).otherwise(F.size(_lines(F.col("text")))).cast("long")
     dropped = F.when(F.col("drops").isNull(), 0).otherwise(F.size("drops")).cast("long")
-    text = F.when(F.col("drops").isNull(), F.col("text")).otherwise(F.pandas_udf(rebuild, "string")("text", "drops"))
+    touched = F.when(F.col("drops").isNotNull(), F.col("text"))
+    text = F.when(F.col("drops").isNull(), F.col("text")).otherwise(F.pandas_udf(rebuild, "string")(touched, "drops"))
     return out.select("doc_id", text.alias("text"), n_lines.alias("n_lines"), dropped.alias("n_dropped"), *keep)

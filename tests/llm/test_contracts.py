@@ -313,6 +313,53 @@ def test_op9_variable_fields(spark, tmp_path):
     assert all("logged" not in t and "report by" not in t for i in range(1, 6) for t in got[i])
 
 
+def test_op9_counts_documents_not_lines(spark):
+    from chronowalk.llm import linededup
+
+    several = "\n".join(f"report by {w} was sent to all staff today" for w in ("ann", "bob", "cid", "dan", "eve"))
+    docs = spark.createDataFrame([(1, several), (2, several), (3, "report by fay was sent to all staff today")], "doc_id long, text string")
+    assert all(r.n_dropped == 0 for r in linededup.drop_recurring_lines(docs).collect())
+    assert {r.doc_id: r.n_dropped for r in linededup.drop_recurring_lines(docs, min_docs=3).collect()} == {1: 0, 2: 5, 3: 1}
+
+
+def plain_template_lines(docs, min_docs):
+    """The tree without filters or tables: what goes, as (row, line number)."""
+    import pandas as pd
+
+    from chronowalk.llm import linededup as ld
+
+    found, leaves = defaultdict(set), defaultdict(set)
+    where = []
+    for row, (doc, text) in enumerate(docs):
+        for no, line in enumerate((text or "").split("\n")):
+            tokens = ["<*>" if re.search("[0-9]", t) else t for t in re.split("[ \t\x0b\x0c\r]+", line) if t]
+            if len(tokens) >= 3:
+                m = " ".join(tokens)
+                found[m].add(ld.LAST if doc is None else doc)
+                leaves[len(tokens), *tokens[:2]].add(m)
+                where.append((row, no, m))
+    first = {}
+    for leaf in leaves.values():
+        frame = ld.grow(pd.DataFrame([(0, m, len(found[m]), min(found[m])) for m in leaf], columns=["leaf", "m", "docs", "first"]))
+        for _, group in frame.groupby("rank"):
+            ids = set().union(*[found[m] for m in group["m"]])
+            if len(ids) >= min_docs:
+                first |= {m: min(ids) for m in group["m"]}
+    return {(row, no) for row, no, m in where if m in first and (ld.LAST if docs[row][0] is None else docs[row][0]) > first[m]}
+
+
+def test_op9_against_plain_version(spark, data):
+    from chronowalk.llm import linededup
+
+    docs = [(d.doc_id, d.text) for d in data[1]]
+    gone = plain_template_lines(docs, 5)
+    want = Counter()
+    for row, (doc, text) in enumerate(docs):
+        want[doc, None if text is None else "\n".join(x for no, x in enumerate(text.split("\n")) if (row, no) not in gone)] += 1
+    assert Counter((r.doc_id, r.text) for r in run(spark, "op9", data[0])) == want
+    assert gone or len(docs) < 100  # the given table has recurring lines
+
+
 def test_chunks_are_shared_and_verified(spark):
     import random
 
