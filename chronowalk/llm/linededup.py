@@ -41,6 +41,12 @@ def masked(tokens) -> F.Column:
     return F.when(tokens.rlike("[0-9]"), F.regexp_replace(tokens, "(?<![^ ])[^ 0-9]*+[0-9][^ ]*", ANY)).otherwise(tokens)
 
 
+def long_enough(tokens: str, n: int) -> F.Column:
+    """At least ``n`` tokens; cheaper than a count of all."""
+    line = F.col(tokens)
+    return (line != "") & (F.substring_index(line, " ", n - 1) != line) if n > 1 else line != ""
+
+
 def leaf_of(tokens: str) -> F.Column:
     return F.xxhash64(token_count(tokens), masked(F.substring_index(F.col(tokens), " ", LEADING)))
 
@@ -98,12 +104,13 @@ def live_lines(scratch: Scratch, docs: DataFrame, min_docs: int = MIN_DOCS, min_
     """``id, text_hash, no, leaf, m`` of the lines whose leaf may hold a recurring template; written, without a shuffle."""
     body = docs.select(F.coalesce("doc_id", F.lit(LAST)).alias("id"), "text")
     each = body.select("id", F.explode(F.array_distinct(_lines(F.col("text")))).alias("line")).select("id", spaced(F.col("line")).alias("line"))
-    each = each.where(token_count("line") >= min_tokens).select("id", leaf_of("line").alias("h"))
+    each = each.where(long_enough("line", min_tokens)).select("id", leaf_of("line").alias("h"))
     leaves = each.groupBy("h").agg(F.count(F.lit(1)).alias("n"), F.min("id").alias("low"), F.max("id").alias("high"))
     may = marked(docs.sparkSession, leaves.where((F.col("n") >= min_docs) & (F.col("low") < F.col("high"))))
     free_shuffles(docs.sparkSession)
-    each = body.select("id", F.xxhash64("text").alias("text_hash"), F.posexplode(_lines(F.col("text"))).alias("no", "line"))
-    each = each.select("id", "text_hash", "no", spaced(F.col("line")).alias("line")).where(token_count("line") >= min_tokens)
+    # hashed before lines are made: else the test, which moves next to them, would pass on the text with each line
+    each = body.withColumn("text_hash", F.xxhash64("text")).select("id", "text_hash", F.posexplode(_lines(F.col("text"))).alias("no", "line"))
+    each = each.select("id", "text_hash", "no", spaced(F.col("line")).alias("line")).where(long_enough("line", min_tokens))
     each = each.withColumn("leaf", leaf_of("line")).where(may("leaf"))
     return scratch.save(each.select("id", "text_hash", "no", "leaf", masked(F.col("line")).alias("m")))
 
