@@ -158,7 +158,8 @@ def drop_recurring_lines(docs: DataFrame, keep=(), min_docs: int = MIN_DOCS, scr
             out.append(text)
         return pd.Series(out, dtype="object")
 
-    out = body.join(drops, ["id", "text_hash"], "left")
+    # merged at every size: the drops grow with the documents, so a plan that sends them whole would not last
+    out = body.join(drops.hint("merge"), ["id", "text_hash"], "left")
     n_lines = F.when(F.col("text").isNull(), 0).otherwise(F.size(_lines(F.col("text")))).cast("long")
     dropped = F.when(F.col("drops").isNull(), 0).otherwise(F.size("drops")).cast("long")
     touched = F.when(F.col("drops").isNotNull(), F.col("text"))
