@@ -7,12 +7,17 @@ searched from the top; differences on agreed bits only add up on the way down, s
 with all below it, and a pair that cannot exceed it is linked whole. Buckets beyond PIECE rows are searched as pairs of
 pieces. Links become components by Spark joins.
 
+``alike_groups`` decides by Jaccard of the sets of shingles. There the index only proposes, at a wider distance: six
+layouts of bands for long texts, and for texts of few shingles the smallest hashes of the set, one of which any two sets
+that are alike must share. Sets within a proposed component are then compared exactly.
+
 Nulls and texts without words have fingerprint zero and link like any other. Equal fingerprints are one node. Null ids
 get a component but never name one unless no id is there. Repeated rows are allowed; an empty table gives none.
 """
 
 from __future__ import annotations
 
+from functools import reduce
 from itertools import accumulate
 
 import numpy as np
@@ -27,13 +32,17 @@ SEED = 42
 PIECE = 2048
 FANOUT = 8
 PAIRS = 400_000
+SHINGLES = 4_000_000
 LOWER = bytes.maketrans(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz")
 
 #: (word of the fingerprint, shift, bits) of each band.
 BANDS_64 = ((0, 51, 13), (0, 38, 13), (0, 25, 13), (0, 12, 13), (0, 0, 12))
-#: 512 bits in 32 bands; 77 differing bits is the angle at which shingle sets are 0.8 alike.
-WIDE_WORDS, WIDE_DISTANCE = 8, 77
-BANDS_WIDE = tuple((w, s, 16) for w in range(WIDE_WORDS) for s in (48, 32, 16, 0))
+#: 512 bits. Sets that are 0.8 alike differ in 78 on average, by 8; those of few shingles in up to 96.
+WIDE_WORDS, WIDE_DISTANCE, FEW_DISTANCE = 8, 112, 150
+#: Layouts of 32 bands of two bytes each; no two layouts pair the same bytes.
+LAYOUTS = tuple(tuple((k, (k + far) % 64) for k in range(64) if k // far % 2 == 0) for far in (1, 2, 4, 8, 16, 32))
+#: Sets of up to so many shingles are proposed by their smallest hashes.
+FEW = 64
 
 
 def shingle_hashes(text: str | None, width: int) -> np.ndarray:
@@ -178,8 +187,6 @@ def index_links(group: np.ndarray, side: np.ndarray, bits: np.ndarray, limit: in
 
 
 def _search(limit: int):
-    """Map over rows sorted by bucket; a bucket that ends a batch waits for the next one."""
-
     def links(frame: pd.DataFrame) -> pd.DataFrame:
         _, group = np.unique(frame["task"].to_numpy(), return_inverse=True)
         bits = np.array(frame["words"].tolist(), dtype=np.int64).view(np.uint64).reshape(len(frame), -1)
@@ -187,6 +194,12 @@ def _search(limit: int):
         node = frame["node"].to_numpy()[order]
         return pd.DataFrame({"a": node[item], "b": node[root]})
 
+    return _by_task(links)
+
+
+def _by_task(links):
+    """Map over rows sorted by task; a task that ends a batch waits for the next one."""
+
     def run(frames):
         rest = None
         for frame in frames:
@@ -206,7 +219,11 @@ def near_links(scratch: Scratch, nodes: DataFrame, bands=BANDS_64, limit: int =
     """``nodes(node, words)``, fingerprints distinct, to links ``(a, b)`` that span every pair within the limit that
     shares a band."""
     key = lambda w, s, n: F.shiftrightunsigned(F.element_at("words", w + 1), s).bitwiseAND(F.lit((1 << n) - 1))
-    keys = F.array(*[F.xxhash64(F.lit(k), key(*band)) for k, band in enumerate(bands)])
+    return bucket_links(nodes, F.array(*[F.xxhash64(F.lit(k), key(*band)) for k, band in enumerate(bands)]), limit)
+
+
+def bucket_links(nodes: DataFrame, keys, limit: int) -> DataFrame:
+    """Links that span every pair of ``nodes(node, words)`` within the limit that shares one of the ``keys``."""
     slim = nodes.select("node", F.explode(keys).alias("bucket"))
     sizes = slim.groupBy("bucket").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
     rows = nodes.select("node", "words", F.explode(keys).alias("bucket")).join(sizes, "bucket")
@@ -227,3 +244,88 @@ def near_duplicates(docs: DataFrame, keep=(), width: int = 4, n_words: int = 1,
     labels = components(spark, scratch, links)
     named = nodes.join(labels, "node", "left").select("words", F.coalesce("label", "node").alias("component_id"))
     return prints.join(named, "words").select("doc_id", *keep, "words", "component_id")
+
+
+def alike_links(sets: list[np.ndarray], alike: float) -> list[tuple[int, int]]:
+    """Links that span every pair of sets (sorted, distinct) whose Jaccard similarity is ``alike`` or more."""
+    size = np.array([len(x) for x in sets])
+    order = np.argsort(size, kind="stable")
+    size = size[order]
+    _, flat = np.unique(np.concatenate([sets[i] for i in order]), return_inverse=True)
+    ends = np.cumsum(size)
+    starts = ends - size
+    mark, root, out = np.zeros(flat.max(initial=-1) + 1, dtype=bool), np.arange(len(order)), []
+    for i in range(len(order)):
+        low = int(np.searchsorted(size, alike * size[i] - 1e-9))
+        left = low + np.nonzero(root[low:i] != root[i])[0]
+        if not len(left) or not size[i]:
+            continue
+        mark[flat[starts[i] : ends[i]]] = True
+        while len(left):  # the nearest in size first; sets that are linked by then need no comparison
+            part, left = left[-64:], left[:-64]
+            at = np.concatenate([flat[starts[k] : ends[k]] for k in part])
+            both = np.add.reduceat(mark[at].astype(np.int64), np.cumsum(size[part]) - size[part])
+            for k in part[both >= alike * (size[part] + size[i] - both) - 1e-9]:
+                if root[k] != root[i]:
+                    out.append((int(order[i]), int(order[k])))
+                    root[root == root[k]] = root[i]
+            left = left[root[left] != root[i]]
+        mark[flat[starts[i] : ends[i]]] = False
+    return out
+
+
+def _verify(width: int, alike: float):
+    def links(frame: pd.DataFrame) -> pd.DataFrame:
+        node, a, b = frame["node"].to_numpy(), [], []
+        _, begin = np.unique(frame["task"].to_numpy(), return_index=True)
+        for rows in np.split(np.arange(len(frame)), np.sort(begin)[1:]):
+            found = alike_links([np.unique(shingle_hashes(t, width)) for t in frame["text"].iloc[rows]], alike)
+            a += [node[rows[i]] for i, _ in found]
+            b += [node[rows[k]] for _, k in found]
+        return pd.DataFrame({"a": np.array(a, np.int64), "b": np.array(b, np.int64)})
+
+    return _by_task(links)
+
+
+def set_prints(docs: DataFrame, keep, width: int, alike: float) -> DataFrame:
+    """``keep``, ``words`` (the fingerprint of the set of shingles), ``size``, ``node`` (equal for equal sets) and
+    ``least``: of a set that is as small as one of ``FEW`` may be alike to, the smallest hashes, of which alike sets
+    share one."""
+
+    def prints(texts: pd.Series) -> pd.DataFrame:
+        rows = []
+        for t in texts:
+            x = np.unique(shingle_hashes(t, width))
+            least = x[: len(x) - int(np.ceil(alike * len(x) - 1e-9)) + 1] if len(x) * alike <= FEW else x[:0]
+            node = xxhash.xxh64_intdigest(x.tobytes(), SEED)
+            rows.append((majority(x, WIDE_WORDS).view(np.int64).tolist(), len(x), node - (1 << 64) if node >> 63 else node, least.view(np.int64).tolist()))
+        return pd.DataFrame(rows, columns=["words", "size", "node", "least"])
+
+    made = F.pandas_udf(prints, "words array<long>, size long, node long, least array<long>")(F.col("text"))
+    return docs.select(*keep, made.alias("made")).select(*keep, "made.*")
+
+
+def alike_groups(docs: DataFrame, keep, width: int, alike: float, scratch: Scratch) -> DataFrame:
+    """``keep`` and ``component_id`` of each document: components over pairs whose sets of ``width``-word shingles have
+    Jaccard similarity ``alike`` or more. ``keep`` must name ``text_key``, a hash of the text."""
+    spark = docs.sparkSession
+    prints = scratch.save(set_prints(docs, keep, width, alike))
+    nodes = scratch.save(prints.groupBy("node").agg(F.first("words").alias("words"), F.first("size").alias("size"), F.first("least").alias("least"), F.min("text_key").alias("text_key")))
+    byte = lambda k: F.shiftrightunsigned(F.element_at("words", k // 8 + 1), 8 * (k % 8)).bitwiseAND(F.lit(255))
+    found = [scratch.save(bucket_links(nodes, F.col("least"), FEW_DISTANCE))]
+    for n, layout in enumerate(LAYOUTS):  # one after the other, so that only one layout's shuffle is on disk
+        keys = F.array(*[F.xxhash64(F.lit(n), F.lit(k), byte(a), byte(b)) for k, (a, b) in enumerate(layout)])
+        found.append(scratch.save(bucket_links(nodes.where(F.col("size") > FEW), keys, WIDE_DISTANCE)))
+        free_shuffles(spark)
+    proposed = reduce(DataFrame.unionAll, found).distinct()
+    labels = scratch.save(components(spark, scratch, proposed).join(nodes.select("node", "size", "text_key"), "node"))
+    # a large component is compared as pairs of pieces
+    pieces = labels.groupBy("label").agg(F.expr(f"1 + cast(greatest(count(1) div {PIECE}, sum(size) div {SHINGLES}) as long)").alias("pieces"))
+    rows = labels.join(pieces, "label").withColumn("piece", F.expr("pmod(xxhash64(node), pieces)"))
+    both = F.expr("transform(sequence(0L, pieces - 1), p -> struct(least(p, piece) AS lo, greatest(p, piece) AS hi))")
+    texts = docs.select("text_key", "text").join(labels.select("text_key"), "text_key", "left_semi").dropDuplicates(["text_key"])
+    rows = rows.join(texts, "text_key").withColumn("pair", F.explode(both)).select(F.xxhash64("label", "pair.lo", "pair.hi").alias("task"), "node", "text")
+    links = scratch.save(rows.repartition(F.col("task")).sortWithinPartitions("task").mapInPandas(_verify(width, alike), "a long, b long"))
+    free_shuffles(spark)
+    named = components(spark, scratch, links)
+    return prints.join(named, "node", "left").select(*keep, F.coalesce("label", "node").alias("component_id"))

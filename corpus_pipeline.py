@@ -14,6 +14,7 @@ from chronowalk.llm.common import Scratch, free_shuffles, table
 
 COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 TOXIC_FROM = 0.3
+ALIKE = 0.8
 
 
 def toxic_documents(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -32,12 +33,12 @@ def recurring_lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Keeps one document of each group: the one with the smallest id, and of rows that repeat it, one.
 
-    Shingles of five words and a similarity of 0.8: fingerprints of 512 bits within the angle of that similarity.
+    Groups are linked by pairs whose sets of five-word shingles have a Jaccard similarity of 0.8 or more.
     Documents without words have nothing to compare and all stay.
     """
     scratch = Scratch(spark)
     worded = docs.where(mixing.word_count(F.col("text")) > 0)
-    found = simhash.near_duplicates(worded.select("doc_id", F.xxhash64("text").alias("text_key"), "text"), ("text_key",), 5, simhash.WIDE_WORDS, simhash.BANDS_WIDE, simhash.WIDE_DISTANCE, scratch)
+    found = simhash.alike_groups(worded.select("doc_id", F.xxhash64("text").alias("text_key"), "text"), ("doc_id", "text_key"), 5, ALIKE, scratch)
     order = F.struct(F.col("doc_id").isNull(), "doc_id", "text_key")
     stays = scratch.save(found.groupBy("component_id").agg(F.min(order).alias("one")).select("one.doc_id", "one.text_key"))
     free_shuffles(spark)

@@ -114,3 +114,32 @@ def test_run_applies_all_stages(spark):
     count = lambda df: Counter(tuple(r) for r in df.select(*cols).collect())
     assert got.columns == docs.columns and count(got) == count(docs)
     assert got.where(F.col("length") > packing.CAPACITY).count() == 0
+
+
+def pairs_at(limit, sizes):
+    """Two texts of as many five-word shingles for each size: pairs just at the similarity or just below it, by turns.
+    Even ids are the first texts, the odd one after it is its pair; below the limit from 100,000 on."""
+    rng, rows = random.Random(11), []
+    word = lambda: "".join(rng.choice("abcdefghijklmnop") for _ in range(8))
+    for i, n in enumerate(sizes):
+        shared = next(s for s in range(n + 1) if s >= limit * (2 * n - s) - 1e-9)
+        for start, same in ((0, shared), (100_000, shared - 1)):
+            a = [word() for _ in range(n + 4)]
+            b = a[: same + 4] + [word() for _ in range(n - same)]
+            rows += [(start + 2 * i, " ".join(a), "en", "a", 1), (start + 2 * i + 1, " ".join(b), "en", "a", 1)]
+    return rows
+
+
+def test_similarity_decides(spark):
+    """All pairs at 0.8 are caught, short and long texts alike, and none below it."""
+    sizes = [*range(5, 125), *range(125, 525, 4)]
+    rows = pairs_at(0.8, sizes)
+    left = ids(STAGE["near-duplicates"](spark, spark.createDataFrame(rows, SCHEMA), SF))
+    assert {i for i in left if i >= 100_000} == {r[0] for r in rows if r[0] >= 100_000}
+    assert {i for i in left if i < 100_000} == {2 * i for i in range(len(sizes))}
+
+
+def test_repeated_shingles_count_once(spark):
+    body = " ".join(f"w{i}x" for i in range(90))
+    rows = [(k, "so it goes and so it goes and " * n + body, "en", "a", 1) for k, n in ((1, 4), (2, 400))]
+    assert ids(STAGE["near-duplicates"](spark, spark.createDataFrame(rows, SCHEMA), SF)) == {1: 1}
