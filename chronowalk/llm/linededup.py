@@ -21,7 +21,6 @@ from pyspark.sql import functions as F
 from .common import Scratch, free_shuffles
 
 MIN_DOCS, MIN_TOKENS, LEADING, ALIKE = 5, 3, 2, 0.7
-LEAF_LINES = 2048
 #: Size of the bitmap of leaves (8 MB), and of the parts in which Spark builds it.
 BITS, PART = 1 << 26, 32768
 ANY = "<*>"
@@ -60,26 +59,39 @@ def token_count(line: str) -> F.Column:
 
 
 def grow(frame: pd.DataFrame, alike: float = ALIKE) -> pd.DataFrame:
-    """One leaf: lines in order of frequency join the first template they agree with, or start one. Returns each line's
-    template, with the tokens on which its lines differ as variable."""
+    """One leaf, whole at every size: lines in order of frequency join the first template they agree with most, or start
+    one. Returns each line's template, with the tokens on which its lines differ as variable."""
     frame = frame.sort_values(["docs", "m"], ascending=[False, True], kind="stable")
     rows = [m.split(" ") for m in frame["m"]]
     words: dict[str, int] = {ANY: 0}
-    codes = np.array([[words.setdefault(t, len(words)) for t in r] for r in rows], dtype=np.int64)
+    codes = np.array([[words.setdefault(t, len(words)) for t in r] for r in rows], dtype=np.int32)
     names = list(words)
     need = alike * codes.shape[1]
-    made = np.empty_like(codes)
+    vary = np.nonzero((codes != codes[0]).any(0))[0]  # all agree on the other tokens
+    need -= codes.shape[1] - len(vary)
+    made, zero = np.empty((len(vary), len(codes)), dtype=np.int32), np.zeros((len(vary), len(codes)), dtype=bool)
     n, owner = 0, np.empty(len(codes), dtype=np.int64)
-    for i, c in enumerate(codes):
-        agree = ((made[:n] == c) & (c != 0)).sum(1) + ((made[:n] == 0) | (c == 0)).sum(1) if n else np.zeros(0)
+    for i, c in enumerate(codes[:, vary]):
+        if n > 64 * len(vary) and len(vary) < 256:  # token by token: bytes only, for the many templates of a large leaf
+            agree = np.full(n, np.count_nonzero(c == 0), dtype=np.uint8)
+            for r in np.nonzero(c)[0]:
+                same = made[r, :n] == c[r]
+                same |= zero[r, :n]
+                agree += same.view(np.uint8)
+        else:
+            agree = ((made[:, :n] == c[:, None]) | zero[:, :n] | (c == 0)[:, None]).sum(0)
         k = int(agree.argmax()) if n else -1
         if k < 0 or agree[k] < need:
-            made[n], k = c, n
+            k = n
+            made[:, k], zero[:, k] = c, c == 0
             n += 1
         else:
-            made[k][made[k] != c] = 0
+            differ = made[:, k] != c
+            made[differ, k], zero[differ, k] = 0, True
         owner[i] = k
-    text = [" ".join(names[t] for t in made[k]) for k in range(n)]
+    whole = np.repeat(codes[:1], n, 0)
+    whole[:, vary] = made[:, :n].T
+    text = [" ".join(names[t] for t in m) for m in whole]
     return pd.DataFrame({"leaf": frame["leaf"].to_numpy(), "m": frame["m"].to_numpy(), "template": [text[k] for k in owner], "rank": owner, "docs": frame["docs"].to_numpy(), "first": frame["first"].to_numpy()})
 
 
@@ -121,9 +133,7 @@ def template_table(scratch: Scratch, live: DataFrame, min_docs: int = MIN_DOCS)
     lines = scratch.save(lines)
     counted = lines.join(lines.groupBy("leaf").agg(F.count(F.lit(1)).alias("leaf_lines")), "leaf")
     alone = counted.where((F.col("leaf_lines") == 1) & (F.col("docs") >= min_docs)).select("m", F.col("m").alias("template"), "docs", "first")
-    # a leaf with very many different lines gets one more level, by a later token, so that no task holds it whole
-    deeper = F.expr(f"pmod(xxhash64(substring_index(substring_index(m, ' ', {LEADING + 1}), ' ', -1), substring_index(m, ' ', -1)), 1 + leaf_lines div {LEAF_LINES})")
-    shared = counted.where("leaf_lines > 1").select(F.xxhash64("leaf", deeper).alias("leaf"), token_count("m").alias("tokens"), "m", "docs", "first")
+    shared = counted.where("leaf_lines > 1").select("leaf", token_count("m").alias("tokens"), "m", "docs", "first")
     grown = shared.groupBy("leaf", "tokens").applyInPandas(lambda frame: grow(frame), "leaf long, m string, template string, rank long, docs long, first long")
     grown = scratch.save(grown)
     totals = grown.groupBy("leaf", "rank").agg(F.sum("docs").alias("at_most"), F.max("docs").alias("at_least"), F.min("first").alias("all_first")).where(f"at_most >= {min_docs}")

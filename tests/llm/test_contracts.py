@@ -409,3 +409,46 @@ def test_suffix_automaton_owners():
     for t in texts:
         want = [next(i for i, o in enumerate(texts) if any(o[k : k + 4] == t[s : s + 4] for k in range(len(o) - 3))) for s in range(len(t) - 3)]
         assert automaton.window_owners(t, 4) == want
+
+
+def test_op9_crowded_leaf_is_not_cut(spark):
+    """A template whose third or last token varies is one template also beside thousands of other lines."""
+    from chronowalk.llm import linededup
+
+    word = lambda n: "".join("abcdefghij"[int(d)] for d in f"{n:06d}")
+    other = [[f"Posted by {word(10 * i + k)} {word(7 * i + k)}x {word(3 * i + k)}y {word(k)}" for k in range(8)] for i in range(100, 400)]
+    texts = ["\n".join([*lines, f"Posted by {word(999000 - i)} on today's page", f"Posted by our staff for {word(998000 - i)}"]) for i, lines in enumerate(other)]
+    docs = list(enumerate(texts))
+    gone = plain_template_lines(docs, 5)
+    assert len({line for _, t in docs for line in t.split("\n") if len(line.split()) == 6}) > 2048
+    got = {r.doc_id: r.text for r in linededup.drop_recurring_lines(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
+    assert got == {i: "\n".join(x for no, x in enumerate(t.split("\n")) if (i, no) not in gone) for i, t in docs}
+    assert all("today's page" not in got[i] and "our staff" not in got[i] for i in range(1, len(docs)))
+
+
+def test_grow_like_the_plain_rule():
+    import random
+
+    import numpy as np
+    import pandas as pd
+
+    from chronowalk.llm import linededup as ld
+
+    rng = random.Random(9)
+    for tokens, n in ((3, 300), (4, 900), (6, 600), (300, 30)):
+        lines = sorted({" ".join(["a", "b", *[rng.choice(["<*>", *"cdefghijklmnopqrst"]) for _ in range(tokens - 2)]]) for _ in range(n)})
+        frame = pd.DataFrame([(0, m, rng.randint(1, 3), 1) for m in lines], columns=["leaf", "m", "docs", "first"])
+        made, want = [], {}
+        for m in frame.sort_values(["docs", "m"], ascending=[False, True], kind="stable")["m"]:
+            c = m.split(" ")
+            agree = [sum(x == y or "<*>" in (x, y) for x, y in zip(t, c)) for t in made]
+            k = int(np.argmax(agree)) if agree else -1
+            if k < 0 or agree[k] < ld.ALIKE * tokens:
+                k = len(made)
+                made.append(c)
+            else:
+                made[k] = [x if x == y else "<*>" for x, y in zip(made[k], c)]
+            want[m] = k
+        got = ld.grow(frame)
+        assert dict(zip(got["m"], got["rank"])) == want
+        assert dict(zip(got["m"], got["template"])) == {m: " ".join(made[k]) for m, k in want.items()}
