@@ -1,8 +1,9 @@
 """Quality rules by compression bands.
 
 A text is judged by the zstandard ratio (bytes / compressed bytes) of the whole document and of fixed chunks, against
-limits that depend on the length: repetitive text compresses too well, noise too badly. Nulls count as empty texts;
-empty texts have no words and fail the base rules. Texts of any length are read whole, in chunks. Repeated rows are
+limits that depend on the length: repetitive text compresses too well, noise too badly. Chunks are of 4096 bytes, in
+shorter texts of the largest power of two that is less than the text; what is left after the last is a chunk of its own
+length. Nulls count as empty texts; empty texts have no words and fail the base rules. Repeated rows are
 judged alike; an empty table gives an empty result.
 """
 
@@ -29,8 +30,8 @@ BANDS = (
     (16384, 1.5, 4.5),
     (None, 1.6, 5.0),
 )
-#: A document fails if more than this share of its whole chunks lies outside the band of a chunk.
-BAD_CHUNKS = 0.5
+#: A document fails if more than this share of its bytes is in chunks outside the band of their length.
+BAD_CHUNKS = 0.1
 SYMBOLS = "#*$%&|<>"
 MIN_WORDS = 50
 #: Base limit: per cent of the words that lie in repeated windows of three.
@@ -43,6 +44,16 @@ def band(n_bytes: int) -> tuple[float, float]:
     return next((lo, hi) for most, lo, hi in BANDS if most is None or n_bytes <= most)
 
 
+def within(ratio: float, n_bytes: int) -> bool:
+    lo, hi = band(n_bytes)
+    return lo <= ratio <= hi
+
+
+def chunks(raw: bytes) -> list[bytes]:
+    size = min(CHUNK_BYTES, 1 << (len(raw) - 1).bit_length() - 1)
+    return [raw[i : i + size] for i in range(0, len(raw), size)]
+
+
 def repeated_words(words: list[str]) -> int:
     """Words covered by a window of three that occurs twice or more."""
     windows = list(zip(words, words[1:], words[2:]))
@@ -65,13 +76,10 @@ def judge(text: str | None, compressor: zstandard.ZstdCompressor) -> tuple:
     failed = len(words) < MIN_WORDS or 100 * repeats > MAX_REPEAT * len(words)
     raw = text.encode("utf-8", "surrogatepass")
     ratio = len(raw) / len(compressor.compress(raw)) if raw else 0.0
-    lo, hi = band(len(raw))
     bad = 0.0
-    if len(raw) >= 2 * CHUNK_BYTES:
-        chunk_lo, chunk_hi = band(CHUNK_BYTES)
-        rates = [CHUNK_BYTES / len(compressor.compress(raw[i : i + CHUNK_BYTES])) for i in range(0, len(raw) - CHUNK_BYTES + 1, CHUNK_BYTES)]
-        bad = sum(not chunk_lo <= r <= chunk_hi for r in rates) / len(rates)
-    kept = not failed and lo <= ratio <= hi and bad <= BAD_CHUNKS
+    if len(raw) > 1:
+        bad = sum(len(c) for c in chunks(raw) if not within(len(c) / len(compressor.compress(c)), len(c))) / len(raw)
+    kept = not failed and within(ratio, len(raw)) and bad <= BAD_CHUNKS
     return len(words), sum(map(len, words)), sum(map(text.count, SYMBOLS)), len(lines) - len(set(lines)), repeats, failed, ratio, bad, kept
 
 

@@ -452,3 +452,26 @@ def test_grow_like_the_plain_rule():
         got = ld.grow(frame)
         assert dict(zip(got["m"], got["rank"])) == want
         assert dict(zip(got["m"], got["template"])) == {m: " ".join(made[k]) for m, k in want.items()}
+
+
+def test_op6_judges_every_part():
+    import base64
+    import random
+
+    import zstandard
+
+    from chronowalk.llm import quality
+
+    rng = random.Random(4)
+    vocabulary = ["".join(rng.choice("etaoinshrdlu") for _ in range(rng.randint(2, 8))) for _ in range(600)]
+    prose = lambda n: " ".join(rng.choice(vocabulary) for _ in range(n))[:n]
+    junk = lambda n: " ".join(base64.b64encode(rng.randbytes(30)).decode() for _ in range(n))[:n]
+    compressor = zstandard.ZstdCompressor(level=3)
+    kept = lambda text: quality.judge(text, compressor)[-1]
+    assert all(kept(prose(n)) for n in (2000, 3800, 8000, 20_000))
+    assert not kept(prose(3800) + " " + junk(4200))  # shorter than two chunks of 4096
+    assert not kept(prose(8192) + junk(4000))  # what is left after the last chunk
+    assert not kept(prose(8192) + junk(8192))  # exactly half
+    assert [len(c) for c in quality.chunks(b"x" * 9000)] == [4096, 4096, 808]
+    assert [len(c) for c in quality.chunks(b"x" * 3000)] == [2048, 952]
+    assert [len(c) for c in quality.chunks(b"x" * 4096)] == [2048, 2048]
