@@ -68,8 +68,10 @@ class Its:
 
 
 class Rejection:
-    """Uniform proposals against the largest weight. With weights that grow in time the newest edge has it. Rounds of
-    ``batch`` trials; walkers without an accepted one go on."""
+    """Uniform proposals against the largest weight. With weights that grow in time the newest edge has it. Batches of
+    trials, from ``batch`` on ever larger; walkers without an accepted one go on. Those without one in ``rounds`` times
+    ``batch`` trials, as at a hub with steep weights, draw by inverse transform: the same distribution, whatever the
+    trials before were."""
 
     def __init__(self, edges: DataFrame, batch: int = 8, rounds: int = 64):
         self.edges, self.batch, self.rounds = edges, batch, rounds
@@ -79,16 +81,21 @@ class Rejection:
         live = frontier.where("m > 0").join(top, "cur")
         e = self.edges.select(F.col("src").alias("cur"), "pos", "w", "edge_id")
         done = []
-        for turn in range(self.rounds):
-            tries = live.withColumn("trial", F.explode(F.sequence(F.lit(turn * self.batch), F.lit((turn + 1) * self.batch - 1))))
+        first, most = 0, self.rounds * self.batch
+        while first < most:
+            until = min(most, max(self.batch, 2 * first))
+            tries = live.withColumn("trial", F.explode(F.sequence(F.lit(first), F.lit(until - 1))))
             tries = tries.withColumn("pos", pick(_draw("slot", F.col("trial")), F.col("m"))).join(e, ["cur", "pos"])
             won = tries.where(_draw("coin", F.col("trial")) * F.col("most") <= F.col("w"))
             won = cut(won.groupBy("walk_id", "step").agg(F.min_by("edge_id", "trial").alias("edge_id"), (F.min("trial") + 1).alias("trials")))
             done.append(won)
             live = cut(live.join(won, ["walk_id", "step"], "left_anti"))
+            first = until
             if live.isEmpty():
                 break
-        return reduce(DataFrame.unionAll, done).select("walk_id", "step", "edge_id")
+        else:
+            done.append(Its(self.edges).sample(live.select(*frontier.columns)))
+        return reduce(DataFrame.unionAll, [d.select("walk_id", "step", "edge_id") for d in done])
 
 
 class PatSampler:

@@ -207,6 +207,9 @@ def _samples_and_walks(reg: Registry):
     for sampler in ("scan", "race", "rejection"):
         for g in SMALL:
             reg.add(f"sample_{sampler}_{g}", partial(_sample, g=g, sampler=sampler), O.sample_query(g, "exponential", sampler))
+    for g in GRAPHS:  # the trials of the SQL do not suffice at hubs
+        if g not in SMALL:
+            reg.add(f"sample_rejection_{g}", partial(_sample, g=g, sampler="rejection"))
     rows = " SELECT * FROM walks"
     for app, kind in KINDS.items():
         for sampler in ("its", "pat", "hpat"):

@@ -82,3 +82,19 @@ def test_query_against_sql(spark, name):
     names = [d[0] for d in r.description]
     assert sorted(names) == cols
     assert got == sorted((tuple(x[names.index(c)] for c in cols) for x in r.fetchall()), key=repr)
+
+
+def test_rejection_loses_no_walker_at_a_hub(spark):
+    """Old edges of weight 1 each beside a recent one that has as much as all of them: hardly a trial is accepted."""
+    old, walkers = 3000, 400
+    rows = [(0, 0, 1, 1, old + 1, 1, old, old, 0)] + [(k, 0, k, 1, old + 1, k + 1, 1, old + k, 0) for k in range(1, old + 1)]
+    edges = spark.createDataFrame(rows, "edge_id long, src long, dst long, t long, deg long, pos long, w long, cum_w long, m long")
+    frontier = spark.range(walkers).selectExpr("id AS walk_id", "0 AS step", "0L AS cur", f"{old + 1}L AS m")
+    got = {r.walk_id: r.edge_id for r in samplers.Rejection(edges).sample(frontier).collect()}
+    assert set(got) == set(range(walkers))
+    assert abs(sum(e == 0 for e in got.values()) / walkers - 0.5) < 0.1
+
+
+def test_rejection_is_registered_for_hubs(spark):
+    edges = workloads.prepared(spark, SF, "activity")
+    assert workloads.queries()["sample_rejection_activity"](spark, SF).count() == edges.where("m > 0").count()
