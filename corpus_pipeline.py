@@ -34,7 +34,7 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
     """Keeps one document of each group: the one with the smallest id, and of rows that repeat it, one.
 
     Groups are linked by pairs whose sets of five-word shingles have a Jaccard similarity of 0.8 or more.
-    Documents without words have nothing to compare and all stay.
+    Documents without words have no shingles; of those with the same text, or with none, the one with the smallest id stays.
     """
     scratch = Scratch(spark)
     worded = docs.where(mixing.word_count(F.col("text")) > 0)
@@ -45,7 +45,11 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
     keyed = worded.select(*COLUMNS, F.xxhash64("text").alias("text_key"))
     same = keyed["doc_id"].eqNullSafe(stays["doc_id"]) & (keyed["text_key"] == stays["text_key"])
     kept = keyed.join(stays, same).select(*[keyed[c] for c in COLUMNS], keyed["text_key"]).dropDuplicates(["doc_id", "text_key"])
-    return kept.select(*COLUMNS).unionByName(docs.where(mixing.word_count(F.col("text")) == 0).select(*COLUMNS))
+    # null counts as no words here too
+    bare = docs.where(F.coalesce(mixing.word_count(F.col("text")), F.lit(0)) == 0)
+    order = F.struct(F.col("doc_id").isNull(), *[c for c in COLUMNS if c != "text"])
+    one = bare.groupBy("text").agg(F.min(order).alias("one")).select("text", "one.*")
+    return kept.select(*COLUMNS).unionByName(one.select(*COLUMNS))
 
 
 def mixed_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -143,3 +143,8 @@ def test_repeated_shingles_count_once(spark):
     body = " ".join(f"w{i}x" for i in range(90))
     rows = [(k, "so it goes and so it goes and " * n + body, "en", "a", 1) for k, n in ((1, 4), (2, 400))]
     assert ids(STAGE["near-duplicates"](spark, spark.createDataFrame(rows, SCHEMA), SF)) == {1: 1}
+
+
+def test_one_of_equal_texts_without_words_stays(spark):
+    rows = [(i, t, "en", "a", 0) for i, t in ((4, ""), (2, ""), (3, " "), (9, None), (8, None), (None, ""), (7, " "), (2, ""))]
+    assert ids(STAGE["near-duplicates"](spark, spark.createDataFrame(rows, SCHEMA), SF)) == {2: 1, 3: 1, 8: 1}
