@@ -1,24 +1,36 @@
-"""Persistent alias tables over newest-first edges: flat trunks (PAT) and the power-of-two hierarchy (HPAT), with the
-auxiliary decomposition index. Keys are arithmetic on positions, so builders never contend for a place."""
+"""Persistent alias tables over newest-first edges: flat trunks (PAT), the power-of-two hierarchy (HPAT) with its
+auxiliary decomposition index, and trees of prefix sums.
+
+An index is built once, from edges shuffled once by (vertex, run of positions), and written in buckets of its keys.
+Keys are arithmetic on positions, so builders never contend for a place, and they include the position, so a hub's
+tables spread over all buckets. Trunks have at most 2^MAX_LEVEL edges: what one task holds does not grow with the hub.
+"""
 
 from __future__ import annotations
 
 from dataclasses import dataclass
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.draws import decompose
-from .alias import build_alias
+from ..functions.draws import MAX_LEVEL, decompose
+from ..plans.lineage import cut, keep
+from .alias import build_alias, build_alias_sorted, runs, sweep
+
+FANOUT = 64
+#: What a hop brings to its walker: the edge taken, and what there is to choose from behind it.
+CARRY = ("edge_id", "dst", "t", "m", "total", "most")
 
 
 class IndexBudgetExceeded(RuntimeError):
     pass
 
 
-def trunk_size(kind) -> F.Column:
-    """A number, or 'sqrt': the square root of the degree, which balances the two searches."""
-    return F.greatest(F.lit(1), F.floor(F.sqrt("deg"))).cast("long") if kind == "sqrt" else F.lit(int(kind)).cast("long")
+def trunk_size(kind, deg: str = "deg") -> F.Column:
+    """A number, or 'sqrt': the square root of the degree, which balances the two searches; trunks stay bounded."""
+    return F.least(F.greatest(F.lit(1), F.floor(F.sqrt(deg))), F.lit(1 << MAX_LEVEL)).cast("long") if kind == "sqrt" else F.lit(int(kind)).cast("long")
 
 
 def trunk_size_for_memory(n_edges: int, memory_bytes: int) -> int:
@@ -26,6 +38,40 @@ def trunk_size_for_memory(n_edges: int, memory_bytes: int) -> int:
     return max(1, -(-n_edges * 8 // memory_bytes))
 
 
+def _shift(k) -> F.Column:
+    return F.call_function("shiftleft", F.lit(1).cast("long"), k)
+
+
+class SumTree:
+    """Prefix sums in nodes of FANOUT, level by level: a search reads one node of each level by an equality join, so a
+    walker at a hub meets log(D) / log(FANOUT) rows and a hub's nodes are as many keys."""
+
+    def __init__(self, items: DataFrame, fanout: int = FANOUT):
+        """``items(src, at, cum)``: ``at`` counts from 0 in each source, ``cum`` is the sum through it."""
+        self.fanout, self.levels = fanout, []
+        level = items
+        while True:
+            node = level.groupBy("src", F.expr(f"at div {fanout}").alias("node")).agg(F.array_sort(F.collect_list(F.struct("at", "cum"))).alias("x"))
+            node = keep(node.select("src", "node", F.col("x.cum").alias("sums")), ["src", "node"])
+            self.levels.append(node)
+            if (node.agg(F.max("node")).first()[0] or 0) == 0:
+                break
+            level = node.select("src", F.col("node").alias("at"), F.element_at("sums", -1).alias("cum"))
+
+    def search(self, frontier: DataFrame, want: str = "r") -> DataFrame:
+        """Adds ``at``, the first item whose sum reaches ``want``."""
+        f = frontier.withColumn("node", F.lit(0).cast("long"))
+        for level in reversed(self.levels):
+            f = f.join(level.withColumnRenamed("src", "cur"), ["cur", "node"])
+            f = f.withColumn("node", F.col("node") * self.fanout + F.size(F.filter("sums", lambda s: s < F.col(want)))).drop("sums")
+        return f.withColumnRenamed("node", "at")
+
+
+def edge_table(edges: DataFrame, carry=CARRY) -> DataFrame:
+    """Edges by their place: what a chosen position brings."""
+    return keep(edges.select(F.col("src").alias("cur"), "pos", *carry), ["cur", "pos"])
+
+
 @dataclass
 class Pat:
     trunks: DataFrame  # src, trunk, start, len, w, cum_w (through this trunk)
@@ -33,23 +79,43 @@ class Pat:
     edges: DataFrame  # prepared edges with ts, trunk, trunk_cum
 
     @classmethod
-    def build(cls, edges: DataFrame, size="sqrt") -> Pat:
+    def build(cls, edges: DataFrame, size="sqrt", native: bool = False) -> Pat:
         edges = edges.withColumn("ts", trunk_size(size)).withColumn("trunk", F.expr("(pos - 1) div ts"))
         inside = Window.partitionBy("src", "trunk").orderBy("pos").rowsBetween(Window.unboundedPreceding, Window.currentRow)
         edges = edges.withColumn("trunk_cum", F.sum("w").over(inside))
         trunks = edges.groupBy("src", "trunk").agg(F.min("pos").alias("start"), F.count(F.lit(1)).alias("len"), F.sum("w").alias("w"), F.max("cum_w").alias("cum_w"))
-        slots = build_alias(edges.select("src", "trunk", F.expr("(pos - 1) % ts").alias("slot"), "w"), ["src", "trunk"])
-        return cls(trunks, slots, edges)
+        rows = edges.select("src", "trunk", F.expr("(pos - 1) % ts").alias("slot"), "w")
+        return cls(trunks, (build_alias if native else build_alias_sorted)(rows, ["src", "trunk"]), edges)
 
 
 def levels(edges: DataFrame) -> DataFrame:
     """Every edge once for each level it has a whole trunk in: ``src, k, i, slot, w``."""
-    k = F.explode(F.sequence(F.lit(0), F.floor(F.log2("deg")).cast("int"))).alias("k")
+    k = F.explode(F.sequence(F.lit(0), F.least(F.floor(F.log2("deg")), F.lit(MAX_LEVEL)).cast("int"))).alias("k")
     out = edges.select("src", "pos", "w", "deg", k)
-    out = out.withColumn("size", F.call_function("shiftleft", F.lit(1).cast("long"), F.col("k"))).withColumn("i", F.expr("(pos - 1) div size"))
+    out = out.withColumn("size", _shift(F.col("k"))).withColumn("i", F.expr("(pos - 1) div size"))
     return out.where("i < deg div size").select("src", "k", "i", F.expr("(pos - 1) % size").alias("slot"), "w")
 
 
+def level_slots(pos: np.ndarray, w: np.ndarray, deg: np.ndarray, most: int = MAX_LEVEL):
+    """Alias tables of all levels from 1 on, for runs of positions sorted by source: ``(rows, k, own, total, alias)``
+    for each level, ``rows`` being those in a whole trunk."""
+    at = pos - 1
+    for k in range(1, min(most, int(deg.max(initial=1)).bit_length() - 1) + 1):
+        rows = np.nonzero(at >> k < deg >> k)[0]
+        if not len(rows):
+            break
+        yield rows, k, *sweep(at[rows] & ((1 << k) - 1) == 0, w[rows])
+
+
+def _hierarchy(frame: pd.DataFrame) -> pd.DataFrame:
+    src, pos = frame["src"].to_numpy(), frame["pos"].to_numpy()
+    parts = []
+    for rows, k, own, total, other in level_slots(pos, frame["w"].to_numpy(), frame["deg"].to_numpy()):
+        at = pos[rows] - 1
+        parts.append(pd.DataFrame({"src": src[rows], "k": np.int32(k), "i": at >> k, "slot": at & ((1 << k) - 1), "own": own, "total": total, "alias_slot": other}))
+    return pd.concat(parts) if parts else pd.DataFrame({"src": [], "k": [], "i": [], "slot": [], "own": [], "total": [], "alias_slot": []})
+
+
 @dataclass
 class Hpat:
     trunks: DataFrame  # src, k, i, start, len, w
@@ -57,11 +123,18 @@ class Hpat:
     edges: DataFrame
 
     @classmethod
-    def build(cls, edges: DataFrame) -> Hpat:
+    def build(cls, edges: DataFrame, native: bool = False) -> Hpat:
+        """Sorted runs make the tables of all levels from one shuffle of the edges; ``native`` makes the same ones by
+        windows over one row an edge and level."""
         rows = levels(edges)
         trunks = rows.groupBy("src", "k", "i").agg(F.count(F.lit(1)).alias("len"), F.sum("w").alias("w"))
         trunks = trunks.select("src", "k", "i", (F.col("i") * F.col("len") + 1).alias("start"), "len", "w")
-        return cls(trunks, build_alias(rows.where("k > 0"), ["src", "k", "i"]), edges)
+        if native:
+            return cls(trunks, build_alias(rows.where("k > 0"), ["src", "k", "i"]), edges)
+        run = edges.select("src", F.expr(f"shiftright(pos - 1, {MAX_LEVEL})").alias("run"), "pos", "w", "deg")
+        run = run.repartition("src", "run").sortWithinPartitions("src", "run", "pos")
+        slots = run.mapInPandas(lambda frames: runs(frames, ["src", "run"], _hierarchy), "src long, k int, i long, slot long, own long, total long, alias_slot long")
+        return cls(trunks, slots, edges)
 
 
 def aux_index(spark, most: int) -> DataFrame:
@@ -69,11 +142,15 @@ def aux_index(spark, most: int) -> DataFrame:
     return spark.range(1, most + 1).select(F.col("id").alias("m"), decompose("id").alias("pieces"))
 
 
+def reachable(edges: DataFrame) -> DataFrame:
+    """Every candidate set a walker can meet: ``src, m``."""
+    return edges.select(F.col("dst").alias("src"), "m").where("m > 0").unionAll(edges.where("pos = 1").select("src", F.col("deg").alias("m"))).distinct()
+
+
 def weighted_aux(hpat: Hpat) -> DataFrame:
     """Pieces of every reachable candidate set with running weights: ``src, m, pieces(k, i, cum), total``. Sums are of
     trunks, never differences of prefix sums, which cancel for exponential weights."""
-    reach = hpat.edges.select(F.col("dst").alias("src"), "m").where("m > 0").unionAll(hpat.edges.select("src", F.col("deg").alias("m"))).distinct()
-    rows = reach.select("src", "m", F.posexplode(decompose("m")).alias("n", "p")).select("src", "m", "n", "p.k", "p.i")
+    rows = reachable(hpat.edges).select("src", "m", F.posexplode(decompose("m")).alias("n", "p")).select("src", "m", "n", "p.k", "p.i")
     upto = Window.partitionBy("src", "m").orderBy("n").rowsBetween(Window.unboundedPreceding, Window.currentRow)
     rows = rows.join(hpat.trunks.select("src", "k", "i", "w"), ["src", "k", "i"]).withColumn("cum", F.sum("w").over(upto))
     return rows.groupBy("src", "m").agg(F.array_sort(F.collect_list(F.struct("n", "k", "i", "cum"))).alias("pieces"), F.sum("w").alias("total"))
@@ -82,19 +159,37 @@ def weighted_aux(hpat: Hpat) -> DataFrame:
 def alias_versions(edges: DataFrame, budget_slots: int = 5_000_000) -> DataFrame:
     """One alias table for every reachable candidate set; quadratic in the degree, so checked against a budget first."""
     reach = edges.select(F.col("dst").alias("src"), "m").where("m > 0").distinct()
+    return _versions(edges, reach, budget_slots)
+
+
+def _versions(edges: DataFrame, reach: DataFrame, budget_slots: int) -> DataFrame:
     need = reach.agg(F.sum("m")).first()[0] or 0
     if need > budget_slots:
         raise IndexBudgetExceeded(f"{need} slots needed, {budget_slots} allowed")
     rows = reach.join(edges.select("src", "pos", "w"), "src").where("pos <= m")
-    return build_alias(rows.select("src", "m", (F.col("pos") - 1).alias("slot"), "w"), ["src", "m"])
+    return build_alias_sorted(rows.select("src", "m", (F.col("pos") - 1).alias("slot"), "w"), ["src", "m"])
+
+
+def low_degree_split(edges: DataFrame, most: int = 8) -> tuple[DataFrame, DataFrame]:
+    """Vertices of up to ``most`` edges get one alias table for each candidate set (``src, m, slot, ...``), which is
+    bounded there; the edges of the others are returned for the hierarchy."""
+    small = edges.where(F.col("deg") <= most)
+    reach = reachable(edges).join(small.select("src").distinct(), "src", "left_semi")
+    rows = reach.join(small.select("src", "pos", "w"), "src").where("pos <= m")
+    return build_alias_sorted(rows.select("src", "m", (F.col("pos") - 1).alias("slot"), "w"), ["src", "m"]), edges.where(F.col("deg") > most)
 
 
 def sizes(edges: DataFrame, trunk="sqrt") -> DataFrame:
     """Logical slots of each structure: ``structure, slots``."""
     per = edges.select("src", "deg").distinct().withColumn("ts", trunk_size(trunk))
-    hier = F.expr("aggregate(sequence(0, cast(floor(log2(deg)) AS int)), 0L, (a, k) -> a + deg div shiftleft(1L, k) * shiftleft(1L, k))")
+    hier = F.expr(f"aggregate(sequence(0, cast(least(floor(log2(deg)), {MAX_LEVEL}) AS int)), 0L, (a, k) -> a + deg div shiftleft(1L, k) * shiftleft(1L, k))")
     one = lambda name, e: per.agg(F.sum(e).cast("long").alias("slots")).select(F.lit(name).alias("structure"), "slots")
     reach = edges.select(F.col("dst").alias("src"), "m").where("m > 0").distinct()
     out = one("scan", F.lit(0)).unionAll(one("its", F.col("deg"))).unionAll(one("rejection", F.lit(1)))
     out = out.unionAll(one("pat", F.col("deg") + F.ceil(F.col("deg") / F.col("ts")))).unionAll(one("hpat", hier))
     return out.unionAll(reach.agg(F.sum("m").alias("slots")).select(F.lit("alias_versions").alias("structure"), "slots"))
+
+
+def stored(edges: DataFrame) -> DataFrame:
+    """Prepared edges, computed once for all tables of an index."""
+    return cut(edges)

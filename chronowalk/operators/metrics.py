@@ -17,30 +17,66 @@ def bit_count(x) -> F.Column:
     return F.call_function("bit_count", x).cast("long")
 
 
-def cost_edges(edges: DataFrame, trunk="sqrt") -> DataFrame:
-    """Edges evaluated in a step, on average over in-edges with candidates: ``sampler, mean_cost``."""
-    top = Window.partitionBy("src")
-    info = edges.select("src", "pos", "cum_w", F.max("w").over(top).alias("most"), "deg").withColumnRenamed("src", "cur").withColumnRenamed("pos", "m")
-    a = edges.where("m > 0").select(F.col("dst").alias("cur"), "m").join(info, ["cur", "m"])
-    a = a.withColumn("ts", trunk_size(trunk))
-    m = F.col("m")
-    trunks, rest = F.expr("(m + ts - 1) div ts"), F.expr("m % ts")
-    costs = {
+def step_costs(a: DataFrame, trunk="sqrt") -> dict[str, F.Column]:
+    """Edges that each sampler evaluates for a row of prepared edges, as columns."""
+    m, ts = F.col("m"), trunk_size(trunk, "next_deg")
+    trunks, rest = F.floor((m + ts - 1) / ts).cast("long"), m % ts
+    return {
         "scan": m.cast("double"),
         "its": log_steps(m).cast("double"),
-        "rejection": m * F.col("most") / F.col("cum_w"),
+        "rejection": m * F.col("most") / F.col("total"),
         "pat": (log_steps(trunks) + F.when(rest == 0, F.lit(1).cast("long")).otherwise(log_steps(rest))).cast("double"),
         "hpat": (log_steps(bit_count(m)) + 1).cast("double"),
         "hpat_noaux": (log_steps(bit_count(m)) + 1 + bit_count(m)).cast("double"),
     }
-    stack = F.explode(F.array(*[F.struct(F.lit(k).alias("sampler"), v.alias("cost")) for k, v in costs.items()])).alias("x")
-    return a.select(stack).groupBy("x.sampler").agg(F.round(F.avg("x.cost"), 6).alias("mean_cost"))
+
+
+def _stacked(costs: dict[str, F.Column]):
+    return F.explode(F.array(*[F.struct(F.lit(k).alias("sampler"), v.alias("cost")) for k, v in costs.items()])).alias("x")
+
+
+def cost_edges(edges: DataFrame, trunk="sqrt") -> DataFrame:
+    """Edges evaluated in a step, on average over in-edges with candidates: ``sampler, mean_cost``."""
+    a = edges.where("m > 0")
+    return a.select(_stacked(step_costs(a, trunk))).groupBy("x.sampler").agg(F.round(F.avg("x.cost"), 6).alias("mean_cost"))
+
+
+def cost_by_degree(edges: DataFrame, trunk="sqrt") -> DataFrame:
+    """How the cost grows with the degree: ``bits`` (of the degree walked from), ``sampler, mean_cost``."""
+    a = edges.where("m > 0")
+    rows = a.select(log_steps(F.col("next_deg")).alias("bits"), _stacked(step_costs(a, trunk)))
+    return rows.groupBy("bits", "x.sampler").agg(F.round(F.avg("x.cost"), 6).alias("mean_cost"))
+
+
+def cost_on_walks(walks: DataFrame, edges: DataFrame, trunk="sqrt") -> DataFrame:
+    """The same over the steps that walks really took: ``sampler, mean_cost``. A hop is the in-edge of the next one."""
+    a = edges.where("m > 0").select("edge_id", "src", "dst", "t", "m", "total", "most", "next_deg")
+    nxt = walks.select("walk_id", (F.col("step") - 1).alias("step"), F.lit(True).alias("goes"))
+    took = walks.join(nxt, ["walk_id", "step"]).select("src", "dst", "t")
+    one = a.groupBy("src", "dst", "t").agg(*[F.first(c).alias(c) for c in ("m", "total", "most", "next_deg")])  # equal edges have equal candidates
+    rows = took.join(one, ["src", "dst", "t"])
+    return rows.select(_stacked(step_costs(rows, trunk))).groupBy("x.sampler").agg(F.round(F.avg("x.cost"), 6).alias("mean_cost"))
 
 
 def acceptance(edges: DataFrame) -> DataFrame:
     """Acceptance ratio of rejection for each in-edge with candidates: ``edge_id, ratio``."""
-    info = edges.select(F.col("src").alias("cur"), F.col("pos").alias("m"), "cum_w", F.max("w").over(Window.partitionBy("src")).alias("most"))
-    return edges.where("m > 0").select("edge_id", F.col("dst").alias("cur"), "m").join(info, ["cur", "m"]).select("edge_id", F.round(F.col("cum_w") / (F.col("m") * F.col("most")), 9).alias("ratio"))
+    return edges.where("m > 0").select("edge_id", F.round(F.col("total") / (F.col("m") * F.col("most")), 9).alias("ratio"))
+
+
+def pat_implied(pat: Pat) -> DataFrame:
+    """Probability that flat trunks give each candidate of each reachable set: ``src, m, pos, p``; alias in whole trunks,
+    inverse transform in the cut one."""
+    from .index import reachable
+
+    reach = reachable(pat.edges).join(pat.edges.select("src", F.col("pos").alias("m"), F.col("cum_w").alias("total")), ["src", "m"])
+    kept = pat.slots.select("src", "trunk", "slot", F.col("own").alias("x"), F.col("total").alias("full"))
+    lent = pat.slots.select("src", "trunk", F.col("alias_slot").alias("slot"), (F.col("total") - F.col("own")).alias("x"), F.col("total").alias("full"))
+    share = kept.unionAll(lent).groupBy("src", "trunk", "slot").agg((F.sum("x") / F.max("full")).alias("share"))
+    trunks = reach.join(pat.trunks.select("src", "trunk", "start", "len", F.col("w").alias("trunk_w"), F.col("cum_w").alias("hi")), "src").where("start <= m")
+    whole = trunks.where("start + len - 1 <= m").join(share, ["src", "trunk"])
+    whole = whole.select("src", "m", (F.col("start") + F.col("slot")).alias("pos"), (F.col("trunk_w") / F.col("total") * F.col("share") / F.col("len")).alias("p"))
+    part = trunks.where("start + len - 1 > m").join(pat.edges.select("src", "trunk", "pos", "w"), ["src", "trunk"]).where("pos <= m")
+    return whole.unionAll(part.select("src", "m", "pos", (F.col("w") / F.col("total")).alias("p")))
 
 
 def hpat_implied(hpat: Hpat) -> DataFrame:

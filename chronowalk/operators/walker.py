@@ -10,8 +10,9 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..functions.draws import uniform
-from ..plans.lineage import cut
-from .graph import Weight, interval, prepared
+from ..plans.lineage import cut, exists, fresh, keep
+from . import resident
+from .graph import Weight, interval, lazy_sizes, prepared
 from .samplers import SAMPLERS
 
 
@@ -42,7 +43,8 @@ class Beta:
 
 @dataclass(frozen=True)
 class WalkProgram:
-    """The three hooks of a walk: edge weight, factor of the history, time window; and an optional stop condition."""
+    """The three hooks of a walk: edge weight, factor of the history, time window; and an optional stop condition, a
+    function that returns a column over ``walk_id, step, prev, cur`` of walkers about to move."""
 
     weight: Weight
     beta: Beta | None = None
@@ -51,59 +53,97 @@ class WalkProgram:
 
 
 class WalkEngine:
-    def __init__(self, g: DataFrame, program: WalkProgram, sampler: str = "hpat", temporal: bool = True, batch: int = 4):
+    """Builds the index of a graph once, and walks on it as often as asked.
+
+    ``mode`` is the physical form: 'superstep' joins the frontier with written tables, one job a hop; 'resident' sends the
+    graph to every task, where its size is checked and allows it, and takes all hops in one job; 'auto' chooses. The walks
+    are the same. ``candidates`` 'lazy' searches every candidate set at its step instead of before.
+    """
+
+    def __init__(self, g: DataFrame, program: WalkProgram, sampler: str = "hpat", temporal: bool = True, batch: int = 4, mode: str = "superstep", candidates: str = "precomputed"):
         self.g = interval(g, *program.window) if program.window else g
-        self.program, self.batch = program, batch
+        self.program, self.batch, self.lazy, self.name = program, batch, candidates == "lazy", sampler
         edges = prepared(self.g, program.weight)
         if not temporal:  # every edge of the vertex is a candidate, whatever its time
-            deg = edges.select(F.col("src").alias("dst"), F.col("deg").alias("all")).distinct()
-            edges = edges.join(deg, "dst", "left").withColumn("m", F.coalesce("all", F.lit(0))).drop("all")
+            last = edges.where("pos = deg").select(F.col("src").alias("dst"), F.col("deg").alias("m"), F.col("cum_w").alias("total"), F.col("top_w").alias("most"), F.col("deg").alias("next_deg"))
+            edges = edges.drop("m", "total", "most", "next_deg").join(last, "dst", "left").fillna(0, ["m", "total", "most", "next_deg"])
         self.edges = cut(edges)
+        if mode == "auto":
+            fits = sampler in ("its", "pat", "hpat") and program.stop is None and not self.lazy
+            mode = "resident" if fits and resident.need(self.edges, sampler) <= resident.LIMIT else "superstep"
+        self.mode = mode
+        if mode == "resident":
+            return
         self.sampler = SAMPLERS[sampler](self.edges)
-        self.steps = self.edges.select("edge_id", "src", "dst", "t", "m")
-        self.adjacency = cut(program.beta.adjacency(self.g)) if program.beta else None
+        if self.lazy:
+            self.out_edges = keep(self.g.select("src", "t"), ["src"])
+            self.sums = keep(self.edges.select(F.col("src").alias("cur"), F.col("pos").alias("m"), F.col("cum_w").alias("total"), F.col("top_w").alias("most")), ["cur", "m"])
+        self.adjacency = keep(program.beta.adjacency(self.g), ["prev", "cand"]) if program.beta else None
 
     def from_vertices(self, walks: int = 1) -> DataFrame:
         """``walks`` walkers on each vertex with out-edges; all of its edges are candidates."""
-        v = self.edges.select("src", "deg").distinct()
-        v = v.withColumn("r", F.explode(F.sequence(F.lit(0), F.lit(walks - 1))))
-        return v.select((F.col("src") * walks + F.col("r")).alias("walk_id"), F.lit(0).alias("step"), F.lit(None).cast("long").alias("prev"), F.col("src").alias("cur"), F.col("deg").alias("m"))
+        v = self.edges.where("pos = deg").withColumn("r", F.explode(F.sequence(F.lit(0), F.lit(walks - 1))))
+        start = v.select((F.col("src") * walks + F.col("r")).alias("walk_id"), F.lit(0).alias("step"), F.lit(None).cast("long").alias("prev"), F.col("src").alias("cur"), F.lit(None).cast("long").alias("t"), F.col("deg").alias("m"), F.col("cum_w").alias("total"), F.col("top_w").alias("most"))
+        return start
 
     def from_edges(self, edge_ids: DataFrame) -> DataFrame:
-        e = self.steps.join(edge_ids.select("edge_id"), "edge_id")
-        return e.select(F.col("edge_id").alias("walk_id"), F.lit(0).alias("step"), F.col("src").alias("prev"), F.col("dst").alias("cur"), "m")
+        e = self.edges.join(edge_ids.select("edge_id"), "edge_id")
+        return e.select(F.col("edge_id").alias("walk_id"), F.lit(0).alias("step"), F.col("src").alias("prev"), F.col("dst").alias("cur"), "t", "m", "total", "most")
+
+    def _searched(self, frontier: DataFrame) -> DataFrame:
+        f = frontier.drop("m", "total", "most").withColumn("trial", F.lit(0))
+        found = lazy_sizes(f, self.out_edges)
+        return f.join(found, ["walk_id", "step", "trial"]).join(self.sums, ["cur", "m"]).drop("trial")
 
     def _next(self, frontier: DataFrame) -> DataFrame:
-        """``walk_id, step, edge_id`` of each walker that moves."""
+        """Hops of the walkers that move, with what lies behind each. A history factor is met by trials: each is a draw
+        of its own, and the first that its factor accepts counts."""
+        live = frontier.where("m > 0").drop("t")
         if not self.program.beta:
-            return self.sampler.sample(frontier)
-        done, live, first, beta = [], frontier.where("m > 0"), 0, self.program.beta
-        while True:  # each trial is a walker of its own to the sampler; the step number carries the trial
+            return self.sampler.sample(live.withColumn("trial", F.lit(0)))
+        done, first, beta = [], 0, self.program.beta
+        live = live.withColumn("prev", F.col("prev"))
+        while True:
             tries = live.withColumn("trial", F.explode(F.sequence(F.lit(first), F.lit(first + self.batch - 1))))
-            asked = tries.select("walk_id", (F.col("step") + F.col("trial") * 1000).alias("step"), "cur", "m")
-            got = self.sampler.sample(asked).select("walk_id", (F.col("step") % 1000).alias("step"), F.floor(F.col("step") / 1000).cast("int").alias("trial"), "edge_id")
-            got = got.join(live.select("walk_id", "prev"), "walk_id").join(self.steps.select("edge_id", F.col("dst").alias("cand")), "edge_id")
-            kept = beta.on(got, self.adjacency).where(uniform(F.col("walk_id"), F.col("step"), F.col("trial"), "beta") * beta.most <= F.col("beta"))
-            won = cut(kept.groupBy("walk_id", "step").agg(F.min_by("edge_id", "trial").alias("edge_id")))
+            got = beta.on(self.sampler.sample(tries).withColumn("cand", F.col("dst")), self.adjacency)
+            kept = got.where(uniform(F.col("walk_id"), F.col("step"), F.col("trial"), "beta") * beta.most <= F.col("beta"))
+            row = [c for c in got.columns if c not in ("walk_id", "step", "trial", "cand", "beta")]
+            won = kept.groupBy("walk_id", "step").agg(F.min_by(F.struct(*row), "trial").alias("won"), F.min("trial").alias("trial"))
+            won = cut(won.select("walk_id", "step", "trial", "won.*"))
             done.append(won)
-            live = cut(live.join(won, ["walk_id", "step"], "left_anti"))
+            live = cut(live.join(won.select("walk_id", "step"), ["walk_id", "step"], "left_anti"))
             first += self.batch
             if live.isEmpty():
-                return reduce(DataFrame.unionAll, done)
+                return reduce(DataFrame.unionByName, done)
 
-    def run(self, length: int = 80, walks: int = 1, starts: DataFrame | None = None, sink=None) -> DataFrame:
-        """``walk_id, step, src, dst, t``, one row a hop. Every superstep is cut from its lineage; ``sink(rows)`` takes
-        finished hops, if given."""
+    def run(self, length: int = 80, walks: int = 1, starts: DataFrame | None = None, path: str | None = None) -> DataFrame:
+        """``walk_id, step, src, dst, t``, one row a hop. Supersteps are written under ``path``, one folder each, whose
+        finished ones a run that begins again after a failure reads instead of making them anew."""
+        spark = self.edges.sparkSession
         frontier = self.from_vertices(walks) if starts is None else self.from_edges(starts)
-        out = []
-        for _ in range(length):
-            hops = cut(self._next(frontier).join(self.steps, "edge_id").select("walk_id", "step", "src", "dst", "t", "m"))
-            rows = hops.select("walk_id", "step", "src", "dst", "t")
-            sink(rows) if sink else out.append(rows)
-            frontier = hops.where("m > 0").select("walk_id", (F.col("step") + 1).alias("step"), F.col("src").alias("prev"), F.col("dst").alias("cur"), "m")
-            if self.program.stop is not None:
-                frontier = frontier.where(~self.program.stop())
-        return None if sink else reduce(DataFrame.unionAll, out)
+        if self.mode == "resident":
+            return resident.walk(self.edges, frontier, length, self.name, self.program.beta)
+        path = path or fresh(spark, "walks")
+        frontier = self.sampler.start(frontier)
+        for n in range(length):
+            at = f"{path}/step={n}"
+            if not exists(f"{at}/_SUCCESS"):
+                if self.lazy:
+                    frontier = self._searched(frontier)
+                if self.program.stop is not None:
+                    frontier = frontier.where(~self.program.stop())
+                self._next(frontier).withColumnRenamed("step", "hop").drop("trial", "prev").write.mode("overwrite").parquet(at)
+            hops = spark.read.parquet(at)
+            if hops.isEmpty():
+                break
+            go = hops.select("walk_id", (F.col("hop") + 1).alias("step"), F.col("src").alias("prev"), F.col("dst").alias("cur"), *[c for c in hops.columns if c not in ("walk_id", "hop", "src", "dst", "edge_id")])
+            frontier = go if self.lazy else go.where("m > 0")
+        return read_walks(spark, path)
+
+
+def read_walks(spark, path: str) -> DataFrame:
+    """Hops that a run has written."""
+    return spark.read.schema("walk_id long, hop int, src long, dst long, t long").option("basePath", path).parquet(path).select("walk_id", F.col("hop").alias("step"), "src", "dst", "t")
 
 
 def restarts(walk_id, step, alpha: float) -> F.Column:
@@ -111,21 +151,45 @@ def restarts(walk_id, step, alpha: float) -> F.Column:
     return uniform(walk_id, step, F.lit(0), "restart") < alpha
 
 
-def metapath(g: DataFrame, kinds: DataFrame, pattern: list[str]) -> list[DataFrame]:
-    """One subgraph for each step of a pattern of vertex kinds; ``kinds`` is ``v, kind``."""
-    typed = g.join(kinds.select(F.col("v").alias("dst"), "kind"), "dst")
-    return [typed.where(F.col("kind") == k).drop("kind") for k in pattern]
+class MetapathEngine:
+    """Walks whose n-th hop must lead to a vertex of the n-th kind of a pattern, which repeats. Each kind has an index of
+    the edges that lead to it; a walker's candidates are searched there at its step, among the edges after its arrival."""
+
+    def __init__(self, g: DataFrame, kinds: DataFrame, pattern: list[str], weight: Weight, sampler: str = "its"):
+        self.pattern, self.engines = pattern, {}
+        typed = cut(g.join(kinds.select(F.col("v").alias("dst"), "kind"), "dst"))
+        for k in dict.fromkeys(pattern):
+            self.engines[k] = WalkEngine(typed.where(F.col("kind") == k).drop("kind"), WalkProgram(weight), sampler, candidates="lazy")
+
+    def run(self, length: int) -> DataFrame:
+        spark = self.engines[self.pattern[0]].edges.sparkSession
+        path = fresh(spark, "metapath")
+        frontier = self.engines[self.pattern[0]].from_vertices()
+        for n in range(length):
+            engine = self.engines[self.pattern[n % len(self.pattern)]]
+            at = f"{path}/step={n}"
+            engine._next(engine._searched(frontier)).withColumnRenamed("step", "hop").drop("trial", "prev").write.parquet(at)
+            hops = spark.read.parquet(at)
+            frontier = hops.select("walk_id", (F.col("hop") + 1).alias("step"), F.col("src").alias("prev"), F.col("dst").alias("cur"), "t", "m", "total", "most")
+        return read_walks(spark, path)
 
 
 def simrank_meetings(walks: DataFrame, decay: float = 0.8) -> DataFrame:
-    """Pairs of walks that stand on the same vertex at the same step: ``a, b, score`` of their first meeting. The join
-    is on step and vertex; a vertex where very many walks meet is better sampled than paired."""
+    """Pairs of walks that stand on the same vertex at the same step: ``a, b, score`` of their first meeting. The result
+    has a row for each pair that meets; where very many meet at one vertex, ``simrank_by_vertex`` says the same shorter."""
     a = walks.select("step", "dst", F.col("walk_id").alias("a"))
     b = walks.select("step", "dst", F.col("walk_id").alias("b"))
     met = a.join(b, ["step", "dst"]).where("a < b").groupBy("a", "b").agg(F.min("step").alias("met"))
     return met.select("a", "b", F.pow(F.lit(decay), F.col("met") + 1).alias("score"))
 
 
+def simrank_by_vertex(walks: DataFrame, decay: float = 0.8) -> DataFrame:
+    """How many pairs meet at a vertex and step, and what they score together: ``step, dst, pairs, score``; no pair is
+    made, so a vertex where very many walks meet is one row."""
+    n = walks.groupBy("step", "dst").agg(F.count(F.lit(1)).alias("n")).withColumn("pairs", F.expr("n * (n - 1) div 2")).where("pairs > 0")
+    return n.select("step", "dst", "pairs", (F.col("pairs") * F.pow(F.lit(decay), F.col("step") + 1)).alias("score"))
+
+
 def violations(walks: DataFrame) -> DataFrame:
     """Hops that do not go on from the one before, later in time."""
     w = Window.partitionBy("walk_id").orderBy("step")
@@ -149,3 +213,14 @@ def link_candidates(walks: DataFrame, g: DataFrame, window: int = 2) -> DataFram
     """Pairs that walks bring together and no edge joins."""
     known = g.select(F.col("src").alias("centre"), F.col("dst").alias("context")).distinct()
     return context_pairs(walks, window).where("centre <> context").join(known, ["centre", "context"], "left_anti")
+
+
+def corpus(walks: DataFrame, path: str) -> None:
+    """Paths as lines of vertices, as trainers of embeddings read them."""
+    to_paths(walks).select("path").write.mode("overwrite").text(path)
+
+
+def packed(walks: DataFrame) -> DataFrame:
+    """One row a walk: ``walk_id, vertices, times``."""
+    hops = walks.groupBy("walk_id").agg(F.array_sort(F.collect_list(F.struct("step", "src", "dst", "t"))).alias("h"))
+    return hops.select("walk_id", F.concat(F.array(F.element_at("h", 1)["src"]), F.col("h.dst")).alias("vertices"), F.col("h.t").alias("times"))

@@ -1,20 +1,73 @@
-"""Cutting lineage between supersteps, into the folder the cluster shares."""
+"""Written tables in the folder the cluster shares: they cut lineage, survive lost executors, and are computed once."""
 
 from __future__ import annotations
 
+import atexit
 import tempfile
+import uuid
 
-from pyspark.sql import DataFrame
+from pyspark import SparkContext
+from pyspark.sql import DataFrame, SparkSession
+
+_roots: set[str] = set()
+
+
+def shared(spark: SparkSession) -> str:
+    """A folder of this application's own under ``spark.checkpoint.dir``, or under a temporary one where that is unset
+    (tests); removed when the driver ends."""
+    sc = spark.sparkContext
+    base = spark.conf.get("spark.checkpoint.dir", None)
+    if not base:
+        if not sc.master.startswith("local"):
+            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
+        base = tempfile.mkdtemp(prefix="chronowalk-")
+        spark.conf.set("spark.checkpoint.dir", base)
+    root = f"{base.rstrip('/')}/chronowalk-{sc.applicationId}"
+    if not _roots:
+        atexit.register(_clear)
+    _roots.add(root)
+    return root
+
+
+def fresh(spark: SparkSession, name: str = "t") -> str:
+    return f"{shared(spark)}/{name}-{uuid.uuid4().hex}"
+
+
+def _at(path: str):
+    jvm, sc = SparkContext._gateway.jvm, SparkContext._active_spark_context
+    at = jvm.org.apache.hadoop.fs.Path(path)
+    return at.getFileSystem(sc._jsc.hadoopConfiguration() if sc else jvm.org.apache.hadoop.conf.Configuration()), at
+
+
+def remove(path: str) -> None:
+    store, at = _at(path)
+    store.delete(at, True)
+
+
+def exists(path: str) -> bool:
+    store, at = _at(path)
+    return store.exists(at)
+
+
+def _clear() -> None:
+    for root in _roots:
+        try:
+            remove(root)
+        except Exception:  # the driver ends; a store that is gone by then keeps its files
+            return
 
 
 def cut(df: DataFrame) -> DataFrame:
-    """A reliable checkpoint; its folder is ``spark.checkpoint.dir``, or a temporary one where that is unset (tests)."""
-    sc = df.sparkSession.sparkContext
-    if not sc._jsc.sc().getCheckpointDir().isDefined():
-        folder = df.sparkSession.conf.get("spark.checkpoint.dir", None)
-        if not folder:
-            if not sc.master.startswith("local"):
-                raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
-            folder = tempfile.mkdtemp(prefix="chronowalk-")
-        sc.setCheckpointDir(folder)
-    return df.checkpoint()
+    """The rows, written and read again."""
+    path = fresh(df.sparkSession)
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def keep(df: DataFrame, keys: list[str]) -> DataFrame:
+    """The rows, written once in buckets of ``keys``: a join on all of them later moves the other side only. Keys that
+    include a position inside a vertex spread a hub over all buckets."""
+    spark = df.sparkSession
+    name, n = f"cw_{uuid.uuid4().hex}", int(spark.conf.get("spark.sql.shuffle.partitions"))
+    df.repartition(n, *keys).write.bucketBy(n, *keys).option("path", fresh(spark, "index")).format("parquet").saveAsTable(name)
+    return spark.table(name)

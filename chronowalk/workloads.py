@@ -2,12 +2,13 @@
 
 from __future__ import annotations
 
-from functools import partial
+from functools import cache, partial
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .functions.draws import decompose
+from . import methods
 from .operators import alias, graph, index, metrics, samplers, walker
 from .operators.baselines import embedding_walker
 from .operators.graph import Weight
@@ -34,9 +35,12 @@ def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     return walk(spark, sf_dir, "contact", "exponential", "hpat", 10)
 
 
-def walk(spark, sf_dir, g, kind, sampler, length=LENGTH, walks=1, beta=None) -> DataFrame:
-    program = walker.WalkProgram(weight(kind, g), beta)
-    return walker.WalkEngine(load(spark, sf_dir, g), program, sampler).run(length, walks)
+def engine(spark, sf_dir, g, kind, sampler="hpat", beta=None, **how) -> walker.WalkEngine:
+    return walker.WalkEngine(load(spark, sf_dir, g), walker.WalkProgram(weight(kind, g), beta), sampler, **how)
+
+
+def walk(spark, sf_dir, g, kind, sampler, length=LENGTH, walks=1, beta=None, **how) -> DataFrame:
+    return engine(spark, sf_dir, g, kind, sampler, beta, **how).run(length, walks)
 
 
 class Registry:
@@ -85,9 +89,9 @@ def _middle(g: DataFrame) -> DataFrame:
 
 
 def _two_hops(spark, sf_dir, g):
-    e = load(spark, sf_dir, g)
-    pairs = e.select(F.col("dst").alias("v"), F.col("t").alias("a")).join(e.select(F.col("src").alias("v"), F.col("t").alias("b")), "v")
-    return pairs.agg(F.count_if(F.col("b") > F.col("a")).alias("temporal"), F.count(F.lit(1)).alias("every"))
+    """How many pairs of edges follow each other, in time and without; told by counts, no pair is made."""
+    sizes = graph.candidate_sizes(Weight("uniform").on(load(spark, sf_dir, g)))
+    return sizes.agg(F.sum("m").alias("temporal"), F.sum("next_deg").alias("every"))
 
 
 def _pairs(edges: DataFrame) -> DataFrame:
@@ -165,20 +169,26 @@ def _indexes(reg: Registry):
     reg.add("decompose_sizes", lambda s, d: s.range(1, 5001).select(F.col("id").alias("m"), F.explode(decompose("id")).alias("p")).select("m", "p.k", "p.i"), f"SELECT m, k, i FROM {O.PIECES.format('(SELECT unnest(range(1, 5001)) AS m)')}")
 
 
-def _cost_sql(g: str) -> str:
+def _cost_rows(rows: str, on: str, by: str | None = None) -> str:
+    """The closed costs of ``rows`` of ``m, total`` and, from the vertex joined ``on``, ``most, ts, deg``."""
     lg = lambda x: f"length(ltrim(format('{{:b}}', CAST({x} AS BIGINT)), '0'))"
-    m = "m"
     pop = "bit_count(m)"
     costs = {
-        "scan": m,
-        "its": lg(m),
+        "scan": "m",
+        "its": lg("m"),
         "rejection": "m * most / total",
         "pat": f"{lg('(m + ts - 1) // ts')} + CASE WHEN m % ts = 0 THEN 1 ELSE {lg('m % ts')} END",
         "hpat": f"{lg(pop)} + 1",
         "hpat_noaux": f"{lg(pop)} + 1 + {pop}",
     }
-    rows = " UNION ALL ".join(f"SELECT '{k}' AS sampler, round(avg(CAST({v} AS DOUBLE)), 6) AS mean_cost FROM a" for k, v in costs.items())
-    return f"WITH {O.prepared(g, 'exponential')}, a AS MATERIALIZED (SELECT i.m, b.cum_w AS total, v.most, v.ts FROM pr i JOIN pr b ON b.src = i.dst AND b.pos = i.m JOIN (SELECT src, max(w) AS most, any_value({O.ts('sqrt')}) AS ts FROM pr GROUP BY 1) v ON v.src = i.dst) {rows}"
+    vertex = f" JOIN (SELECT src, max(w) AS most, any_value(deg) AS deg, any_value({O.ts('sqrt')}) AS ts FROM pr GROUP BY 1) v ON {on}"
+    key, group = (f"{by} AS bits, ", f" GROUP BY {by}") if by else ("", "")
+    each = " UNION ALL ".join(f"SELECT {key}'{k}' AS sampler, round(avg(CAST({v} AS DOUBLE)), 6) AS mean_cost FROM a{group}" for k, v in costs.items())
+    return f"a AS MATERIALIZED ({rows}{vertex}) {each}"
+
+
+def _cost_sql(g: str) -> str:
+    return f"WITH {O.prepared(g, 'exponential')}, " + _cost_rows("SELECT i.m, b.cum_w AS total, v.most, v.ts FROM pr i JOIN pr b ON b.src = i.dst AND b.pos = i.m", "v.src = i.dst")
 
 
 def _aux(spark, sf_dir, g):
@@ -195,8 +205,8 @@ def _tv(edges):
 
 
 def _sample(spark, sf_dir, g, sampler, kind="exponential"):
-    edges = prepared(spark, sf_dir, g, kind)
-    out = samplers.SAMPLERS[sampler](edges).sample(samplers.arrivals(edges))
+    made = samplers.make(sampler, load(spark, sf_dir, g), weight(kind, g))
+    out = made.sample(made.start(samplers.arrivals(made.edges)))
     return out.select(F.col("walk_id").alias("edge_id"), F.col("edge_id").alias("chosen_edge_id"))
 
 
@@ -204,7 +214,7 @@ def _samples_and_walks(reg: Registry):
     for sampler in ("its", "pat", "hpat", "hpat_noaux"):
         for g in GRAPHS:
             reg.add(f"sample_{sampler}_{g}", partial(_sample, g=g, sampler=sampler), O.sample_query(g, "exponential", sampler))
-    for sampler in ("scan", "race", "rejection"):
+    for sampler in ("scan", "race", "rejection", "alias"):
         for g in SMALL:
             reg.add(f"sample_{sampler}_{g}", partial(_sample, g=g, sampler=sampler), O.sample_query(g, "exponential", sampler))
     for g in GRAPHS:  # the trials of the SQL do not suffice at hubs
@@ -220,6 +230,7 @@ def _samples_and_walks(reg: Registry):
     reg.add("walk_scan_exp_contact", partial(walk, g="contact", kind="exponential", sampler="scan"), O.walk_ctes("contact", "exponential", "scan", LENGTH, tail=rows))
     reg.add("walk_rejection_exp_contact", partial(walk, g="contact", kind="exponential", sampler="rejection"), O.walk_ctes("contact", "exponential", "rejection", LENGTH, tail=rows))
     reg.add("walk_hpat_node2vec_contact", lambda s, d: walk(s, d, "contact", "exponential", "hpat", 3, beta=walker.Beta()), O.node2vec_walk("contact", 3, 0.5, 2.0))
+    reg.add("walk_resident_node2vec_contact", lambda s, d: walk(s, d, "contact", "exponential", "hpat", 3, beta=walker.Beta(), mode="resident"), O.node2vec_walk("contact", 3, 0.5, 2.0))
     reg.add("walk_embedding_baseline_contact", lambda s, d: embedding_walker(prepared(s, d, "contact"), LENGTH), O.walk_ctes("contact", "exponential", "its", LENGTH, tail=rows))
     reg.add("walk_two_per_vertex_contact", lambda s, d: walk(s, d, "contact", "exponential", "hpat", walks=2), O.walk_ctes("contact", "exponential", "hpat", LENGTH, walks=2, tail=rows))
     reg.add("walk_from_edges_contact", _from_edges, O.walk_ctes("contact", "exponential", "hpat", LENGTH, starts="t < (SELECT min(t) FROM edges) + 86400000000", tail=rows))
@@ -236,7 +247,8 @@ def _samples_and_walks(reg: Registry):
     reg.add("walk_linkpred_contact", lambda s, d: walker.link_candidates(w(s, d), load(s, d, "contact")), base(ctx + " SELECT * FROM cp WHERE centre <> context AND NOT EXISTS (SELECT 1 FROM edges WHERE src = centre AND dst = context)"))
     reg.add("app_simrank_basket", lambda s, d: _round(walker.simrank_meetings(walk(s, d, "basket", "exponential", "hpat", 3)), "score"), O.walk_ctes("basket", "exponential", "hpat", 3, tail=" SELECT a.walk_id AS a, b.walk_id AS b, round(pow(0.8, min(a.step) + 1), 9) AS score FROM walks a JOIN walks b ON a.step = b.step AND a.dst = b.dst AND a.walk_id < b.walk_id GROUP BY 1, 2"))
     reg.add("app_ppr_trade", _ppr, O.walk_ctes("trade", "exponential", "its", LENGTH, tail=f", e AS (SELECT *, {O.u('restart')} < 0.15 AS stop FROM walks), k AS (SELECT *, coalesce(max(CAST(stop AS INT)) OVER (PARTITION BY walk_id ORDER BY step ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0) AS gone FROM e) SELECT dst, count(*) AS visits FROM k WHERE gone = 0 GROUP BY 1"))
-    reg.add("app_metapath_trade", _metapath, f"WITH {O.edges('trade')} SELECT count(*) AS n FROM edges a JOIN edges b ON b.src = a.dst AND b.t > a.t WHERE a.dst % 2 = 1 AND b.dst % 2 = 0")
+    reg.add("app_metapath_trade", _metapath, O.walk_ctes("trade", "exponential", "its", 3, tail=rows, only="src % 2 = 0"))
+    reg.add("app_simrank_vertices_basket", lambda s, d: _round(walker.simrank_by_vertex(walk(s, d, "basket", "exponential", "hpat", 3)), "score"), O.walk_ctes("basket", "exponential", "hpat", 3, tail=" SELECT step, dst, n * (n - 1) // 2 AS pairs, round(n * (n - 1) // 2 * pow(0.8, step + 1), 9) AS score FROM (SELECT step, dst, count(*) AS n FROM walks GROUP BY 1, 2) WHERE n > 1"))
     reg.add("walk_rollup_trade", _rollup, O.walk_ctes("trade", "exponential", "hpat", LENGTH, tail=" SELECT n_name, count(*) AS visits FROM walks JOIN supplier ON dst = s_suppkey * 2 + 1 JOIN nation ON n_nationkey = s_nationkey GROUP BY 1"))
 
 
@@ -269,11 +281,10 @@ def _ppr(spark, sf_dir):
 
 
 def _metapath(spark, sf_dir):
+    """Customer to supplier to customer to supplier."""
     g = load(spark, sf_dir, "trade")
     kinds = graph.vertices(g).select("v", F.when(F.col("v") % 2 == 1, "supplier").otherwise("customer").alias("kind"))
-    first, second = walker.metapath(g, kinds, ["supplier", "customer"])
-    hop = first.select(F.col("dst").alias("v"), F.col("t").alias("a")).join(second.select(F.col("src").alias("v"), F.col("t").alias("b")), "v")
-    return hop.where("b > a").agg(F.count(F.lit(1)).alias("n"))
+    return walker.MetapathEngine(g, kinds, ["supplier", "customer"], weight("exponential", "trade")).run(3)
 
 
 def _rollup(spark, sf_dir):
@@ -282,11 +293,13 @@ def _rollup(spark, sf_dir):
     return walk(spark, sf_dir, "trade", "exponential", "hpat").join(supp, "dst").join(names, "n_nationkey").groupBy("n_name").agg(F.count(F.lit(1)).alias("visits"))
 
 
+@cache
 def _registry() -> Registry:
     reg = Registry()
     _probabilities(reg)
     _indexes(reg)
     _samples_and_walks(reg)
+    methods.register(reg)
     for part in (relational, streams):
         for name, (build, sql) in part.queries().items():
             reg.add(name, build, sql)
