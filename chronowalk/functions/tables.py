@@ -17,9 +17,9 @@ class CoverPieces:
     """Pieces (start, size) of the positions lo <= p < n of an appended edge list."""
 
     def eval(self, lo: int, n: int):
-        from ..operators.incremental import cover
+        from ..operators.incremental import cover_of
 
-        for start, size in cover(lo, n):
+        for start, size in cover_of(lo, n):
             yield start, size
 
 

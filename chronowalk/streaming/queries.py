@@ -3,28 +3,25 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
 from functools import partial
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming.state import GroupStateTimeout
 
-from ..operators import graph, incremental
+from ..operators import graph, incremental, index, metrics, walker
+from ..plans import lineage
 from ..plans import oracle as O
-from ..sources.graphs import DAY, micros
+from ..sources.graphs import DAY, SCALE, micros
 from ..sources.graphs import graph as load
 
 HOUR = DAY // 24
 
 
 def folder(spark: SparkSession) -> str:
-    base = spark.conf.get("spark.checkpoint.dir", None)
-    if not base:
-        if not spark.sparkContext.master.startswith("local"):
-            raise RuntimeError("set spark.checkpoint.dir to a folder that all executors share")
-        base = tempfile.mkdtemp(prefix="chronowalk-")
-    return f"{base}/stream-{uuid.uuid4().hex}"
+    return lineage.fresh(spark, "stream")
 
 
 def events(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -81,13 +78,54 @@ def interval_join(spark, sf_dir):
     return drain(v.join(p, near).select("viewed", "bought"), "append")
 
 
+def _in_batches(edges: DataFrame, bounds: list[int], path: str) -> DataFrame:
+    """A stream of edges, one file for each stretch of time between the bounds."""
+    for a, b in zip(bounds, bounds[1:]):
+        edges.where((F.col("t") >= a) & (F.col("t") < b)).coalesce(1).write.mode("append").parquet(f"{path}/in")
+    return edges.sparkSession.readStream.schema(edges.schema).option("maxFilesPerTrigger", 1).parquet(f"{path}/in")
+
+
+def _by_source(stream: DataFrame, step, out: str, state: str) -> DataFrame:
+    """Keeps a state for each source over the batches of a stream; ``step(rows, state)`` gives its rows and new state."""
+
+    def run(key, frames, held):
+        rows = pd.concat(list(frames)).sort_values(["t", "dst", "edge_id"], ascending=[True, False, False])
+        made, after = step(rows, held.get if held.exists else None)
+        held.update(after)
+        yield made
+
+    return stream.groupBy("src").applyInPandasWithState(run, out, state, "append", GroupStateTimeout.NoTimeout)
+
+
 def late(spark, sf_dir):
-    """Rows of a batch that are not later than what their source already has go to a side table."""
+    """Edges that are not later than what their source already had in an earlier batch."""
+    g, cut = load(spark, sf_dir, "contact"), 1705276800000000
+    seen = g.where(F.col("t") < cut).withColumn("batch", F.lit(0))
+    again = g.where((F.col("t") >= cut - DAY) & (F.col("t") < cut + DAY)).withColumn("batch", F.lit(1))
+    path = folder(spark)
+    for part in (seen, again):
+        part.coalesce(1).write.mode("append").parquet(f"{path}/in")
+    stream = spark.readStream.schema(seen.schema).option("maxFilesPerTrigger", 1).parquet(f"{path}/in")
+
+    def step(rows, held):
+        old = held[0] if held else None
+        behind = rows[rows["t"] <= old] if old is not None else rows.iloc[:0]
+        return behind[["edge_id"]], (max(int(rows["t"].max()), old if old is not None else 0),)
+
+    return drain(_by_source(stream, step, "edge_id long", "max_t long"), "append")
+
+
+def positions(spark, sf_dir):
+    """Places in order of arrival, from a counter kept for each source."""
     g = load(spark, sf_dir, "contact")
-    cut = 1705276800000000
-    state = g.where(F.col("t") < cut).groupBy("src").agg(F.count(F.lit(1)).alias("n"), F.max("t").alias("max_t"))
-    batch = g.where((F.col("t") >= cut - DAY) & (F.col("t") < cut + DAY))
-    return incremental.split_late(batch, state)[1].select("edge_id")
+    lo, hi = g.agg(F.min("t"), F.max("t")).first()
+
+    def step(rows, held):
+        n = held[0] if held else 0
+        return pd.DataFrame({"edge_id": rows["edge_id"].to_numpy(), "pos": np.arange(n, n + len(rows))}), (n + len(rows),)
+
+    stream = _in_batches(g, [lo + (hi + 1 - lo) * k // 3 for k in range(4)], folder(spark))
+    return drain(_by_source(stream, step, "edge_id long, pos long", "n long"), "append")
 
 
 def _old_new(spark, sf_dir, g):
@@ -96,15 +134,11 @@ def _old_new(spark, sf_dir, g):
     cut = lo + (hi - lo) // 2
     old = incremental.first_load(edges.where(F.col("t") <= cut))
     new = edges.where(F.col("t") > cut)
-    state = old.groupBy("src").agg(F.lit(0).cast("long").alias("n"), F.max("t").alias("max_t"))
+    state = old.groupBy("src").agg(F.lit(0).cast("long").alias("n"), F.max("t").alias("max_t"), F.count(F.lit(1)).alias("old_n"))
     return old, new, state, cut
 
 
-def positions(spark, sf_dir):
-    """Signed positions after one append."""
-    old, new, state, _ = _old_new(spark, sf_dir, "contact")
-    on_time, _ = incremental.split_late(new, state)
-    return old.select("edge_id", "pos").unionByName(incremental.assign(on_time, state).select("edge_id", "pos"))
+TRUNKS, SLOTS = ("src", "k", "i", "len", "w"), ("src", "k", "i", "slot", "own", "total", "alias_slot")
 
 
 def appended(spark, sf_dir, g, what="trunks"):
@@ -112,22 +146,78 @@ def appended(spark, sf_dir, g, what="trunks"):
     old, new, state, cut = _old_new(spark, sf_dir, g)
     hi = new.agg(F.max("t")).first()[0] or cut
     mid = cut + (hi - cut) // 2
-    first = incremental.append(old, new.where(F.col("t") <= mid), state)
-    edges = old.select("src", "pos", "w").unionByName(first["edges"].select("src", "pos", "w"))
-    second = incremental.append(edges, new.where(F.col("t") > mid), first["state"])
-    return first[what].unionByName(second[what])
+    first = incremental.append(old, new.where(F.col("t") <= mid), state.drop("old_n"))
+    edges = old.select("src", "pos", "t", "w").unionByName(first["edges"].select("src", "pos", "t", "w"))
+    second = incremental.append(edges, new.where(F.col("t") > mid), lineage.cut(first["state"]))
+    cols = TRUNKS if what == "trunks" else SLOTS
+    return first[what].select(*cols).unionByName(second[what].select(*cols))
 
 
 def rebuilt(spark, sf_dir, g):
-    """The same slots by a rebuild over all appended edges at once."""
-    old, new, state, _ = _old_new(spark, sf_dir, g)
-    return incremental.append(old, new, state)["slots"]
+    """All slots of all edges made anew, as without an index that can be added to."""
+    return index.Hpat.build(lineage.cut(graph.prepared(load(spark, sf_dir, g), graph.Weight("linear_rank")))).slots
 
 
-def bridge(spark, sf_dir, g):
+def bridge(spark, sf_dir, g, what=None):
+    """Bridging trunks after one append: their sources and levels, or their slots."""
     old, new, state, _ = _old_new(spark, sf_dir, g)
-    after = incremental.append(old, new, state)["state"]
-    return incremental.bridges(after, old.groupBy("src").agg(F.count(F.lit(1)).alias("old_n")))
+    made = incremental.append(old, new, state)
+    if what == "slots":
+        return made["slots"].where("bridge").select("src", "k", "slot", "own", "total", "alias_slot")
+    if what == "weights":
+        return made["trunks"].where("bridge").select("src", "k", "len", "w")
+    return incremental.bridges(made["state"].drop("old_n"), old.groupBy("src").agg(F.count(F.lit(1)).alias("old_n")))
+
+
+def grown_index(spark, sf_dir, g, scale=None, appends=2) -> incremental.IncrementalHpat:
+    """A hierarchy of the first half of a graph's time, and the other half appended in batches."""
+    edges = graph.Weight("linear_rank").on(load(spark, sf_dir, g))
+    lo, hi = edges.agg(F.min("t"), F.max("t")).first()
+    cut = lo + (hi - lo) // 2
+    made = incremental.IncrementalHpat(spark, folder(spark), scale, parts=8)
+    made.load(edges.where(F.col("t") <= cut))
+    for k in range(appends):
+        a, b = cut + (hi - cut) * k // appends, cut + (hi - cut) * (k + 1) // appends
+        made.append(edges.where((F.col("t") > a) & (F.col("t") <= b)))
+    return made
+
+
+def grown_candidates(spark, sf_dir, g):
+    return grown_index(spark, sf_dir, g).candidates().select("edge_id", "m")
+
+
+def grown_accuracy(spark, sf_dir, g, kind):
+    """Largest distance of what old, new and bridging trunks imply from the closed distribution over all edges."""
+    w = graph.Weight(kind, scale=SCALE[g])
+    made = grown_index(spark, sf_dir, g, SCALE[g] if kind == "exponential" else None)
+    edges = lineage.cut(graph.prepared(load(spark, sf_dir, g), w))
+    reach = edges.where("m > 0").select(F.col("dst").alias("src"), "m").distinct()
+    exact = metrics.exact(edges).join(reach, ["src", "m"], "left_semi")
+    return metrics.tv_distance(made.implied(), exact).select(F.round("max_tv", 8).alias("max_tv"))
+
+
+def grown_walks(spark, sf_dir, g):
+    """Hops of walks over an appended hierarchy that are no edge after the one before: none, of some."""
+    walks = grown_index(spark, sf_dir, g).walk(4)
+    edges = load(spark, sf_dir, g).select("src", "dst", "t").distinct()
+    bad = walker.violations(walks).count() + walks.join(edges, ["src", "dst", "t"], "left_anti").count()
+    return spark.range(1).select(F.lit(bad).cast("long").alias("bad"), F.lit(walks.where("step = 0").count()).cast("long").alias("walks"))
+
+
+def grown_pat(spark, sf_dir, g, size=10):
+    """Flat trunks after two appends to nothing: those written last count."""
+    edges = graph.Weight("linear_rank").on(load(spark, sf_dir, g))
+    lo, hi = edges.agg(F.min("t"), F.max("t")).first()
+    mid = lo + (hi - lo) // 2
+    tail = spark.createDataFrame([], "src long, pos long, w long")
+    state = spark.createDataFrame([], "src long, n long, max_t long")
+    out = None
+    for k, part in enumerate((edges.where(F.col("t") <= mid), edges.where(F.col("t") > mid))):
+        made = incremental.append_pat(tail, lineage.cut(part), state, size)
+        tail, state = lineage.cut(made["tail"]), lineage.cut(made["state"])
+        rows = made["trunks"].withColumn("batch", F.lit(k))
+        out = rows if out is None else out.unionAll(rows)
+    return out.groupBy("src", "trunk").agg(F.max_by("len", "batch").alias("len"), F.max_by("w", "batch").alias("w"))
 
 
 def stream_hpat(spark, sf_dir):
@@ -136,9 +226,7 @@ def stream_hpat(spark, sf_dir):
     path = folder(spark)
     edges = graph.Weight("linear_rank").on(load(spark, sf_dir, "contact"))
     lo, hi = edges.agg(F.min("t"), F.max("t")).first()
-    for k in range(3):
-        a, b = lo + (hi + 1 - lo) * k // 3, lo + (hi + 1 - lo) * (k + 1) // 3
-        edges.where((F.col("t") >= a) & (F.col("t") < b)).coalesce(1).write.mode("append").parquet(f"{path}/in")
+    stream = _in_batches(edges, [lo + (hi + 1 - lo) * k // 3 for k in range(4)], path)
     empty = spark.createDataFrame([], "src long, n long, max_t long")
 
     def so_far(name: str, number: int, schema) -> DataFrame:
@@ -147,20 +235,28 @@ def stream_hpat(spark, sf_dir):
 
     def put(batch: DataFrame, number: int) -> None:
         state = spark.read.schema("src long, n long, max_t long").parquet(f"{path}/state-{number - 1}") if number else empty
-        out = incremental.append(so_far("edges", number, "src long, pos long, w long"), batch, state)
-        out["edges"].select("src", "pos", "w").write.mode("overwrite").parquet(f"{path}/edges/batch={number}")
-        out["slots"].write.mode("overwrite").parquet(f"{path}/slots/batch={number}")
+        near = so_far("edges", number, "src long, pos long, t long, w long").join(batch.select("src").distinct(), "src", "left_semi")
+        out = incremental.append(near, batch, state)
+        out["edges"].select("src", "pos", "t", "w").write.mode("overwrite").parquet(f"{path}/edges/batch={number}")
+        out["slots"].select(*SLOTS).write.mode("overwrite").parquet(f"{path}/slots/batch={number}")
         out["state"].write.mode("overwrite").parquet(f"{path}/state-{number}")
 
-    stream = spark.readStream.schema(edges.schema).option("maxFilesPerTrigger", 1).parquet(f"{path}/in")
     stream.writeStream.foreachBatch(put).option("checkpointLocation", f"{path}/ckpt").trigger(availableNow=True).start().awaitTermination()
     return spark.read.schema("src long, k int, i long, slot long, own long, total long, alias_slot long").parquet(f"{path}/slots").drop("batch")
 
 
 def work(spark, sf_dir):
-    """Slots rebuilt by an append and by a rebuild, for batches and degrees."""
-    rows = [(d, b, *incremental.work_ratio(d, b)) for d in (1, 100, 10_000, 1_000_000) for b in (100, 10_000)]
-    return spark.createDataFrame(rows, "deg long, batch long, appended long, rebuilt long")
+    """Slots that the second of two appends wrote for each source, against those that a rebuild of its appended side
+    would write; counted from the tables."""
+    old, new, state, cut = _old_new(spark, sf_dir, "trade")
+    hi = new.agg(F.max("t")).first()[0] or cut
+    mid = cut + (hi - cut) // 2
+    first = incremental.append(old, new.where(F.col("t") <= mid), state.drop("old_n"))
+    edges = lineage.cut(old.select("src", "pos", "t", "w").unionByName(first["edges"].select("src", "pos", "t", "w")))
+    second = incremental.append(edges, new.where(F.col("t") > mid), lineage.cut(first["state"]))
+    whole = incremental.append(old, new, state.drop("old_n"))
+    wrote = second["trunks"].groupBy("src").agg(F.sum("len").alias("appended"))
+    return whole["trunks"].groupBy("src").agg(F.sum("len").alias("rebuilt")).join(wrote, "src").select("src", "appended", "rebuilt")
 
 
 def _closed(g: str, rows: str) -> str:
@@ -187,13 +283,22 @@ def queries():
         "stream_static_join": (static_join, "SELECT event_id, c_mktsegment FROM events JOIN customer ON c_custkey = user_id"),
         "stream_interval_join": (interval_join, "SELECT v.event_id AS viewed, p.event_id AS bought FROM events v JOIN events p ON v.user_id = p.user_id AND v.event_type = 'view' AND p.event_type = 'purchase' AND p.ts > v.ts AND p.ts <= v.ts + INTERVAL 1 HOUR"),
         "stream_late_events": (late, f"WITH {O.edges('contact')} SELECT edge_id FROM edges e WHERE t >= {1705276800000000 - DAY} AND t < {1705276800000000 + DAY} AND t <= (SELECT max(t) FROM edges o WHERE o.src = e.src AND o.t < 1705276800000000)"),
-        "stream_positions": (positions, f"WITH {O.edges('contact')} SELECT edge_id, CASE WHEN t <= {cut} THEN -row_number() OVER (PARTITION BY src, t <= {cut} ORDER BY t DESC, dst, edge_id) ELSE row_number() OVER (PARTITION BY src, t <= {cut} ORDER BY t, dst DESC, edge_id DESC) - 1 END AS pos FROM edges"),
+        "stream_positions": (positions, f"WITH {O.edges('contact')} SELECT edge_id, row_number() OVER (PARTITION BY src ORDER BY t, dst DESC, edge_id DESC) - 1 AS pos FROM edges"),
         "stream_hpat": (stream_hpat, _closed("contact", slots).replace(f"WHERE t > {cut}", "")),
-        "incr_work_ratio": (work, None),
+        "incr_work_ratio": (work, f"WITH {O.edges('trade')}, c AS (SELECT {cut} AS c, max(t) AS hi FROM edges), x AS (SELECT src, count(*) FILTER (t > c) AS n, count(*) FILTER (t > c AND t <= c + (hi - c) // 2) AS n1 FROM edges, c GROUP BY 1), y AS (SELECT *, unnest(range(0, 40)) AS k FROM x WHERE n > n1) SELECT src, CAST(sum(((n >> k) - (n1 >> k)) << k) AS BIGINT) AS appended, CAST(sum((n >> k) << k) AS BIGINT) AS rebuilt FROM y GROUP BY 1"),
     }
+    for g in ("contact", "basket"):
+        for kind in ("linear_rank", "exponential"):
+            out[f"incr_implied_{kind}_{g}"] = (partial(grown_accuracy, g=g, kind=kind), "SELECT CAST(0 AS DOUBLE) AS max_tv")
+        out[f"incr_walk_{g}"] = (partial(grown_walks, g=g), f"WITH {O.edges(g)} SELECT CAST(0 AS BIGINT) AS bad, count(DISTINCT src) AS walks FROM edges")
     for g in ("contact", "basket", "trade"):
         out[f"incr_hpat_trunks_{g}"] = (partial(appended, g=g), _closed(g, "SELECT src, k, i, count(*) AS len, CAST(sum(w) AS BIGINT) AS w FROM lv GROUP BY 1, 2, 3"))
         out[f"incr_hpat_slots_{g}"] = (partial(appended, g=g, what="slots"), _closed(g, slots))
-        out[f"rebuild_hpat_{g}"] = (partial(rebuilt, g=g), _closed(g, slots))
+        out[f"rebuild_hpat_{g}"] = (partial(rebuilt, g=g), f"WITH {O.prepared(g, 'linear_rank')}, {O.hpat()} SELECT * FROM hs")
+        out[f"incr_candidates_{g}"] = (partial(grown_candidates, g=g), f"WITH {O.edges(g)} SELECT i.edge_id, count(o.edge_id) AS m FROM edges i LEFT JOIN edges o ON o.src = i.dst AND o.t > i.t GROUP BY 1")
+        out[f"incr_pat_trunks_{g}"] = (partial(grown_pat, g=g), f"WITH {O.edges(g)}, x AS (SELECT src, rank() OVER (PARTITION BY src ORDER BY t) AS w, row_number() OVER (PARTITION BY src ORDER BY t, dst DESC, edge_id DESC) - 1 AS pos FROM edges) SELECT src, pos // 10 AS trunk, count(*) AS len, CAST(sum(w) AS BIGINT) AS w FROM x GROUP BY 1, 2")
+        sides = f"x AS (SELECT *, rank() OVER (PARTITION BY src ORDER BY t) AS w, t > {cut} AS late FROM edges), s AS (SELECT *, CASE WHEN late THEN row_number() OVER (PARTITION BY src, late ORDER BY t, dst DESC, edge_id DESC) - 1 ELSE -row_number() OVER (PARTITION BY src, late ORDER BY t DESC, dst, edge_id) END AS pos, count(*) FILTER (late) OVER (PARTITION BY src) AS n, count(*) FILTER (NOT late) OVER (PARTITION BY src) AS o FROM x), b AS (SELECT src, k, pos + (1::BIGINT << k) AS slot, w FROM (SELECT *, CAST(floor(log2(n)) AS INT) AS k FROM s WHERE n > 0) WHERE o >= (1::BIGINT << k) AND pos >= -(1::BIGINT << k) AND pos < (1::BIGINT << k))"
+        out[f"incr_straddle_{g}"] = (partial(bridge, g=g, what="weights"), f"WITH {O.edges(g)}, {sides} SELECT src, k, count(*) AS len, CAST(sum(w) AS BIGINT) AS w FROM b GROUP BY 1, 2")
+        out[f"incr_bridge_slots_{g}"] = (partial(bridge, g=g, what="slots"), f"WITH {O.edges(g)}, {sides} SELECT * FROM {O.alias('b', 'src, k')}")
         out[f"incr_bridges_{g}"] = (partial(bridge, g=g), f"WITH {O.edges(g)}, x AS (SELECT src, count(*) FILTER (t > {cut}) AS n, count(*) FILTER (t <= {cut}) AS o FROM edges GROUP BY 1) SELECT src, CAST(floor(log2(n)) AS INT) AS k, 1::BIGINT << CAST(floor(log2(n)) AS INT) AS size FROM x WHERE n > 0 AND o >= (1::BIGINT << CAST(floor(log2(n)) AS INT))")
     return out
