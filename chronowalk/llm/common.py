@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
+import atexit
 import re
 import sys
 import tempfile
 import types
 import uuid
 
+from pyspark import SparkContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -40,17 +42,38 @@ def shared_dir(spark: SparkSession) -> str:
     return path.rstrip("/")
 
 
+_roots: set[str] = set()
+
+
+def _remove(path: str) -> None:
+    jvm, sc = SparkContext._gateway.jvm, SparkContext._active_spark_context
+    at = jvm.org.apache.hadoop.fs.Path(path)
+    at.getFileSystem(sc._jsc.hadoopConfiguration() if sc else jvm.org.apache.hadoop.conf.Configuration()).delete(at, True)
+
+
+def _clear() -> None:
+    for root in _roots:
+        try:
+            _remove(root)
+        except Exception:  # the driver ends; a store that is gone by then keeps its files
+            return
+
+
 class Scratch:
     """Written tables that cut lineage: they survive lost executors, are columnar, and give the planner true sizes."""
 
     def __init__(self, spark: SparkSession):
         self.spark = spark
         self.root = f"{shared_dir(spark)}/scratch-{uuid.uuid4().hex}"
-        self.n = 0
+        self.n, self.paths = 0, []
+        if not _roots:
+            atexit.register(_clear)
+        _roots.add(self.root)
 
     def save(self, df: DataFrame) -> DataFrame:
         path = f"{self.root}/{self.n}"
         self.n += 1
+        self.paths.append(path)
         df.write.option("compression", "zstd").parquet(path)
         out = self.spark.read.schema(df.schema).parquet(path)
         out._scratch_path = path
@@ -58,11 +81,17 @@ class Scratch:
 
     def drop(self, *frames: DataFrame) -> None:
         """Removes tables no later step reads; the driver's garbage goes too, so that Spark frees their shuffle files."""
-        jvm = self.spark.sparkContext._jvm
-        conf = self.spark.sparkContext._jsc.hadoopConfiguration()
         for frame in frames:
-            path = jvm.org.apache.hadoop.fs.Path(frame._scratch_path)
-            path.getFileSystem(conf).delete(path, True)
+            self.paths.remove(frame._scratch_path)
+            _remove(frame._scratch_path)
+
+    def keep_only(self, *frames: DataFrame) -> None:
+        """Removes all tables but these."""
+        kept = [f._scratch_path for f in frames]
+        for path in self.paths:
+            if path not in kept:
+                _remove(path)
+        self.paths = kept
 
 
 def free_shuffles(spark: SparkSession) -> None:

@@ -1,24 +1,25 @@
 """SimHash near-duplicates found by a Gray-order hierarchical index.
 
-A fingerprint takes the majority of each bit over the hashes of the word shingles. Candidates share one band of bits
-exactly: with more bands than differing bits allowed, as in the 64-bit setting, that loses none. Within a bucket the
-fingerprints are sorted by Gray rank and indexed: a node holds the bits on which all below it agree. Pairs of nodes are
-searched from the top; differences on agreed bits only add up on the way down, so a pair above the limit is dropped
-with all below it, and a pair that cannot exceed it is linked whole. Buckets beyond PIECE rows are searched as pairs of
-pieces. Links become components by Spark joins.
-
-``alike_groups`` decides by Jaccard of the sets of shingles. There the index only proposes, at a wider distance: six
-layouts of bands for long texts, and for texts of few shingles the smallest hashes of the set, one of which any two sets
-that are alike must share. Sets within a proposed component are then compared exactly.
-
-Nulls and texts without words have fingerprint zero and link like any other. Equal fingerprints are one node. Null ids
-get a component but never name one unless no id is there. Repeated rows are allowed; an empty table gives none.
+A fingerprint takes the majority of each bit over the hashes of the word shingles. Candidates share one key exactly. For
+64 bits and up to ``limit`` differing ones, the bits are cut into blocks of which at most ``limit`` can differ, and a key is
+a choice of the others: none is lost, and as there are more fingerprints, more and longer keys keep the buckets small.
+Within a bucket the fingerprints are sorted by Gray rank and indexed: a node holds the bits on which all below it agree.
+Pairs of nodes are searched from the top; differences on agreed bits only add up on the way down, so a pair above the
+limit is dropped with all below it, and a pair that cannot exceed it is linked whole. Buckets beyond PIECE rows are
+searched as pairs of pieces. Links become components by Spark joins.
+
+``alike_groups`` decides by Jaccard of the sets of shingles. There the index only proposes, at a wider distance, in
+buckets of the sets' smallest hashes under KEYS remixings: two sets share one with the probability of their similarity,
+so a pair at 0.8 is in no bucket together about once in 400,000 times. Proposed components are then compared exactly.
+
+Nulls and texts without words have fingerprint zero and link like any other. Equal fingerprints are one node. A component
+is named by its smallest id; null ids never name one unless no id is there, and an id on rows with different texts is
+each row's own. Repeated rows are allowed; an empty table gives none. Other columns are read only if named in ``keep``.
 """
 
 from __future__ import annotations
 
-from functools import reduce
-from itertools import accumulate
+from itertools import accumulate, combinations
 
 import numpy as np
 import pandas as pd
@@ -29,20 +30,20 @@ from pyspark.sql import functions as F
 from .common import Scratch, components, free_shuffles
 
 SEED = 42
-PIECE = 2048
+PIECE = 1024
 FANOUT = 8
 PAIRS = 400_000
-SHINGLES = 4_000_000
+SHINGLES = 1_000_000
 LOWER = bytes.maketrans(b"ABCDEFGHIJKLMNOPQRSTUVWXYZ", b"abcdefghijklmnopqrstuvwxyz")
 
-#: (word of the fingerprint, shift, bits) of each band.
-BANDS_64 = ((0, 51, 13), (0, 38, 13), (0, 25, 13), (0, 12, 13), (0, 0, 12))
-#: 512 bits. Sets that are 0.8 alike differ in 78 on average, by 8; those of few shingles in up to 96.
-WIDE_WORDS, WIDE_DISTANCE, FEW_DISTANCE = 8, 112, 150
-#: Layouts of 32 bands of two bytes each; no two layouts pair the same bytes.
-LAYOUTS = tuple(tuple((k, (k + far) % 64) for k in range(64) if k // far % 2 == 0) for far in (1, 2, 4, 8, 16, 32))
-#: Sets of up to so many shingles are proposed by their smallest hashes.
+#: Blocks that 64 bits are cut into, and so many bits of a key at least; the fewest blocks with few enough rows a key.
+BLOCKS = ((5, 12), (6, 20), (7, 27), (8, 32))
+ROWS_A_KEY = 64
+#: 256 bits. Sets that are 0.8 alike differ in 39 on average, by 6; those of few shingles in up to 48.
+WIDE_WORDS, WIDE_DISTANCE, FEW_DISTANCE = 4, 64, 80
+#: Sets of up to so many shingles take the wider distance.
 FEW = 64
+KEYS = 8
 
 
 def shingle_hashes(text: str | None, width: int) -> np.ndarray:
@@ -59,6 +60,16 @@ def shingle_hashes(text: str | None, width: int) -> np.ndarray:
     return np.fromiter((h(line[s : e - 1], SEED) for s, e in zip(starts, ends[width - 1 :])), np.uint64, len(words) - width + 1)
 
 
+def remixed(x: np.ndarray, w: int) -> np.ndarray:
+    """Another hash of each; the first is the hash itself."""
+    if not w:
+        return x
+    x = x + np.uint64((w * 0x9E3779B97F4A7C15) & (2**64 - 1))
+    x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
+    x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
+    return x ^ (x >> np.uint64(31))
+
+
 def majority(hashes: np.ndarray, n_words: int = 1) -> np.ndarray:
     """``n_words`` times 64 bits; words after the first come from remixed hashes."""
     out = np.zeros(n_words, np.uint64)
@@ -66,12 +77,7 @@ def majority(hashes: np.ndarray, n_words: int = 1) -> np.ndarray:
     if not n:
         return out
     for w in range(n_words):
-        x = hashes
-        if w:
-            x = (x + np.uint64((w * 0x9E3779B97F4A7C15) & (2**64 - 1))).copy()
-            x = (x ^ (x >> np.uint64(30))) * np.uint64(0xBF58476D1CE4E5B9)
-            x = (x ^ (x >> np.uint64(27))) * np.uint64(0x94D049BB133111EB)
-            x = x ^ (x >> np.uint64(31))
+        x = remixed(hashes, w)
         votes = np.zeros(64, np.int64)
         for at in range(0, n, 65536):
             part = x[at : at + 65536].astype(">u8").view(np.uint8).reshape(-1, 8)
@@ -215,11 +221,20 @@ def _by_task(links):
     return run
 
 
-def near_links(scratch: Scratch, nodes: DataFrame, bands=BANDS_64, limit: int = 4) -> DataFrame:
-    """``nodes(node, words)``, fingerprints distinct, to links ``(a, b)`` that span every pair within the limit that
-    shares a band."""
-    key = lambda w, s, n: F.shiftrightunsigned(F.element_at("words", w + 1), s).bitwiseAND(F.lit((1 << n) - 1))
-    return bucket_links(nodes, F.array(*[F.xxhash64(F.lit(k), key(*band)) for k, band in enumerate(bands)]), limit)
+def block_keys(n: int, limit: int = 4) -> list[list[tuple[int, int]]]:
+    """For ``n`` fingerprints of 64 bits, the keys: each a list of (shift, bits) that must agree."""
+    blocks = next((b for b, bits in BLOCKS if b > limit and n <= ROWS_A_KEY << bits), BLOCKS[-1][0])
+    edges = [64 * k // blocks for k in range(blocks + 1)]
+    parts = [(a, b - a) for a, b in zip(edges, edges[1:])]
+    return [[parts[k] for k in chosen] for chosen in combinations(range(blocks), blocks - limit)]
+
+
+def near_links(nodes: DataFrame, n: int, limit: int = 4) -> DataFrame:
+    """``nodes(node, words)``, ``n`` distinct fingerprints of 64 bits, to links ``(a, b)`` that span every pair within
+    the limit."""
+    bits = lambda at, size: F.shiftrightunsigned(F.element_at("words", 1), at).bitwiseAND(F.lit((1 << size) - 1))
+    keys = [F.xxhash64(F.lit(k), *[bits(*part) for part in key]) for k, key in enumerate(block_keys(n, limit))]
+    return bucket_links(nodes, F.array(*keys), limit)
 
 
 def bucket_links(nodes: DataFrame, keys, limit: int) -> DataFrame:
@@ -233,28 +248,32 @@ def bucket_links(nodes: DataFrame, keys, limit: int) -> DataFrame:
     return rows.repartition(F.col("task")).sortWithinPartitions("task").mapInPandas(_search(limit), "a long, b long")
 
 
-def near_duplicates(docs: DataFrame, keep=(), width: int = 4, n_words: int = 1, bands=BANDS_64, limit: int = 4, scratch: Scratch | None = None) -> DataFrame:
+def near_duplicates(docs: DataFrame, keep=(), width: int = 4, limit: int = 4, scratch: Scratch | None = None) -> DataFrame:
     """``doc_id, words, component_id`` and ``keep`` of each document."""
     spark = docs.sparkSession
     scratch = scratch or Scratch(spark)
-    prints = scratch.save(fingerprints(docs, ("doc_id", *keep), width, n_words))
-    nodes = scratch.save(prints.groupBy("words").agg(F.coalesce(F.min("doc_id"), F.xxhash64("words").bitwiseAND(F.lit((1 << 62) - 1)).bitwiseOR(F.lit(1 << 62))).alias("node")))
-    links = scratch.save(near_links(scratch, nodes, bands, limit))
+    prints = scratch.save(fingerprints(docs, ("doc_id", *keep), width))
+    nodes = scratch.save(prints.groupBy("words").agg(F.min("doc_id").alias("least")).withColumn("node", F.element_at("words", 1)))
+    links = scratch.save(near_links(nodes.select("node", "words"), nodes.count(), limit))
     free_shuffles(spark)
     labels = components(spark, scratch, links)
-    named = nodes.join(labels, "node", "left").select("words", F.coalesce("label", "node").alias("component_id"))
-    return prints.join(named, "words").select("doc_id", *keep, "words", "component_id")
+    named = nodes.join(labels, "node", "left").select("words", "least", F.coalesce("label", "node").alias("label"))
+    nobody = F.xxhash64("label").bitwiseAND(F.lit((1 << 62) - 1)).bitwiseOR(F.lit(1 << 62))
+    ids = named.groupBy("label").agg(F.min("least").alias("least")).select("label", F.coalesce("least", nobody).alias("component_id"))
+    return prints.join(named.select("words", "label").join(ids, "label"), "words").select("doc_id", *keep, "words", "component_id")
 
 
-def alike_links(sets: list[np.ndarray], alike: float) -> list[tuple[int, int]]:
-    """Links that span every pair of sets (sorted, distinct) whose Jaccard similarity is ``alike`` or more."""
+def alike_links(sets: list[np.ndarray], alike: float, known=None) -> list[tuple[int, int]]:
+    """Links that, with those ``known`` (a group number for each set), span every pair of sets (sorted, distinct) whose
+    Jaccard similarity is ``alike`` or more."""
     size = np.array([len(x) for x in sets])
     order = np.argsort(size, kind="stable")
     size = size[order]
     _, flat = np.unique(np.concatenate([sets[i] for i in order]), return_inverse=True)
     ends = np.cumsum(size)
     starts = ends - size
-    mark, root, out = np.zeros(flat.max(initial=-1) + 1, dtype=bool), np.arange(len(order)), []
+    mark, out = np.zeros(flat.max(initial=-1) + 1, dtype=bool), []
+    root = np.arange(len(order)) if known is None else np.unique(np.asarray(known)[order], return_inverse=True)[1]
     for i in range(len(order)):
         low = int(np.searchsorted(size, alike * size[i] - 1e-9))
         left = low + np.nonzero(root[low:i] != root[i])[0]
@@ -279,7 +298,7 @@ def _verify(width: int, alike: float):
         node, a, b = frame["node"].to_numpy(), [], []
         _, begin = np.unique(frame["task"].to_numpy(), return_index=True)
         for rows in np.split(np.arange(len(frame)), np.sort(begin)[1:]):
-            found = alike_links([np.unique(shingle_hashes(t, width)) for t in frame["text"].iloc[rows]], alike)
+            found = alike_links([np.unique(shingle_hashes(t, width)) for t in frame["text"].iloc[rows]], alike, frame["sub"].iloc[rows])
             a += [node[rows[i]] for i, _ in found]
             b += [node[rows[k]] for _, k in found]
         return pd.DataFrame({"a": np.array(a, np.int64), "b": np.array(b, np.int64)})
@@ -287,45 +306,94 @@ def _verify(width: int, alike: float):
     return _by_task(links)
 
 
-def set_prints(docs: DataFrame, keep, width: int, alike: float) -> DataFrame:
-    """``keep``, ``words`` (the fingerprint of the set of shingles), ``size``, ``node`` (equal for equal sets) and
-    ``least``: of a set that is as small as one of ``FEW`` may be alike to, the smallest hashes, of which alike sets
-    share one."""
+def set_prints(docs: DataFrame, keep, width: int) -> DataFrame:
+    """``keep``, ``words`` (the fingerprint of the set of shingles), ``size``, ``node`` (equal for equal sets) and ``keys``,
+    the smallest hash under each remixing."""
 
     def prints(texts: pd.Series) -> pd.DataFrame:
         rows = []
         for t in texts:
             x = np.unique(shingle_hashes(t, width))
-            least = x[: len(x) - int(np.ceil(alike * len(x) - 1e-9)) + 1] if len(x) * alike <= FEW else x[:0]
+            keys = [int(remixed(x, 100 + k).min()) for k in range(KEYS)] if len(x) else []
             node = xxhash.xxh64_intdigest(x.tobytes(), SEED)
-            rows.append((majority(x, WIDE_WORDS).view(np.int64).tolist(), len(x), node - (1 << 64) if node >> 63 else node, least.view(np.int64).tolist()))
-        return pd.DataFrame(rows, columns=["words", "size", "node", "least"])
+            rows.append((majority(x, WIDE_WORDS).view(np.int64).tolist(), len(x), node - (1 << 64) if node >> 63 else node, np.array(keys, np.uint64).view(np.int64).tolist()))
+        return pd.DataFrame(rows, columns=["words", "size", "node", "keys"])
 
-    made = F.pandas_udf(prints, "words array<long>, size long, node long, least array<long>")(F.col("text"))
+    made = F.pandas_udf(prints, "words array<long>, size long, node long, keys array<long>")(F.col("text"))
     return docs.select(*keep, made.alias("made")).select(*keep, "made.*")
 
 
+def _pieces(rows: DataFrame, by: list[str]) -> DataFrame:
+    """Adds ``pieces`` and ``piece``: groups in bounded pieces by hash."""
+    n = rows.groupBy(*by).agg(F.expr(f"1 + cast(greatest(count(1) div {PIECE}, sum(size) div {SHINGLES}) as long)").alias("pieces"))
+    return rows.join(n, by).withColumn("piece", F.expr("pmod(xxhash64(node), pieces)"))
+
+
+def _pairs(rows: DataFrame) -> DataFrame:
+    """Each row once for every pair of pieces that its piece is in, as ``task``."""
+    both = F.expr("transform(sequence(0L, pieces - 1), p -> struct(least(p, piece) AS lo, greatest(p, piece) AS hi))")
+    return rows.withColumn("pair", F.explode(both)).withColumn("task", F.xxhash64("label", "pair.lo", "pair.hi"))
+
+
+def exact_links(scratch: Scratch, members: DataFrame, width: int, alike: float) -> DataFrame:
+    """``members(label, node, size, text)`` to links that span, within each label, every pair of sets that are alike.
+
+    Groups of up to a piece are compared at once. A larger one is first compared piece by piece, then by one set of each
+    group found there. What these leave apart is compared exactly: the sets outside the largest group with all others,
+    so a group of very many near copies costs a pass or two, not the square of its size.
+    """
+    spark = members.sparkSession
+    own = F.col("node").alias("sub")
+
+    def compared(rows: DataFrame) -> DataFrame:
+        rows = rows.select("task", "node", "sub", "text").repartition(F.col("task")).sortWithinPartitions("task")
+        out = scratch.save(rows.mapInPandas(_verify(width, alike), "a long, b long"))
+        free_shuffles(spark)
+        return out
+
+    dealt = scratch.save(_pieces(members, ["label"]))
+    links = compared(dealt.select("*", own, F.xxhash64("label", "piece").alias("task")))
+    large = dealt.where("pieces > 1").drop("pieces", "piece")
+    if large.isEmpty():
+        return links
+
+    def grouped(found: DataFrame) -> DataFrame:
+        subs = components(spark, scratch, found)
+        return scratch.save(large.join(subs.withColumnRenamed("label", "sub"), "node", "left").withColumn("sub", F.coalesce("sub", "node")))
+
+    subs = grouped(links)
+    first = subs.groupBy("label", "sub").agg(F.min_by(F.struct("node", "size", "text"), "node").alias("one")).select("label", "one.*")
+    links = links.unionAll(compared(_pairs(_pieces(first.select("*", own), ["label"]))))
+    subs = grouped(links)
+    per = subs.groupBy("label", "sub").agg(F.count(F.lit(1)).alias("n"))
+    per = per.groupBy("label").agg(F.max_by("sub", F.struct("n", "sub")).alias("main"), F.count(F.lit(1)).alias("subs")).where("subs > 1")
+    apart = subs.join(per, "label").withColumn("side", F.when(F.col("sub") == F.col("main"), 0).otherwise(1))
+    apart = scratch.save(_pieces(apart, ["label", "side"]))
+    if apart.isEmpty():
+        return links
+    outside = apart.where("side = 1")
+    sides = outside.groupBy("label").agg(F.max("pieces").alias("others"))
+    mains = apart.where("side = 0").groupBy("label").agg(F.max("pieces").alias("mains"))
+    met = F.xxhash64("label", F.lit("main"), "at", "with").alias("task")
+    cols = ["node", "sub", "text"]
+    a = apart.where("side = 0").join(sides, "label").select(*cols, "label", F.col("piece").alias("at"), F.explode(F.expr("sequence(0L, others - 1)")).alias("with")).select(*cols, met)
+    b = outside.join(mains, "label").select(*cols, "label", F.col("piece").alias("with"), F.explode(F.expr("sequence(0L, mains - 1)")).alias("at")).select(*cols, met)
+    c = _pairs(outside).select(*cols, "task")
+    return links.unionAll(compared(a.unionByName(b).unionByName(c)))
+
+
 def alike_groups(docs: DataFrame, keep, width: int, alike: float, scratch: Scratch) -> DataFrame:
     """``keep`` and ``component_id`` of each document: components over pairs whose sets of ``width``-word shingles have
     Jaccard similarity ``alike`` or more. ``keep`` must name ``text_key``, a hash of the text."""
     spark = docs.sparkSession
-    prints = scratch.save(set_prints(docs, keep, width, alike))
-    nodes = scratch.save(prints.groupBy("node").agg(F.first("words").alias("words"), F.first("size").alias("size"), F.first("least").alias("least"), F.min("text_key").alias("text_key")))
-    byte = lambda k: F.shiftrightunsigned(F.element_at("words", k // 8 + 1), 8 * (k % 8)).bitwiseAND(F.lit(255))
-    found = [scratch.save(bucket_links(nodes, F.col("least"), FEW_DISTANCE))]
-    for n, layout in enumerate(LAYOUTS):  # one after the other, so that only one layout's shuffle is on disk
-        keys = F.array(*[F.xxhash64(F.lit(n), F.lit(k), byte(a), byte(b)) for k, (a, b) in enumerate(layout)])
-        found.append(scratch.save(bucket_links(nodes.where(F.col("size") > FEW), keys, WIDE_DISTANCE)))
-        free_shuffles(spark)
-    proposed = reduce(DataFrame.unionAll, found).distinct()
-    labels = scratch.save(components(spark, scratch, proposed).join(nodes.select("node", "size", "text_key"), "node"))
-    # a large component is compared as pairs of pieces
-    pieces = labels.groupBy("label").agg(F.expr(f"1 + cast(greatest(count(1) div {PIECE}, sum(size) div {SHINGLES}) as long)").alias("pieces"))
-    rows = labels.join(pieces, "label").withColumn("piece", F.expr("pmod(xxhash64(node), pieces)"))
-    both = F.expr("transform(sequence(0L, pieces - 1), p -> struct(least(p, piece) AS lo, greatest(p, piece) AS hi))")
+    prints = scratch.save(set_prints(docs, keep, width))
+    nodes = scratch.save(prints.groupBy("node").agg(F.first("words").alias("words"), F.first("size").alias("size"), F.first("keys").alias("keys"), F.min("text_key").alias("text_key")))
+    few = scratch.save(bucket_links(nodes.where(F.col("size") * alike <= FEW), F.col("keys"), FEW_DISTANCE))
+    long = scratch.save(bucket_links(nodes.where(F.col("size") > FEW), F.col("keys"), WIDE_DISTANCE))
+    free_shuffles(spark)
+    labels = scratch.save(components(spark, scratch, few.unionAll(long).distinct()).join(nodes.select("node", "size", "text_key"), "node"))
     texts = docs.select("text_key", "text").join(labels.select("text_key"), "text_key", "left_semi").dropDuplicates(["text_key"])
-    rows = rows.join(texts, "text_key").withColumn("pair", F.explode(both)).select(F.xxhash64("label", "pair.lo", "pair.hi").alias("task"), "node", "text")
-    links = scratch.save(rows.repartition(F.col("task")).sortWithinPartitions("task").mapInPandas(_verify(width, alike), "a long, b long"))
+    members = scratch.save(labels.join(texts, "text_key").select("label", "node", "size", "text"))
     free_shuffles(spark)
-    named = components(spark, scratch, links)
+    named = components(spark, scratch, exact_links(scratch, members, width, alike))
     return prints.join(named, "node", "left").select(*keep, F.coalesce("label", "node").alias("component_id"))
