@@ -41,6 +41,7 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
     found = simhash.alike_groups(worded.select("doc_id", F.xxhash64("text").alias("text_key"), "text"), ("doc_id", "text_key"), 5, ALIKE, scratch)
     order = F.struct(F.col("doc_id").isNull(), "doc_id", "text_key")
     stays = scratch.save(found.groupBy("component_id").agg(F.min(order).alias("one")).select("one.doc_id", "one.text_key"))
+    scratch.keep_only(stays)
     free_shuffles(spark)
     keyed = worded.select(*COLUMNS, F.xxhash64("text").alias("text_key"))
     same = keyed["doc_id"].eqNullSafe(stays["doc_id"]) & (keyed["text_key"] == stays["text_key"])
