@@ -5,7 +5,8 @@ dealt in order of length over blocks of a bounded size, so that every block has
 block is packed by several islands. An island holds a few packings; a child takes well-filled bins of one parent, keeps
 the bins of the other that share no piece with them, and best-fits what was displaced. After each epoch a join hands
 every island's best packing to its neighbour. Nulls and empty texts are an end mark alone; repeated rows are packed
-each; null ids are kept; an empty table gives an empty result. Texts are cut, never shortened.
+each; null ids are kept; an empty table gives an empty result. Texts are cut, never shortened. Other columns are read
+only if named in ``keep``.
 """
 
 from __future__ import annotations
@@ -33,21 +34,26 @@ COMMON_TEXT = re.compile(r"[\t\n\r\x20-\x7e\xa1-ɏ‐-…€]*")
 
 
 def encoder(name: str):
-    """Token ids of a text under a public vocabulary file: the fast library where both agree, else the reference."""
+    """Token ids of a text under a public vocabulary file, as the reference library gives them by default: the fast
+    library where both agree, else the reference. A text that holds the string of an added token goes to the reference,
+    which gives that token's one id."""
+    import json
+
     from chronowalk import _tokenizer_assets
     import tiktoken
     from tokenizers import Tokenizer
 
     ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, open(_tokenizer_assets.path(f"{name}.tiktoken"), "rb"))}
     fast = tiktoken.Encoding(name, pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={})
+    with open(_tokenizer_assets.path(f"{name}.json"), encoding="utf-8") as f:
+        added = [t["content"] for t in json.load(f)["added_tokens"]]
     slow = []
 
     def encode(text: str) -> list[int]:
-        if COMMON_TEXT.fullmatch(text):
+        if COMMON_TEXT.fullmatch(text) and not any(t in text for t in added):
             return fast.encode_ordinary(text)
         if not slow:
             slow.append(Tokenizer.from_file(_tokenizer_assets.path(f"{name}.json")))
-            slow[0].encode_special_tokens = True
         return slow[0].encode(text, add_special_tokens=False).ids
 
     return encode
