@@ -19,7 +19,7 @@ ROUNDS = 4
 
 
 def propagate(scratch: Scratch, cells: DataFrame, shards: int, capacity: float, rounds: int = ROUNDS) -> DataFrame:
-    """``cells(hub, cell, n)`` to ``(hub, cell, label)`` after the rounds."""
+    """``cells(hub, cell, n)`` to ``(hub, cell, n, label)`` after the rounds."""
     state = scratch.save(cells.withColumn("label", (F.col("cell") % shards).cast("int")))
     for turn in range(rounds):
         load = {r["label"]: r["n"] for r in state.groupBy("label").agg(F.sum("n").alias("n")).collect()}  # one row a shard
@@ -40,30 +40,32 @@ def propagate(scratch: Scratch, cells: DataFrame, shards: int, capacity: float,
         after = scratch.save(wish.select("hub", "cell", "n", F.when(goes, F.col("to")).otherwise(F.col("label")).cast("int").alias("label")))
         scratch.drop(state, wish)
         state = after
-    return state.select("hub", "cell", "label")
+    return state.select("hub", "cell", "n", "label")
 
 
 def balanced_shards(docs: DataFrame, hub, keep=(), shards: int = 24, chunk_rows: int = 5_000, scratch: Scratch | None = None) -> DataFrame:
     """The columns ``keep`` with ``shard`` and ``slot`` (gapless from 0 in its shard) for each document."""
     spark = docs.sparkSession
     scratch = scratch or Scratch(spark)
-    base = docs.select("doc_id", *keep, hub.alias("hub"))
-    base = scratch.save(base.withColumn("cell", F.pmod(F.xxhash64("doc_id", F.lit(5)), F.lit(shards * CELLS_A_SHARD)).cast("int")))
+    base = scratch.save(docs.select("doc_id", *keep, hub.alias("hub"), F.monotonically_increasing_id().alias("row")))
+    base = base.withColumn("key", F.xxhash64(F.coalesce("doc_id", "row"), F.lit(5)))  # null ids spread too
+    base = base.withColumn("cell", F.pmod("key", F.lit(shards * CELLS_A_SHARD)).cast("int"))
     rows = base.count()
     quota = [rows // shards + (k < rows % shards) for k in range(shards)]
     cells = base.groupBy("hub", "cell").agg(F.count(F.lit(1)).alias("n"))
     linked = cells.groupBy("hub").agg(F.sum("n").alias("all")).where("all > 1").select("hub")
     labels = propagate(scratch, scratch.save(cells.join(linked, "hub")), shards, rows / shards)
-    # rank within a label: by hash chunk, then by order in the chunk, so that no task holds a whole shard
+    # rank within a label: by hash chunk, then by order in the chunk, so that no task holds a whole shard; a hub's cell
+    # goes to one chunk, or in the parts of a chunk's size that it needs
     chunks = 1 + rows // chunk_rows
     placed = base.join(labels, ["hub", "cell"], "left").withColumn("label", F.coalesce("label", F.lit(shards)))
-    placed = placed.withColumn("chunk", F.pmod(F.when(F.col("label") == shards, F.xxhash64("hub", "doc_id")).otherwise(F.xxhash64("hub", "cell")), F.lit(chunks)))
+    placed = placed.withColumn("chunk", F.pmod(F.xxhash64("hub", "cell", F.when(F.col("label") == shards, F.col("key")).otherwise(F.pmod(F.shiftright("key", 20), F.expr(f"1 + n div {chunk_rows}")))), F.lit(chunks)))
     placed = scratch.save(placed)
     before = Window.partitionBy("label").orderBy("chunk").rowsBetween(Window.unboundedPreceding, -1)
     offsets = placed.groupBy("label", "chunk").agg(F.count(F.lit(1)).alias("n")).withColumn("skip", F.coalesce(F.sum("n").over(before), F.lit(0)))
     held = {r["label"]: r["n"] for r in offsets.groupBy("label").agg(F.sum("n").alias("n")).collect()}  # one row a shard
     ranked = placed.join(offsets.drop("n"), ["label", "chunk"])
-    ranked = ranked.withColumn("r", F.col("skip") + F.row_number().over(Window.partitionBy("label", "chunk").orderBy("hub", "doc_id")) - 1)
+    ranked = ranked.withColumn("r", F.col("skip") + F.row_number().over(Window.partitionBy("label", "chunk").orderBy("hub", "doc_id", "row")) - 1)
     # rows beyond a label's quota join the unlinked rows, which fill what is left of each shard
     kept = [min(held.get(k, 0), quota[k]) for k in range(shards)]
     over, pool = [], held.get(shards, 0)
