@@ -2,9 +2,10 @@
 
 Score = sigmoid(bias + sum of term weights + sum over pairs of terms of the dot product of their vectors), so a pair
 such as an insult beside a group's name can count for more than its parts. The machine is fitted on the driver from
-at most ``max_rows`` labelled documents (a bounded sample by hash of the id, the one bound here); scoring streams whole
-texts through Arrow. Nulls and empty texts have no terms and get the bias alone; null ids or labels never train.
-Repeated rows score alike; without any labels every score is 0; an empty table gives an empty result.
+at most ``max_rows`` labelled documents (a bounded sample by hash of the id, the one bound here), over the terms that tell
+the label alone or in a pair; scoring streams whole texts through Arrow. Nulls and empty texts have no terms and get the bias alone; null ids or labels never train.
+Repeated rows score alike; without any labels every score is 0; an empty table gives an empty result. Other columns are
+read only if named in ``keep``.
 """
 
 from __future__ import annotations
@@ -44,27 +45,56 @@ def _buckets(texts: pd.Series) -> pd.Series:
 
 
 def sample(docs: DataFrame, labels: DataFrame, max_rows: int) -> tuple[list, np.ndarray]:
-    """Terms and labels of at most ``max_rows`` labelled documents, by hash of the id."""
+    """Terms and labels of at most ``max_rows`` labelled documents, by hash of the id and then of the text."""
     marked = labels.where("doc_id is not null and toxic is not null").groupBy("doc_id").agg(F.max("toxic").alias("toxic"))
     n = marked.count()
     part = min(1.0, 0.95 * max_rows / max(n, 1))
     marked = marked.where(F.pmod(F.xxhash64("doc_id", F.lit(3)), F.lit(1 << 24)) < int(part * (1 << 24)))
-    got = docs.select("doc_id", "text").join(F.broadcast(marked), "doc_id").select("doc_id", "toxic", F.pandas_udf(_buckets, "array<int>")("text").alias("terms")).limit(max_rows).collect()
+    found = docs.select("doc_id", "text").join(F.broadcast(marked), "doc_id")
+    found = found.select("doc_id", "toxic", F.xxhash64("doc_id", F.lit(3)).alias("h"), F.xxhash64("text").alias("h2"), F.pandas_udf(_buckets, "array<int>")("text").alias("terms"))
+    got = found.orderBy("h", "h2").limit(max_rows).collect()  # the bound also where documents repeat, and the same rows each time
     got.sort(key=lambda r: (r["doc_id"], r["terms"]))
     return [np.array(r["terms"], dtype=np.int64) for r in got], np.array([float(r["toxic"]) for r in got])
 
 
-def fit(terms: list, y: np.ndarray, features: int = 1024, factors: int = 8, least_docs: int = 4, epochs: int = 150, l2: float = 2e-3, seed: int = 7) -> FactorizationMachine:
-    if not len(y):
-        return FactorizationMachine({}, -30.0, np.zeros(1), np.zeros((1, factors)))
-    rate = float(np.clip(y.mean(), 1e-3, 1 - 1e-3))
+def screened(terms: list, y: np.ndarray, rate: float, features: int, least_docs: int, common: int, pair_z: float) -> np.ndarray:
+    """Buckets worth a weight: those that tell the label alone, and those that do in a pair. For each pair among the
+    ``common`` most frequent, the label's count where both are is held against what the two would say if their log odds
+    added up; a pair far from that keeps both its terms, however little each says alone."""
     n, pos = np.zeros(BUCKETS), np.zeros(BUCKETS)
     for t, label in zip(terms, y):
         n[t] += 1
         pos[t] += label
     z = np.where(n >= least_docs, (pos - n * rate) / np.sqrt(n * rate * (1 - rate) + 1e-9), 0.0)
-    chosen = np.sort(np.argsort(-np.abs(z), kind="stable")[:features])
-    chosen = chosen[np.abs(z[chosen]) > 1.5]
+    alone = np.argsort(-np.abs(z), kind="stable")[:features]
+    alone = alone[np.abs(z[alone]) > 1.5]
+    often = np.argsort(-n, kind="stable")[:common]
+    often = often[n[often] >= least_docs]
+    at = np.full(BUCKETS, -1)
+    at[often] = np.arange(len(often))
+    x = np.zeros((len(y), len(often)), np.float32)
+    for row, t in enumerate(terms):
+        k = at[t]
+        x[row, k[k >= 0]] = 1
+    both, toxic = x.T @ x, x.T @ (x * y[:, None].astype(np.float32))
+    odds = np.log((pos[often] + rate) / (n[often] - pos[often] + 1 - rate))
+    expected = 1 / (1 + np.exp(-(odds[:, None] + odds[None, :] - np.log(rate / (1 - rate)))))
+    far = np.abs(toxic - both * expected) / np.sqrt(both * expected * (1 - expected) + 0.25)
+    np.fill_diagonal(far, 0)
+    far[both < least_docs] = 0
+    best = far.max(1, initial=0)
+    paired = often[np.argsort(-best, kind="stable")[:features]]
+    paired = paired[best[at[paired]] > pair_z]
+    return np.union1d(alone, paired)
+
+
+def fit(terms: list, y: np.ndarray, features: int = 1024, factors: int = 8, least_docs: int = 4, epochs: int = 150, l2: float = 2e-3, seed: int = 7, common: int = 2048, pair_z: float = 5.0) -> FactorizationMachine:
+    """At most ``features`` terms that tell the label alone and as many that tell it in pairs, those among the ``common``
+    most frequent terms, get a weight and a vector."""
+    if not len(y):
+        return FactorizationMachine({}, -30.0, np.zeros(1), np.zeros((1, factors)))
+    rate = float(np.clip(y.mean(), 1e-3, 1 - 1e-3))
+    chosen = screened(terms, y, rate, features, least_docs, common, pair_z)
     slot = np.full(BUCKETS, -1)
     slot[chosen] = np.arange(len(chosen))
     rows = [slot[t][slot[t] >= 0] for t in terms]
