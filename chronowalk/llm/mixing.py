@@ -3,7 +3,8 @@
 ``mixture`` gives every source a share of the corpus, cuts each source's shuffled token line into equal blocks, maps
 golden-ratio points through the cumulative shares to a source, ranks the slots of each source, and joins slot rank to
 block. Nulls: a null text has no words, a null source is a source of its own, ordered last. Empty texts take nothing.
-Repeated rows are separate documents. An empty table gives an empty result. Sources without words have target 0.
+Repeated rows are separate documents, in the order of their ids and of the columns in ``keep``; rows equal in those are
+the same row. An empty table gives an empty result. Sources without words have target 0. Other columns are not read.
 """
 
 from __future__ import annotations
@@ -86,7 +87,7 @@ def mixture(docs: DataFrame, keep=(), seed: int = 11, chunk_docs: int = 4_000, s
     placed = placed.withColumn("chunk", F.expr(f"pmod(shiftrightunsigned(h, 20), 1 + docs div {chunk_docs})"))
     before = Window.partitionBy("ix").orderBy("chunk").rowsBetween(Window.unboundedPreceding, -1)
     offsets = placed.groupBy("ix", "chunk").agg(F.sum("size").alias("n")).withColumn("skip", F.coalesce(F.sum("n").over(before), F.lit(0))).drop("n")
-    within = Window.partitionBy("ix", "chunk").orderBy("h", "doc_id", "size").rowsBetween(Window.unboundedPreceding, 0)
+    within = Window.partitionBy("ix", "chunk").orderBy("h", "doc_id", "size", *keep).rowsBetween(Window.unboundedPreceding, 0)
     placed = placed.join(offsets, ["ix", "chunk"]).withColumn("start", F.col("skip") + F.sum("size").over(within) - F.col("size"))
     placed = scratch.save(placed.drop("chunk", "skip", "h", "weight", "slots", "docs"))
     times = schedule(spark, plan.where("source_size > 0")).groupBy("ix", "block_no").agg(F.count(F.lit(1)).alias("times"))
