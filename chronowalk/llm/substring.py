@@ -7,11 +7,12 @@ anchors. Windows whose anchor occurs in one text only cannot repeat. The others
 (contexts) to the shard of their anchor. There a suffix automaton is built over the shard's distinct contexts, each
 state knowing the smallest document id below it; contexts stream through it, their matching statistics are followed
 down to the state of each window, and that state's id decides. Every window is judged once; the maximal spans they cover
-are removed. The automata hold 32-bit word numbers (hashes), so different words are taken as equal about once in four
-billion pairs, and a false window needs all its differing words to collide.
+are removed. Hashes of words only choose anchors; contexts travel as their words, and each automaton numbers the words
+of its shard, so equal means equal. Contexts are told apart by 128-bit digests of their words.
 
 Nulls and texts of fewer words have no windows and stay. Equal texts are one reference; rows that repeat an id never
 remove each other. Null ids come after all others. Very common anchors are split by window, so no shard holds one whole.
+Other columns are not read; an empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -42,7 +43,7 @@ def tables() -> tuple[np.ndarray, np.ndarray, np.ndarray]:
 
 
 def word_numbers(raw: bytes) -> np.ndarray:
-    """A 32-bit number for each word: a polynomial hash over its bytes, for all words at once."""
+    """A 32-bit number for each word, to choose anchors by: a polynomial hash over its bytes, for all words at once."""
     space, byte, places = once("substring tables", tables)
     x = np.frombuffer(raw, np.uint8)
     inside = ~space[x]
@@ -164,8 +165,9 @@ def scan(docs: DataFrame) -> DataFrame:
 def _contexts(texts: pd.Series, hashes: pd.Series, hot: pd.Series) -> pd.Series:
     out = []
     for text, live, hots in zip(texts, hashes, hot):
-        numbers = word_numbers(text.encode("utf-8", "surrogatepass"))
-        runs, at = anchors(numbers)
+        body = text.encode("utf-8", "surrogatepass")
+        runs, at = anchors(word_numbers(body))
+        spoken = body.split()
         h = runs[at].view(np.int64)
         ok = np.isin(h, np.asarray(live, np.int64))
         split = np.isin(h, np.asarray(hots, np.int64)) if len(hots) else np.zeros(len(h), bool)
@@ -175,8 +177,8 @@ def _contexts(texts: pd.Series, hashes: pd.Series, hot: pd.Series) -> pd.Series:
         rows = []
         for b, e in zip(begin.tolist(), stop.tolist()):
             if ok[b]:
-                raw = numbers[b : e + WINDOW - 1].tobytes()
-                rows.append({"at": b, "shard_key": xxhash.xxh64_intdigest(raw) - (1 << 63) if split[b] else int(h[b]), "ctx": xxhash.xxh64_intdigest(raw, 1) - (1 << 63), "words": raw})
+                raw = b" ".join(spoken[b : e + WINDOW - 1])
+                rows.append({"at": b, "shard_key": xxhash.xxh64_intdigest(raw) - (1 << 63) if split[b] else int(h[b]), "ctx": xxhash.xxh128_digest(raw), "words": raw})
         out.append(rows)
     return pd.Series(out)
 
@@ -185,7 +187,8 @@ def _owners(frames):
     """Rows sorted by shard: one automaton a shard; the last shard of a batch waits for the next batch."""
 
     def shard(frame):
-        sequences = [np.frombuffer(w, np.uint32).tolist() for w in frame["words"]]
+        number: dict[bytes, int] = {}
+        sequences = [[number.setdefault(w, len(number)) for w in context.split(b" ")] for context in frame["words"]]
         automaton = SuffixAutomaton()
         for s, owner in zip(sequences, frame["owner"]):
             automaton.add(s, int(owner))
@@ -223,14 +226,14 @@ def remove_repeats(docs: DataFrame, keep_text: bool = True, scratch: Scratch | N
     first = seen.groupBy("text_key", "n_words", "words_sha256").agg(F.min("id").alias("first_id"))
     firsts = first.select(F.col("first_id").alias("id"), "text_key").distinct()
     rows = found.join(firsts, ["id", "text_key"]).join(body.select("id", "text_key", "text"), ["id", "text_key"])
-    made = F.pandas_udf(_contexts, "array<struct<at:int,shard_key:long,ctx:long,words:binary>>")("text", "hashes", "hot")
+    made = F.pandas_udf(_contexts, "array<struct<at:int,shard_key:long,ctx:binary,words:binary>>")("text", "hashes", "hot")
     contexts = scratch.save(rows.select("id", "text_key", F.explode(made).alias("c")).select("id", "text_key", "c.*"))
     free_shuffles(spark)
     distinct = contexts.groupBy("shard_key", "ctx").agg(F.first("words").alias("words"), F.min("id").alias("owner"))
     distinct = scratch.save(distinct)
     shards = max(1, distinct.count() // SHARD)
     owners = distinct.withColumn("shard", F.expr(f"pmod(xxhash64(shard_key), {shards})")).repartition(F.col("shard")).sortWithinPartitions("shard", "owner")
-    owners = scratch.save(owners.select("shard", "shard_key", "ctx", "words", "owner").mapInPandas(_owners, "shard_key long, ctx long, owners array<long>"))
+    owners = scratch.save(owners.select("shard", "shard_key", "ctx", "words", "owner").mapInPandas(_owners, "shard_key long, ctx binary, owners array<long>"))
     hits = contexts.select("id", "text_key", "at", "shard_key", "ctx").join(owners, ["shard_key", "ctx"])
     hits = hits.select("id", "text_key", F.expr("transform(filter(transform(owners, (o, k) -> struct(o, at + k AS s)), x -> x.o < id), x -> x.s)").alias("starts")).where("size(starts) > 0")
     spans = scratch.save(hits.groupBy("id", "text_key").agg(F.flatten(F.collect_list("starts")).alias("starts")))
