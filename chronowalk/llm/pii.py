@@ -4,7 +4,8 @@ Plain patterns give the base spans (email, ip, card, phone). Beside them, stretc
 at sign are split into atoms; a segment model scores every span of up to MAX_ATOMS atoms by features of the whole span,
 and bounded dynamic programming picks boundaries and types together. Its spans that touch no base span are added. The
 model is trained on generated stretches (fixed seed), by exact likelihood. Nulls are empty texts without spans; texts
-of any length are read whole, stretch by stretch; repeated rows give equal spans; an empty table an empty result.
+of any length are read whole, stretch by stretch; repeated rows give equal spans; an empty table an empty result. Other
+columns are read only if named in ``keep``.
 """
 
 from __future__ import annotations
@@ -12,7 +13,9 @@ from __future__ import annotations
 import hashlib
 import random
 import re
+from bisect import bisect_left
 from functools import lru_cache
+from itertools import accumulate
 
 import numpy as np
 import pandas as pd
@@ -22,6 +25,10 @@ from pyspark.sql import functions as F
 KINDS = ("email", "ip", "card", "phone")
 LABELS = ("O", "email", "ip", "card", "phone", "secret")
 MAX_ATOMS = 24
+#: Most signatures whose score a worker remembers.
+KNOWN = 200_000
+HEX_CHARS = frozenset("0123456789abcdefABCDEF")
+KEY_CHARS = frozenset("0123456789abcdefghijklmnopqrstuvwxyzABCDEFGHIJKLMNOPQRSTUVWXYZ_-")
 
 EMAIL_CHAR = frozenset("ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-")
 EMAIL_RE = re.compile(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+")
@@ -29,7 +36,8 @@ IP_RE = re.compile(r"(?<![0-9])[0-9]++(\.[0-9]++)(\.[0-9]++)(\.[0-9]++)")
 CARD_RE = re.compile(r"[0-9](?:[\x20-]?[0-9])+")
 PHONE_RE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 DIGIT_RE = re.compile(r"[0-9]")
-STRETCH_RE = re.compile(r"[^\s]*[0-9@][^\s]*(?: [^\s]*[0-9@][^\s]*)*")
+#: Begins where a token begins and gives nothing back, so it reads a text once.
+STRETCH_RE = re.compile(r"(?<!\S)[^\s0-9@]*+[0-9@]\S*+(?: [^\s0-9@]*+[0-9@]\S*+)*+")
 ATOM_RE = re.compile(r"[0-9]+|[A-Za-z]+|[^0-9A-Za-z]")
 
 
@@ -96,7 +104,7 @@ def features(span: str, before: str, after: str) -> list[str]:
         out.append(f"luhn={luhn(digits)}{letters > 0}")
     if shape == "9.9.9.9":
         out.append(f"octets={all(int(x) <= 255 for x in span.split('.'))}")
-    if len(span) >= 24 and not (set(span) - set("0123456789abcdefABCDEFghijklmnopqrstuvwxyzGHIJKLMNOPQRSTUVWXYZ_-")):
+    if len(span) >= 24 and not (set(span) - KEY_CHARS):
         out += [f"hex={hexlike}", f"mixed={bool(digits) and letters > 0}"]
     return out
 
@@ -128,6 +136,7 @@ def candidates(text: str) -> tuple[list[tuple[int, int]], list[tuple[int, int]]]
 class SegmentModel:
     def __init__(self, ids: dict[str, int], weights: np.ndarray):
         self.ids, self.weights = ids, weights
+        self.known: dict = {}
 
     def scores(self, text: str, at, spans) -> np.ndarray:
         out = np.empty((len(spans), len(LABELS)))
@@ -140,18 +149,62 @@ class SegmentModel:
         return out
 
     def decode(self, text: str) -> list[tuple[str, int, int]]:
-        at, spans = candidates(text)
-        if not at:
-            return []
-        scores = self.scores(text, at, spans)
-        best = np.full(len(at) + 1, -np.inf)
-        best[0], back = 0.0, [None] * (len(at) + 1)
-        for r in sorted(range(len(spans)), key=lambda r: (spans[r][1], spans[r][0])):
-            i, j = spans[r]
-            y = int(scores[r].argmax())
-            if best[i] + scores[r, y] > best[j]:
-                best[j], back[j] = best[i] + scores[r, y], (i, y)
-        out, j = [], len(at)
+        """The best segmentation, from the left: a place holds the best score up to it, a span of at most MAX_ATOMS atoms
+        leads from one place to another. What a span scores is told by a signature of its features, which grows with it,
+        so a stretch of any length is read in time and memory that grow with its length alone."""
+        at = atoms(text)
+        n = len(at)
+        parts = [text[s:e] for s, e in at]
+        digits, letters = [sum("0" <= c <= "9" for c in p) for p in parts], [sum(map(str.isalpha, p)) for p in parts]
+        shapes = [re.sub(r"[A-Za-z]+", "a", re.sub(r"[0-9]+", "9", p)) for p in parts]
+        numbers = [re.findall(r"[0-9]+", p) for p in parts]
+        groups = [[len(x) for x in p] for p in numbers]
+        numbers = ["".join(p) for p in numbers]
+        keyed, hexed = [not (set(p) - KEY_CHARS) for p in parts], [not (set(p) - HEX_CHARS) for p in parts]
+        space = [p.isspace() for p in parts]
+        mark = [0] * n  # the next atom with a digit or an at sign
+        for i in range(n - 1, -1, -1):
+            mark[i] = i if digits[i] or "@" in parts[i] else mark[i + 1] if i + 1 < n else n
+        best, back = [-np.inf] * (n + 1), [None] * (n + 1)
+        best[0] = 0.0
+        for i in range(n):
+            a = at[i][0]
+            before, so_far = text[a - 1 : a], best[i]
+            d = c = 0
+            shape, lengths, signs, dot, number, key_like, hex_like = "", [], 0, False, "", True, True
+            for j in range(i + 1, min(n, i + MAX_ATOMS) + 1):
+                k = j - 1
+                d, c = d + digits[k], c + letters[k]
+                shape += shapes[k] if len(shape) < 12 else ""
+                if len(lengths) < 6:
+                    lengths += groups[k]
+                if parts[k] == "@":
+                    signs, dot = signs + 1, False
+                elif parts[k] == ".":
+                    dot = True
+                if d < 20:
+                    number += numbers[k]
+                key_like, hex_like = key_like and keyed[k], hex_like and hexed[k]
+                if j > i + 1:
+                    if space[i] or mark[i] >= n or mark[i] - i >= MAX_ATOMS:
+                        break
+                    if space[k] or mark[i] >= j:
+                        continue
+                b = at[k][1]
+                first, last = text[a], text[b - 1]
+                key = (d if d < 20 else 20, c if c < 3 else 3, shape[:12], tuple(lengths[:6]), "w" if first.isalnum() else first, "w" if last.isalnum() else last, "w" if before.isalnum() else before, "w" if (after := text[b : b + 1]).isalnum() else after, j == i + 1)
+                # what tells spans apart beyond that, where a feature looks at it
+                more = (signs, dot) if signs else None
+                more = (more, luhn(number)) if 13 <= d <= 19 else more
+                more = (more, hex_like) if key_like and b - a >= 24 else more
+                more = (more, text[a:b]) if shape == "9.9.9.9" else more
+                got = self.known.get((key, more))
+                if got is None:
+                    got = self._score(key, more, text[a:b], before, after, j == i + 1)
+                score, y = got
+                if so_far + score > best[j]:
+                    best[j], back[j] = so_far + score, (i, y)
+        out, j = [], n
         while j > 0:
             i, y = back[j]
             if y:
@@ -159,6 +212,17 @@ class SegmentModel:
             j = i
         return out[::-1]
 
+    def _score(self, key, more, span: str, before: str, after: str, single: bool) -> tuple[float, int]:
+        """Best score and label of a span; spans of one signature have the same features."""
+        if len(self.known) >= KNOWN:
+            self.known.clear()
+        scores = self.weights[[self.ids[f] for f in features(span, before, after) if f in self.ids]].sum(0)
+        if not single:
+            scores[0] = -np.inf  # what is outside is single atoms
+        y = int(scores.argmax())
+        self.known[key, more] = found = (float(scores[y]), y)
+        return found
+
 
 def _generated(n: int, rng: random.Random):
     """Training stretches with their true spans: personal data in many forms, and numbers that are none."""
@@ -240,11 +304,13 @@ def all_spans(text: str, model: SegmentModel, base=None) -> list[tuple[str, int,
     base = base_spans(text) if base is None else base
     out = list(base)
     taken = sorted((s, e) for _, s, e in base)
+    starts, reach = [s for s, _ in taken], list(accumulate((e for _, e in taken), max))
     if "@" in text or DIGIT_RE.search(text):
         for m in STRETCH_RE.finditer(text):
             for kind, s, e in model.decode(m[0]):
                 s, e = s + m.start(), e + m.start()
-                if not any(a < e and s < b for a, b in taken):
+                k = bisect_left(starts, e)
+                if not k or reach[k - 1] <= s:
                     out.append((kind, s, e))
     order = (*KINDS, "secret")
     return sorted(out, key=lambda x: (order.index(x[0]), x[1], x[2]))
