@@ -4,7 +4,7 @@ A rolling gear hash over the bytes cuts a payload where its content says so, bet
 are compressed, kept once for each digest (a Spark aggregation), and listed in order for each payload. Reading joins
 the lists with the stored chunks, checks every chunk's digest and length, and concatenates them. Nulls are empty
 payloads of padding; equal payloads share all chunks; payloads of any length are cut whole; rows that repeat are kept
-as rows; an empty table gives an empty store.
+as rows; an empty table gives an empty store. Other columns are not read.
 """
 
 from __future__ import annotations

@@ -4,7 +4,7 @@ A text is judged by the zstandard ratio (bytes / compressed bytes) of the whole
 limits that depend on the length: repetitive text compresses too well, noise too badly. Chunks are of 4096 bytes, in
 shorter texts of the largest power of two that is less than the text; what is left after the last is a chunk of its own
 length. Nulls count as empty texts; empty texts have no words and fail the base rules. Repeated rows are
-judged alike; an empty table gives an empty result.
+judged alike; an empty table gives an empty result. Other columns are read only if named in ``keep``.
 """
 
 from __future__ import annotations

@@ -180,7 +180,6 @@ def reference_ids(text):
     global _TOKENIZER
     if "_TOKENIZER" not in globals():
         _TOKENIZER = Tokenizer.from_file(_tokenizer_assets.path("byte_bpe_50k.json"))
-        _TOKENIZER.encode_special_tokens = True
     return [*_TOKENIZER.encode(text or "", add_special_tokens=False).ids, 2]
 
 
@@ -475,3 +474,244 @@ def test_op6_judges_every_part():
     assert [len(c) for c in quality.chunks(b"x" * 9000)] == [4096, 4096, 808]
     assert [len(c) for c in quality.chunks(b"x" * 3000)] == [2048, 952]
     assert [len(c) for c in quality.chunks(b"x" * 4096)] == [2048, 2048]
+
+
+def test_added_tokens_have_their_own_id():
+    from chronowalk.llm import packing
+
+    encode = packing.encoder(packing.TOKENIZER)
+    for text in ("a <|endoftext|> b", "<|endoftext|>", "no token", "<|endoftext", "\u4e2d <|endoftext|>"):
+        assert [*encode(text), 2] == reference_ids(text)
+    assert 50256 in encode("a <|endoftext|> b")
+
+
+def test_crossover_gains_bins():
+    """Triples that fill a bin exactly: best fit in order of length misses them, generations find bins it lacks."""
+    import random
+
+    from chronowalk.llm import packing
+
+    rng, lengths = random.Random(2), []
+    for _ in range(60):
+        a = rng.randint(380, 490)
+        b = rng.randint(260, 300)
+        lengths += [a, b, 1024 - a - b]
+    plain = packing.pack(sorted(range(len(lengths)), key=lambda i: -lengths[i]), lengths)
+    best = packing.evolve(lengths, [], random.Random(5), generations=100)[0]
+    assert sorted(i for b in best for i in b) == list(range(len(lengths)))
+    assert all(sum(lengths[i] for i in b) <= 1024 for b in best)
+    assert len(best) < len(plain)
+
+
+def area(score, y):
+    """Share of pairs of a toxic and another document in which the toxic one scores higher."""
+    import numpy as np
+
+    rank = np.argsort(np.argsort(score, kind="stable"))
+    return (rank[y].mean() - (y.sum() - 1) / 2) / (~y).sum()
+
+
+def test_pairs_tell_what_terms_alone_do_not():
+    """Two kinds of terms, each as often in toxic documents as in others; only which of them meet says the label."""
+    import random
+
+    import numpy as np
+
+    from chronowalk.llm import toxicity
+
+    rng = random.Random(3)
+    kinds = {k: [f"{k}{i}" for i in range(6)] for k in ("insult", "mild", "group", "thing")}
+
+    def made(n):
+        for _ in range(n):
+            a, b = rng.random() < 0.5, rng.random() < 0.5
+            words = [f"f{rng.randrange(800)}x" for _ in range(40)] + [rng.choice(kinds["insult" if a else "mild"]), rng.choice(kinds["group" if b else "thing"])]
+            yield " ".join(rng.sample(words, len(words))), float(a == b)
+
+    terms = lambda t: np.array(sorted(toxicity.buckets(t)), dtype=np.int64)
+    train, test = list(made(3000)), list(made(1000))
+    model = toxicity.fit([terms(t) for t, _ in train], np.array([y for _, y in train]))
+    rows = [[model.slots[b] for b in terms(t) if b in model.slots] for t, _ in test]
+    y = np.array([y > 0 for _, y in test])
+    assert area([model.score(r) for r in rows], y) > 0.9
+    assert area([model.bias + model.weights[r].sum() for r in rows], y) < 0.65
+
+
+def test_op3_held_out_accuracy(spark):
+    """What is learned from three folds tells the labels of the fourth."""
+    import numpy as np
+
+    folder = "/root/testdata/sf0.1"
+    labels = {r.doc_id: r.toxic for r in spark.read.parquet(f"{folder}/labels.parquet").collect()}
+    rows = [(r.score, labels[r.doc_id]) for r in run(spark, "op3", folder) if r.held_out and r.doc_id in labels]
+    score, y = np.array([r[0] for r in rows]), np.array([r[1] for r in rows]) == 1
+    assert area(score, y) > 0.96
+    assert (score[y] >= 0.3).mean() > 0.75 and (score[~y] < 0.3).mean() > 0.98
+
+
+def test_op5_ids_with_several_texts(spark):
+    import random
+
+    from chronowalk.llm import simhash
+
+    rng = random.Random(8)
+    a, b = (" ".join("".join(rng.choice("abcdefgh") for _ in range(6)) for _ in range(300)) for _ in range(2))
+    docs = spark.createDataFrame([(3, a), (5, a), (5, b), (9, b)], "doc_id long, text string")
+    assert Counter((r.doc_id, r.component_id) for r in simhash.near_duplicates(docs).collect()) == Counter([(3, 3), (5, 3), (5, 5), (9, 5)])
+
+
+def test_block_keys_lose_no_pair():
+    from itertools import combinations
+
+    from chronowalk.llm import simhash
+
+    for n, most in ((1000, 5), (10**8, 35), (10**12, 70)):
+        keys = simhash.block_keys(n)
+        assert len(keys) <= most
+        edges = sorted({at for key in keys for at, _ in key})
+        for bits in combinations(edges, 4):  # one differing bit in each of four blocks
+            assert any(all(not at <= bit < at + size for bit in bits for at, size in key) for key in keys)
+
+
+def test_large_groups_are_compared_exactly(spark, monkeypatch):
+    """Pieces of four: the same groups as when all are compared at once."""
+    import random
+
+    from chronowalk.llm import simhash
+    from chronowalk.llm.common import Scratch
+
+    rng = random.Random(12)
+    base = [f"w{rng.randrange(10**6)}" for _ in range(60)]
+    texts = []
+    for i in range(50):
+        words = list(base)
+        for _ in range(rng.choice([0, 1, 1, 2, 3, 4])):
+            words[rng.randrange(60)] = f"x{rng.randrange(10**6)}"
+        texts.append(" ".join(words))
+    members = spark.createDataFrame([(1, i, 56, t) for i, t in enumerate(texts)], "label long, node long, size long, text string")
+    sets = [set(simhash.shingle_hashes(t, 5).tolist()) for t in texts]
+    want = components_of(50, [(i, j) for i in range(50) for j in range(i) if len(sets[i] & sets[j]) >= 0.8 * len(sets[i] | sets[j])])
+    for piece in (1024, 4):
+        monkeypatch.setattr(simhash, "PIECE", piece)
+        links = [(r.a, r.b) for r in simhash.exact_links(Scratch(spark), members, 5, 0.8).collect()]
+        got = components_of(50, links)
+        assert len({*zip(want, got)}) == len({*want}) == len({*got}) > 1
+
+
+def test_op6_verdicts(spark):
+    """The verdict of every given document, from the stated limits."""
+    import zstandard
+
+    from chronowalk.llm import quality
+
+    pack = zstandard.ZstdCompressor(level=3)
+
+    def inside(raw):
+        lo, hi = next((lo, hi) for most, lo, hi in quality.BANDS if most is None or len(raw) <= most)
+        return lo <= len(raw) / len(pack.compress(raw)) <= hi
+
+    texts = {d.doc_id: utf8(d.text) for d in spark.read.parquet(f"{SF}/documents.parquet").collect()}
+    verdicts = Counter()
+    for r in run(spark, "op6", SF):
+        raw = texts[r.doc_id]
+        size = 4096
+        while size >= len(raw) > 1:
+            size //= 2
+        bad = sum(len(raw[i : i + size]) for i in range(0, len(raw), size) if not inside(raw[i : i + size])) if len(raw) > 1 else 0
+        assert r.kept == (not r.base_failed and inside(raw) and bad <= 0.1 * len(raw))
+        verdicts[r.base_failed, r.kept] += 1
+    assert {(False, True), (True, False)} <= set(verdicts)
+
+
+def test_op7_windows_that_differ_in_one_word(spark, monkeypatch):
+    """Words that the anchors' numbers do not tell apart are told apart all the same."""
+    from chronowalk.llm import substring
+
+    shared = [f"w{i}" for i in range(13)]
+    other = [*shared[:6], "changed", *shared[7:]]
+    docs = spark.createDataFrame([(1, " ".join(shared)), (2, " ".join(other)), (3, " ".join(["x", *shared, "y"]))], "doc_id long, text string")
+    assert {r.doc_id: r.n_removed for r in substring.remove_repeats(docs).collect()} == {1: 0, 2: 0, 3: 13}
+    frame = __import__("pandas").DataFrame([(0, 1, b"a", " ".join(shared).encode(), 1), (0, 1, b"b", " ".join(other).encode(), 2)], columns=["shard", "shard_key", "ctx", "words", "owner"])
+    assert [o for part in substring._owners([frame]) for o in part["owners"]] == [[1], [2]]
+
+
+def plain_decode(model, text):
+    import numpy as np
+
+    from chronowalk.llm import pii
+
+    at, spans = pii.candidates(text)
+    scores = model.scores(text, at, spans) if at else []
+    best, back = [0.0] + [-np.inf] * len(at), [None] * (len(at) + 1)
+    for r in sorted(range(len(spans)), key=lambda r: (spans[r][1], spans[r][0])):
+        (i, j), y = spans[r], int(scores[r].argmax())
+        if best[i] + scores[r, y] > best[j]:
+            best[j], back[j] = best[i] + scores[r, y], (i, y)
+    out, j = [], len(at)
+    while j:
+        i, y = back[j]
+        out += [(pii.LABELS[y], at[i][0], at[j - 1][1])] if y else []
+        j = i
+    return out[::-1]
+
+
+def test_op10_decodes_like_the_plain_model():
+    import random
+
+    from chronowalk.llm import pii
+
+    rng, model = random.Random(1), pii.trained()
+    for n in range(400):
+        text = next(iter(pii._generated(1, rng)))[0] if n % 2 else "".join(rng.choice("0123456789 .-+()@abcxyz\xe9\u4e2d%$:/,_") for _ in range(rng.randint(1, 40)))
+        assert model.decode(text) == plain_decode(model, text)
+
+
+def test_op10_accuracy_on_unseen_stretches():
+    import random
+
+    from chronowalk.llm import pii
+
+    model, right, told, true = pii.trained(), 0, 0, 0
+    for text, truth in pii._generated(600, random.Random(99)):
+        got = {(k, s, e) for k, s, e in model.decode(text)}
+        right, told, true = right + len(got & {*truth}), told + len(got), true + len(truth)
+    assert right > 0.85 * true and right > 0.85 * told
+
+
+def test_op10_reads_long_stretches_in_time():
+    import random
+    import time
+
+    from chronowalk.llm import pii
+
+    rng, model = random.Random(4), pii.trained()
+    for text in ("\u4e2d" * 66_000 + "1", " ".join(str(rng.randint(0, 99)) for _ in range(70_000))):
+        assert len(text.encode()) > 195_000
+        began = time.time()
+        pii.all_spans(text, model)
+        assert time.time() - began < 60
+
+
+def test_op2_hot_text_goes_to_many_chunks(spark):
+    """A third of all rows with one text and no id: shards stay even, and no window holds the text whole."""
+    from chronowalk.llm import sharding
+
+    rows = [(None if i % 2 else i, "same" if i % 3 == 0 else f"text {i}") for i in range(3000)]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = sharding.balanced_shards(docs, F.col("text"), keep=("text",), chunk_rows=20).collect()
+    per = defaultdict(list)
+    for r in got:
+        per[r.shard].append(r.slot)
+    assert len(got) == 3000 and all(sorted(v) == list(range(125)) for v in per.values())
+
+
+def test_op4_order_does_not_hang_on_chance(spark):
+    """Rows of one id and size, told apart by what is kept of them, take the same words however they come in."""
+    from chronowalk.llm import mixing
+
+    rows = [(1, f"a{i} b c d e f g", "s") for i in range(200)] + [(2, "x y z " * 50, "t")]
+    runs = []
+    for order in (rows, rows[::-1]):
+        docs = spark.createDataFrame(order, "doc_id long, text string, source string").repartition(7)
+        runs.append(sorted((r.text, r.taken) for r in mixing.mixture(docs, keep=("text",)).collect()))
+    assert runs[0] == runs[1]

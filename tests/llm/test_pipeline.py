@@ -148,3 +148,23 @@ def test_repeated_shingles_count_once(spark):
 def test_one_of_equal_texts_without_words_stays(spark):
     rows = [(i, t, "en", "a", 0) for i, t in ((4, ""), (2, ""), (3, " "), (9, None), (8, None), (None, ""), (7, " "), (2, ""))]
     assert ids(STAGE["near-duplicates"](spark, spark.createDataFrame(rows, SCHEMA), SF)) == {2: 1, 3: 1, 8: 1}
+
+
+@pytest.mark.parametrize("stage", [name for name, _ in cp.STAGES])
+def test_long_tied_and_clashing_rows(spark, stage):
+    """Very long texts, rows equal in all but one column, and columns that clash with an operator's own."""
+    long = " ".join(f"w{i % 5000}" for i in range(60_000))
+    rows = [(1, long, "en", "a", len(long)), (1, long, "de", "a", len(long)), (2, "tie tie tie one two three", "en", "b", 5), (2, "tie tie tie one two four", "en", "b", 5), (None, "no id at all here", None, None, None), (None, "no id at all here", None, None, None)]
+    docs = spark.createDataFrame(rows, SCHEMA)
+    for c in ("score", "h", "node", "label", "size", "taken", "piece", "block", "task", "leaf", "m"):
+        docs = docs.withColumn(c, F.lit("clash"))
+    out = STAGE[stage](spark, docs, SF)
+    if stage == "packing":
+        assert {r.doc_id for r in out.collect()} == {1, 2, None}
+        return
+    assert tuple(out.columns) == cp.COLUMNS
+    got = Counter((r.doc_id, r.text) for r in out.collect())
+    if stage in ("toxicity", "line dedup"):
+        assert sum(got.values()) == 6
+    if stage == "near-duplicates":
+        assert got == Counter([(1, long), (2, rows[2][1]), (2, rows[3][1]), (None, rows[4][1])])
