@@ -158,6 +158,7 @@ def register(reg) -> None:
         reg.add(f"lowdegree_split_{g}", partial(low_degree, g=g, W=W), f"WITH {O.prepared(g, 'exponential')}, {reach} SELECT * FROM {O.alias(few, 'src, m')}")
         reg.add(f"exp_against_library_{g}", partial(library_exponential, g=g, W=W), "SELECT CAST(0 AS DOUBLE) AS difference")
         for app, kind in (("linear", "linear_rank"), ("exp", "exponential")):
+            reg.add(f"walk_long_its_{app}_{g}", lambda s, d, g=g, k=kind: W.walk(s, d, g, k, "its", LONG, mode="auto"), O.long_walk(g, kind, LONG))
             reg.add(f"walk_long_{app}_{g}", lambda s, d, g=g, k=kind: W.walk(s, d, g, k, "hpat", LONG, mode="auto"))
         reg.add(f"walk_long_node2vec_{g}", lambda s, d, g=g: W.walk(s, d, g, "exponential", "hpat", LONG, beta=walker.Beta(), mode="auto"))
         reg.add(f"ooc_io_{g}", partial(out_of_core_io, g=g, W=W), f"WITH {O.prepared(g, 'exponential')}, {O.pat(10)}, {O.ARRIVALS}, a AS (SELECT f.*, {O.pick(O.u('piece'), 'pr.cum_w')} AS r FROM arr f JOIN pr ON pr.src = cur AND pr.pos = f.m) SELECT round(avg(t.len), 6) AS pat, round(avg(a.m), 6) AS scan FROM a JOIN pt t ON t.src = cur AND r > t.cum_w - t.w AND r <= t.cum_w")

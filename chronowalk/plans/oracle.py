@@ -174,3 +174,11 @@ def node2vec_walk(g: str, length: int, p: float, q: float, trials: int = 80) ->
         ctes.append(f"f{n + 1} AS MATERIALIZED (SELECT walk_id, step + 1 AS step, src AS prev, dst AS cur, m FROM h{n} WHERE m > 0)")
     union = " UNION ALL ".join(f"SELECT walk_id, step, src, dst, t FROM h{n}" for n in range(length))
     return ", ".join([*ctes, f"walks AS ({union})"]) + " SELECT * FROM walks"
+
+
+def long_walk(g: str, kind: str, length: int) -> str:
+    """Walks by inverse transform from every vertex, as a recursion instead of unrolled."""
+    pr = prepared(g, kind).replace("pr AS (SELECT placed", "pr AS MATERIALIZED (SELECT placed")
+    start = f"SELECT e.src AS walk_id, 0 AS step, e.src, e.dst, e.t, e.m FROM (SELECT src AS v, {pick(u('piece', 'src', '0'), 'cum_w')} AS r FROM pr WHERE pos = deg) f JOIN pr e ON e.src = f.v AND r > e.cum_w - e.w AND r <= e.cum_w"
+    drawn = f"SELECT h.walk_id, h.step + 1 AS step, h.dst AS v, {pick(u('piece', 'h.walk_id', 'h.step + 1'), 'x.cum_w')} AS r FROM hops h JOIN pr x ON x.src = h.dst AND x.pos = h.m WHERE h.m > 0 AND h.step < {length - 1}"
+    return f"WITH RECURSIVE {pr}, hops(walk_id, step, src, dst, t, m) AS ({start} UNION ALL SELECT f.walk_id, f.step, e.src, e.dst, e.t, e.m FROM ({drawn}) f JOIN pr e ON e.src = f.v AND f.r > e.cum_w - e.w AND f.r <= e.cum_w) SELECT walk_id, step, src, dst, t FROM hops"

@@ -5,6 +5,12 @@ from __future__ import annotations
 
 from functools import partial
 
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from ..sources.graphs import graph
+from .lineage import cut
+
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
 
 #: name: statement, or (Spark, other engine)
@@ -31,6 +37,7 @@ OPS = {
         "SELECT p.event_id, v.event_id AS prev FROM (SELECT * FROM events WHERE event_type = 'purchase') p ASOF LEFT JOIN (SELECT * FROM events WHERE event_type = 'view') v ON p.user_id = v.user_id AND p.ts >= v.ts",
     ),
     "op_join_interval": "SELECT a.event_id AS x, b.event_id AS y FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts > a.ts AND b.ts <= a.ts + INTERVAL 1 HOUR",
+    "op_join_range": "SELECT e.event_id, b.n_nationkey AS band FROM events e JOIN nation b ON e.value >= b.n_nationkey * 4 AND e.value < b.n_nationkey * 4 + 4",
     "op_in_subquery": "SELECT s_suppkey FROM supplier WHERE s_nationkey IN (SELECT n_nationkey FROM nation WHERE n_regionkey = 1)",
     "op_exists_correlated": "SELECT p_partkey FROM part p WHERE EXISTS (SELECT 1 FROM lineitem l WHERE l.l_partkey = p.p_partkey AND l.l_quantity > 45)",
     "op_scalar_subquery": "SELECT c_custkey FROM customer WHERE c_acctbal > (SELECT avg(c_acctbal) FROM customer)",
@@ -73,7 +80,6 @@ OPS = {
     "op_except": "SELECT l_partkey AS k FROM lineitem WHERE l_quantity > 10 EXCEPT SELECT l_partkey FROM lineitem WHERE l_quantity > 48",
     "op_except_all": "SELECT l_partkey AS k FROM lineitem EXCEPT ALL SELECT l_partkey FROM lineitem WHERE l_quantity > 48",
     "op_cte": "WITH big AS (SELECT o_custkey, sum(o_totalprice) AS s FROM orders GROUP BY o_custkey) SELECT o_custkey FROM big WHERE s > (SELECT avg(s) FROM big)",
-    "op_recursive_reach": "WITH RECURSIVE r(k, d) AS (SELECT CAST(1 AS BIGINT), 0 UNION ALL SELECT k * 2 + 1, d + 1 FROM r WHERE d < 12) SELECT k, d FROM r",
     "op_fn_string_case": "SELECT c_custkey, upper(c_name) AS a, lower(c_name) AS b, trim(c_name) AS c, substr(c_name, 2, 4) AS d, length(c_name) AS e FROM customer",
     "op_fn_string_edit": "SELECT c_custkey, concat_ws('-', c_name, c_mktsegment) AS a, replace(c_name, 'C', 'k') AS b, lpad(c_mktsegment, 12, '.') AS c, translate(c_name, '0', 'o') AS d, md5(c_name) AS e FROM customer",
     "op_fn_string_regexp": ("SELECT page_id, regexp_extract(url, '^[a-z]+://([^/]+)', 1) AS host, regexp_replace(url, '[0-9]+', '#') AS shape FROM pages", "SELECT page_id, regexp_extract(url, '^[a-z]+://([^/]+)', 1) AS host, regexp_replace(url, '[0-9]+', '#', 'g') AS shape FROM pages"),
@@ -107,9 +113,31 @@ def run(spark, sf_dir: str, statement: str):
     return spark.sql(statement)
 
 
+def earliest_arrivals(g: DataFrame, start: int) -> DataFrame:
+    """``v, arrives``: the earliest time at which a path whose edges follow each other in time reaches each vertex. Rounds
+    only carry vertices whose time got better; the start has none."""
+    best = cut(g.where(F.col("src") == start).groupBy(F.col("dst").alias("v")).agg(F.min("t").alias("arrives")))
+    better = best
+    while not better.isEmpty():
+        on = g.join(better.withColumnRenamed("v", "src"), "src").where("t > arrives").groupBy(F.col("dst").alias("v")).agg(F.min("t").alias("now"))
+        on = cut(on.join(best, "v", "left").where("arrives IS NULL OR now < arrives").select("v", F.col("now").alias("arrives")))
+        best = cut(best.join(on.select("v"), "v", "left_anti").unionAll(on))
+        better = on
+    return best
+
+
+def reach(spark, sf_dir: str) -> DataFrame:
+    g = cut(graph(spark, sf_dir, "contact"))
+    return earliest_arrivals(g, g.agg(F.min("src")).first()[0])
+
+
 def queries():
+    from . import oracle as O
+
     out = {f"op_scan_{t}": (partial(run, statement=f"SELECT {c} FROM {t}"), f"SELECT {c} FROM {t}") for t, c in SCANS.items()}
     for name, s in OPS.items():
         mine, other = s if isinstance(s, tuple) else (s, s)
         out[name] = (partial(run, statement=mine), other)
+    first = "(SELECT min(src) FROM edges)"
+    out["op_recursive_reach"] = (reach, f"WITH RECURSIVE {O.edges('contact')}, r(v, t) AS (SELECT dst, t FROM edges WHERE src = {first} UNION SELECT e.dst, e.t FROM r JOIN edges e ON e.src = r.v AND e.t > r.t) SELECT v, min(t) AS arrives FROM r GROUP BY 1")
     return out

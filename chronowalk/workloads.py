@@ -7,13 +7,14 @@ from functools import cache, partial
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .functions.draws import decompose
 from . import methods
+from .functions.draws import decompose
 from .operators import alias, graph, index, metrics, samplers, walker
 from .operators.baselines import embedding_walker
 from .operators.graph import Weight
 from .plans import oracle as O
 from .plans import relational
+from .sources import formats
 from .sources.graphs import DAY, GRAPHS, SCALE, lines
 from .sources.graphs import graph as load
 from .streaming import queries as streams
@@ -300,7 +301,7 @@ def _registry() -> Registry:
     _indexes(reg)
     _samples_and_walks(reg)
     methods.register(reg)
-    for part in (relational, streams):
+    for part in (relational, formats, streams):
         for name, (build, sql) in part.queries().items():
             reg.add(name, build, sql)
     return reg
