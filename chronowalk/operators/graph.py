@@ -12,6 +12,7 @@ from dataclasses import dataclass
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..plans.lineage import cut
 from ..sources.graphs import DAY
 
 #: Exponential weights are integers, 2 to this power for the newest edge: sums are exact in any order, and the weights
@@ -172,7 +173,7 @@ def prepared(g: DataFrame, weight: Weight) -> DataFrame:
     (``m``), their weight (``total``), the largest (``most``) and the degree they come from (``next_deg``)."""
     if not weight.separable:
         raise ValueError("a weight that depends on the arrival time has no index; use the arrival scan")
-    edges = weight.on(g)
+    edges = cut(weight.on(g))  # read several times below
     return with_positions(edges).join(candidate_sizes(edges).drop("dst", "t"), "edge_id")
 
 

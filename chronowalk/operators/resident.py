@@ -19,7 +19,7 @@ from ..plans.lineage import cut, keep
 from .index import level_slots
 
 #: Most bytes that a graph sent to every task may take.
-LIMIT = 256 << 20
+LIMIT = 512 << 20
 HOPS = "walk_id long, step int, src long, dst long, t long"
 COLUMNS = ("edge_id", "src", "dst", "t", "w", "pos", "cum_w", "deg", "m", "total", "most")
 
@@ -54,8 +54,9 @@ class Arrays:
         if sampler == "hpat":
             self.levels = {}
             for rows, k, own, total, other in level_slots(pos, self.w, deg):
-                whole = np.zeros((3, len(pos)), np.int64)
-                whole[0, rows], whole[1, rows], whole[2, rows] = own, total, other
+                whole = np.zeros(len(pos), np.int64), np.zeros(len(pos), np.int64), np.zeros(len(pos), np.int32)
+                for column, values in zip(whole, (own, total, other)):
+                    column[rows] = values
                 self.levels[k] = whole
         elif sampler == "pat":
             from .alias import sweep
@@ -168,7 +169,7 @@ class Arrays:
 def need(edges: DataFrame, sampler: str) -> int:
     """Bytes that the arrays of a graph take."""
     n, slots = edges.where("pos = 1").agg(F.sum("deg"), F.sum(F.col("deg") * F.floor(F.log2("deg")))).first()
-    return 80 * (n or 0) + (24 * (slots or 0) if sampler == "hpat" else 24 * (n or 0))
+    return 80 * (n or 0) + (20 * (slots or 0) if sampler == "hpat" else 24 * (n or 0))
 
 
 def walk(edges: DataFrame, starts: DataFrame, length: int, sampler: str, beta=None) -> DataFrame:
