@@ -158,6 +158,16 @@ class IncrementalHpat:
         count = lambda name: self.spark.read.parquet(f"{self.path}/{name}/batch={number}").count()
         return {"edges": count("edges"), "trunks": count("trunks"), "slots": count("slots"), "late": late}
 
+    def compact(self, path: str) -> IncrementalHpat:
+        """The same index under another path with all batches in one, so a read opens fewer files; the old one is left
+        for whoever still reads it."""
+        out = IncrementalHpat(self.spark, path, self.scale, self.parts)
+        for name in ("edges", "trunks", "slots"):
+            out._put(name, self._all(name).drop("batch", "part"), 0)
+        out._put("state", self.state, 0)
+        out.batches = 1
+        return out
+
     def candidates(self) -> DataFrame:
         """``edge_id, dst, lo, n, m``: the candidates behind an edge are the positions from lo on, n of them appended."""
         n = self.state.select(F.col("src").alias("dst"), "n", "max_t")
@@ -268,7 +278,13 @@ def cover_of(lo: int, n: int) -> list[tuple[int, int]]:
     return out
 
 
-def work_ratio(deg: int, batch: int) -> tuple[int, int]:
-    """Slots rebuilt by an append of ``batch`` edges to ``deg`` appended ones, and by a rebuild."""
-    whole = lambda n: sum((n >> k) << k for k in range(n.bit_length()))
-    return sum((((deg + batch) >> k) - (deg >> k)) << k for k in range((deg + batch).bit_length())), whole(deg + batch)
+def slots_written(batches: DataFrame) -> DataFrame:
+    """``src, n, batch``: sources with n appended edges that get ``batch`` more. Adds how many slots the append writes and
+    how many a rebuild of all would, counted from the trunks that each completes."""
+    def written(before) -> DataFrame:
+        state = batches.select("src", before.alias("n"), F.lit(0).cast("long").alias("max_t"))
+        last = batches.select("src", (F.col("n") + F.col("batch") - 1).alias("pos"))
+        return new_trunks(last, state).groupBy("src").agg(F.sum(F.call_function("shiftleft", F.lit(1).cast("long"), F.col("k"))).alias("slots"))
+
+    added, whole = written(F.col("n")).withColumnRenamed("slots", "appended"), written(F.lit(0).cast("long")).withColumnRenamed("slots", "rebuilt")
+    return batches.join(added, "src").join(whole, "src")

@@ -31,13 +31,14 @@ def worked_example(spark: SparkSession) -> DataFrame:
 
 
 def contact(spark, sf_dir):
-    """User of an event to the user of the next event. Order is taken within days; the first user of the next day that
-    has events closes each day, so no task sorts all events."""
-    e = table(spark, sf_dir, "events").select("event_id", "user_id", "ts", F.to_date("ts").alias("day"))
-    by_time = Window.partitionBy("day").orderBy("ts", "event_id")
-    firsts = e.groupBy("day").agg(F.min_by("user_id", F.struct("ts", "event_id")).alias("first"))
-    firsts = firsts.select("day", F.lead("first").over(Window.orderBy("day")).alias("after"))
-    e = e.join(firsts, "day").withColumn("nxt", F.coalesce(F.lead("user_id").over(by_time), F.col("after")))
+    """User of an event to the user of the next event. Order is taken within hours; the first user of the next hour that
+    has events closes each hour, so no task sorts all events, and the one window over all has a row an hour."""
+    hour = F.expr("timestampdiff(HOUR, TIMESTAMP_NTZ'1970-01-01 00:00:00', ts)").alias("hour")
+    e = table(spark, sf_dir, "events").select("event_id", "user_id", "ts", hour)
+    by_time = Window.partitionBy("hour").orderBy("ts", "event_id")
+    firsts = e.groupBy("hour").agg(F.min_by("user_id", F.struct("ts", "event_id")).alias("first"))
+    firsts = firsts.select("hour", F.lead("first").over(Window.orderBy("hour")).alias("after"))
+    e = e.join(firsts, "hour").withColumn("nxt", F.coalesce(F.lead("user_id").over(by_time), F.col("after")))
     return e.where("nxt IS NOT NULL AND nxt <> user_id").select(F.col("event_id").alias("edge_id"), F.col("user_id").alias("src"), F.col("nxt").alias("dst"), micros("ts").alias("t"))
 
 

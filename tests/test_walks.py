@@ -278,6 +278,8 @@ def test_appends_take_new_vertices_and_put_late_rows_aside(spark, tmp_path):
     state = {r.src: (r.n, r.max_t, r.old_n) for r in made.state.collect()}
     assert state == {1: (1, 10, 5), 7: (1, 11, 0)}
     assert {r.edge_id for r in made._all("edges").collect()} == {0, 1, 2, 3, 4, 10, 11}
+    rows = lambda x: sorted((r.src, r.m, r.pos, round(r.p, 12)) for r in x.implied().collect())
+    assert rows(made.compact(str(tmp_path / "compacted"))) == rows(made)
 
 
 def test_edges_are_checked(spark):
