@@ -18,6 +18,8 @@ Other columns are not read; an empty table gives an empty result.
 from __future__ import annotations
 
 import hashlib
+from itertools import accumulate
+from struct import unpack
 
 import numpy as np
 import pandas as pd
@@ -168,6 +170,8 @@ def _contexts(texts: pd.Series, hashes: pd.Series, hot: pd.Series) -> pd.Series:
         body = text.encode("utf-8", "surrogatepass")
         runs, at = anchors(word_numbers(body))
         spoken = body.split()
+        line = b" ".join(spoken)
+        starts = [0, *accumulate(len(w) + 1 for w in spoken)]
         h = runs[at].view(np.int64)
         ok = np.isin(h, np.asarray(live, np.int64))
         split = np.isin(h, np.asarray(hots, np.int64)) if len(hots) else np.zeros(len(h), bool)
@@ -177,8 +181,9 @@ def _contexts(texts: pd.Series, hashes: pd.Series, hot: pd.Series) -> pd.Series:
         rows = []
         for b, e in zip(begin.tolist(), stop.tolist()):
             if ok[b]:
-                raw = b" ".join(spoken[b : e + WINDOW - 1])
-                rows.append({"at": b, "shard_key": xxhash.xxh64_intdigest(raw) - (1 << 63) if split[b] else int(h[b]), "ctx": xxhash.xxh128_digest(raw), "words": raw})
+                raw = line[starts[b] : starts[e + WINDOW - 1] - 1]
+                c1, c2 = unpack("<qq", xxhash.xxh128_digest(raw))
+                rows.append({"at": b, "shard_key": xxhash.xxh64_intdigest(raw) - (1 << 63) if split[b] else int(h[b]), "c1": c1, "c2": c2, "words": raw})
         out.append(rows)
     return pd.Series(out)
 
@@ -193,7 +198,7 @@ def _owners(frames):
         for s, owner in zip(sequences, frame["owner"]):
             automaton.add(s, int(owner))
         automaton.finish()
-        return pd.DataFrame({"shard_key": frame["shard_key"].to_numpy(), "ctx": frame["ctx"].to_numpy(), "owners": [automaton.window_owners(s, WINDOW) for s in sequences]})
+        return pd.DataFrame({"shard_key": frame["shard_key"].to_numpy(), "c1": frame["c1"].to_numpy(), "c2": frame["c2"].to_numpy(), "owners": [automaton.window_owners(s, WINDOW) for s in sequences]})
 
     rest = None
     for frame in frames:
@@ -226,15 +231,15 @@ def remove_repeats(docs: DataFrame, keep_text: bool = True, scratch: Scratch | N
     first = seen.groupBy("text_key", "n_words", "words_sha256").agg(F.min("id").alias("first_id"))
     firsts = first.select(F.col("first_id").alias("id"), "text_key").distinct()
     rows = found.join(firsts, ["id", "text_key"]).join(body.select("id", "text_key", "text"), ["id", "text_key"])
-    made = F.pandas_udf(_contexts, "array<struct<at:int,shard_key:long,ctx:binary,words:binary>>")("text", "hashes", "hot")
+    made = F.pandas_udf(_contexts, "array<struct<at:int,shard_key:long,c1:long,c2:long,words:binary>>")("text", "hashes", "hot")
     contexts = scratch.save(rows.select("id", "text_key", F.explode(made).alias("c")).select("id", "text_key", "c.*"))
     free_shuffles(spark)
-    distinct = contexts.groupBy("shard_key", "ctx").agg(F.first("words").alias("words"), F.min("id").alias("owner"))
+    distinct = contexts.groupBy("shard_key", "c1", "c2").agg(F.first("words").alias("words"), F.min("id").alias("owner"))
     distinct = scratch.save(distinct)
     shards = max(1, distinct.count() // SHARD)
     owners = distinct.withColumn("shard", F.expr(f"pmod(xxhash64(shard_key), {shards})")).repartition(F.col("shard")).sortWithinPartitions("shard", "owner")
-    owners = scratch.save(owners.select("shard", "shard_key", "ctx", "words", "owner").mapInPandas(_owners, "shard_key long, ctx binary, owners array<long>"))
-    hits = contexts.select("id", "text_key", "at", "shard_key", "ctx").join(owners, ["shard_key", "ctx"])
+    owners = scratch.save(owners.select("shard", "shard_key", "c1", "c2", "words", "owner").mapInPandas(_owners, "shard_key long, c1 long, c2 long, owners array<long>"))
+    hits = contexts.select("id", "text_key", "at", "shard_key", "c1", "c2").join(owners, ["shard_key", "c1", "c2"])
     hits = hits.select("id", "text_key", F.expr("transform(filter(transform(owners, (o, k) -> struct(o, at + k AS s)), x -> x.o < id), x -> x.s)").alias("starts")).where("size(starts) > 0")
     spans = scratch.save(hits.groupBy("id", "text_key").agg(F.flatten(F.collect_list("starts")).alias("starts")))
     free_shuffles(spark)
