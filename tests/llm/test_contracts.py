@@ -623,7 +623,7 @@ def test_op6_verdicts(spark):
     assert {(False, True), (True, False)} <= set(verdicts)
 
 
-def test_op7_windows_that_differ_in_one_word(spark, monkeypatch):
+def test_op7_windows_that_differ_in_one_word(spark):
     """Words that the anchors' numbers do not tell apart are told apart all the same."""
     from chronowalk.llm import substring
 
@@ -631,7 +631,7 @@ def test_op7_windows_that_differ_in_one_word(spark, monkeypatch):
     other = [*shared[:6], "changed", *shared[7:]]
     docs = spark.createDataFrame([(1, " ".join(shared)), (2, " ".join(other)), (3, " ".join(["x", *shared, "y"]))], "doc_id long, text string")
     assert {r.doc_id: r.n_removed for r in substring.remove_repeats(docs).collect()} == {1: 0, 2: 0, 3: 13}
-    frame = __import__("pandas").DataFrame([(0, 1, b"a", " ".join(shared).encode(), 1), (0, 1, b"b", " ".join(other).encode(), 2)], columns=["shard", "shard_key", "ctx", "words", "owner"])
+    frame = __import__("pandas").DataFrame([(0, 1, 5, 6, " ".join(shared).encode(), 1), (0, 1, 7, 8, " ".join(other).encode(), 2)], columns=["shard", "shard_key", "c1", "c2", "words", "owner"])
     assert [o for part in substring._owners([frame]) for o in part["owners"]] == [[1], [2]]
 
 
