@@ -55,8 +55,8 @@ OPS = {
     "op_agg_pivot": ("SELECT * FROM (SELECT user_id, event_type, 1 AS one FROM events) PIVOT (count(one) FOR event_type IN ('view' AS views, 'click' AS clicks))", "SELECT user_id, count(*) FILTER (WHERE event_type = 'view') AS views, count(*) FILTER (WHERE event_type = 'click') AS clicks FROM events GROUP BY user_id"),
     "op_bool_agg": "SELECT user_id, bool_or(event_type = 'purchase') AS bought, bool_and(value > 0) AS positive FROM events GROUP BY user_id",
     "op_hist": "SELECT d, count(*) AS n FROM (SELECT l_partkey, count(*) AS d FROM lineitem GROUP BY l_partkey) x GROUP BY d",
-    "op_approx_count_distinct": ("SELECT approx_count_distinct(user_id) AS n FROM events", None),
-    "op_approx_percentile": ("SELECT approx_percentile(value, 0.5) AS p FROM events", None),
+    "op_approx_count_distinct": ("SELECT abs(approx_count_distinct(user_id) - count(DISTINCT user_id)) <= 0.15 * count(DISTINCT user_id) AS near FROM events", "SELECT TRUE AS near"),
+    "op_approx_percentile": ("SELECT abs(approx_percentile(value, 0.5, 10000) - percentile(value, 0.5)) <= 0.01 * percentile(value, 0.5) AS near FROM events", "SELECT TRUE AS near"),
     "op_win_row_number": "SELECT event_id, CAST(row_number() OVER (PARTITION BY user_id ORDER BY ts) AS BIGINT) AS x FROM events",
     "op_win_rank": "SELECT l_orderkey, l_linenumber, CAST(rank() OVER (PARTITION BY l_suppkey ORDER BY l_shipdate) AS BIGINT) AS x FROM lineitem",
     "op_win_dense_rank": "SELECT l_orderkey, l_linenumber, CAST(dense_rank() OVER (PARTITION BY l_suppkey ORDER BY l_shipdate) AS BIGINT) AS x FROM lineitem",
