@@ -156,16 +156,17 @@ def weighted_aux(hpat: Hpat) -> DataFrame:
     return rows.groupBy("src", "m").agg(F.array_sort(F.collect_list(F.struct("n", "k", "i", "cum"))).alias("pieces"), F.sum("w").alias("total"))
 
 
-def alias_versions(edges: DataFrame, budget_slots: int = 5_000_000) -> DataFrame:
-    """One alias table for every reachable candidate set; quadratic in the degree, so checked against a budget first."""
+def alias_versions(edges: DataFrame, budget_slots: int | None = None) -> DataFrame:
+    """One alias table for every reachable candidate set; quadratic in the degree. With a budget, it is checked first."""
     reach = edges.select(F.col("dst").alias("src"), "m").where("m > 0").distinct()
     return _versions(edges, reach, budget_slots)
 
 
-def _versions(edges: DataFrame, reach: DataFrame, budget_slots: int) -> DataFrame:
-    need = reach.agg(F.sum("m")).first()[0] or 0
-    if need > budget_slots:
-        raise IndexBudgetExceeded(f"{need} slots needed, {budget_slots} allowed")
+def _versions(edges: DataFrame, reach: DataFrame, budget_slots: int | None) -> DataFrame:
+    if budget_slots is not None:
+        need = reach.agg(F.sum("m")).first()[0] or 0
+        if need > budget_slots:
+            raise IndexBudgetExceeded(f"{need} slots needed, {budget_slots} allowed")
     rows = reach.join(edges.select("src", "pos", "w"), "src").where("pos <= m")
     return build_alias_sorted(rows.select("src", "m", (F.col("pos") - 1).alias("slot"), "w"), ["src", "m"])
 

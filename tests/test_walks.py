@@ -290,6 +290,15 @@ def test_edges_are_checked(spark):
         graph.from_edges(spark.createDataFrame([(1, None, 5)], "a int, b int, c int"), "a", "b", "c").collect()
 
 
+def test_alias_per_set_has_no_limit_of_its_own(spark):
+    """More than five million slots: no budget was asked for, so all tables are made."""
+    n = 3200
+    ins = spark.range(n).select(F.col("id").alias("edge_id"), (F.col("id") + 10).alias("src"), F.lit(1).cast("long").alias("dst"), (F.col("id") * 2).alias("t"))
+    outs = spark.range(n).select((F.col("id") + n).alias("edge_id"), F.lit(1).cast("long").alias("src"), (F.col("id") + 100_000).alias("dst"), (F.col("id") * 2 + 1).alias("t"))
+    made = index.alias_versions(graph.prepared(ins.unionAll(outs), Weight("linear_rank")))
+    assert made.count() == n * (n + 1) // 2 > 5_000_000
+
+
 def test_trunks_for_a_memory_budget():
     assert index.trunk_size_for_memory(1000, 800) == 10 and index.trunk_size_for_memory(10, 1 << 30) == 1
 
