@@ -208,9 +208,9 @@ class HpatSampler(Sampler):
 
 class AliasPerSet(Sampler):
     """One alias table for every reachable candidate set: one lookup a step, and space quadratic in the degree, which is
-    checked against ``budget_slots`` before anything is built."""
+    checked against ``budget_slots``, if given, before anything is built."""
 
-    def __init__(self, edges: DataFrame, budget_slots: int = 5_000_000):
+    def __init__(self, edges: DataFrame, budget_slots: int | None = None):
         super().__init__(edges)
         slots = _versions(edges, reachable(edges), budget_slots)
         self.slots = keep(slots.select(F.col("src").alias("cur"), F.col("m").alias("upto"), "slot", "own", F.col("total").alias("full"), "alias_slot"), ["cur", "upto", "slot"])
