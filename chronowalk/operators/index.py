@@ -107,13 +107,14 @@ def level_slots(pos: np.ndarray, w: np.ndarray, deg: np.ndarray, most: int = MAX
         yield rows, k, *sweep(at[rows] & ((1 << k) - 1) == 0, w[rows])
 
 
-def _hierarchy(frame: pd.DataFrame) -> pd.DataFrame:
+def _hierarchy(frame: pd.DataFrame, rows_at_once: int = 1 << 17):
+    """Tables of all levels of whole runs, in frames of up to ``rows_at_once``: a task holds one level of a run at a time."""
     src, pos = frame["src"].to_numpy(), frame["pos"].to_numpy()
-    parts = []
     for rows, k, own, total, other in level_slots(pos, frame["w"].to_numpy(), frame["deg"].to_numpy()):
-        at = pos[rows] - 1
-        parts.append(pd.DataFrame({"src": src[rows], "k": np.int32(k), "i": at >> k, "slot": at & ((1 << k) - 1), "own": own, "total": total, "alias_slot": other}))
-    return pd.concat(parts) if parts else pd.DataFrame({"src": [], "k": [], "i": [], "slot": [], "own": [], "total": [], "alias_slot": []})
+        for a in range(0, len(rows), rows_at_once):
+            part = slice(a, a + rows_at_once)
+            at = pos[rows[part]] - 1
+            yield pd.DataFrame({"src": src[rows[part]], "k": np.int32(k), "i": at >> k, "slot": at & ((1 << k) - 1), "own": own[part], "total": total[part], "alias_slot": other[part]})
 
 
 @dataclass
@@ -133,7 +134,7 @@ class Hpat:
             return cls(trunks, build_alias(rows.where("k > 0"), ["src", "k", "i"]), edges)
         run = edges.select("src", F.expr(f"shiftright(pos - 1, {MAX_LEVEL})").alias("run"), "pos", "w", "deg")
         run = run.repartition("src", "run").sortWithinPartitions("src", "run", "pos")
-        slots = run.mapInPandas(lambda frames: runs(frames, ["src", "run"], _hierarchy), "src long, k int, i long, slot long, own long, total long, alias_slot long")
+        slots = run.mapInPandas(lambda frames: (part for parts in runs(frames, ["src", "run"], _hierarchy) for part in parts), "src long, k int, i long, slot long, own long, total long, alias_slot long")
         return cls(trunks, slots, edges)
 
 

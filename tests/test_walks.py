@@ -4,6 +4,7 @@ import random
 
 import duckdb
 import numpy as np
+import pandas as pd
 import pytest
 from pyspark.sql import Window
 from pyspark.sql import functions as F
@@ -299,6 +300,16 @@ def test_alias_per_set_has_no_limit_of_its_own(spark):
     assert made.count() == n * (n + 1) // 2 > 5_000_000
 
 
+def test_hierarchy_comes_in_bounded_frames():
+    """A run of a hub is not held as one frame of all levels."""
+    n = 5000
+    frame = pd.DataFrame({"src": 1, "pos": np.arange(1, n + 1), "w": np.arange(n, 0, -1), "deg": n})
+    parts = list(index._hierarchy(frame, 1000))
+    assert max(map(len, parts)) <= 1000
+    rows, whole = pd.concat(parts, ignore_index=True), pd.concat(index._hierarchy(frame), ignore_index=True)
+    assert rows.equals(whole) and len(rows) == sum(n >> k << k for k in range(1, 13))
+
+
 def test_trunks_for_a_memory_budget():
     assert index.trunk_size_for_memory(1000, 800) == 10 and index.trunk_size_for_memory(10, 1 << 30) == 1
 
