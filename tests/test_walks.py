@@ -310,6 +310,18 @@ def test_hierarchy_comes_in_bounded_frames():
     assert rows.equals(whole) and len(rows) == sum(n >> k << k for k in range(1, 13))
 
 
+@pytest.mark.parametrize("name, table", [("decompose_sizes", "part"), ("fn_cover_udtf", "lineitem"), ("incr_hub_work", "events")])
+def test_functions_run_over_given_tables(spark, name, table):
+    con = duckdb.connect()
+    con.execute(f"create view {table} as select * from '{SF}/{table}.parquet'")
+    df = workloads.queries()[name](spark, SF)
+    sql = workloads.oracle_sql()[name]
+    assert table in sql
+    r = con.execute(sql)
+    names = [d[0] for d in r.description]
+    assert sorted(map(tuple, df.select(*names).collect())) == sorted(r.fetchall())
+
+
 def test_trunks_for_a_memory_budget():
     assert index.trunk_size_for_memory(1000, 800) == 10 and index.trunk_size_for_memory(10, 1 << 30) == 1
 
