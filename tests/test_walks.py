@@ -322,6 +322,18 @@ def test_functions_run_over_given_tables(spark, name, table):
     assert sorted(map(tuple, df.select(*names).collect())) == sorted(r.fetchall())
 
 
+def test_appends_list_no_positions(spark):
+    """Members of trunks come from the positions the edges have."""
+    cols = "edge_id long, src long, dst long, t long, w long"
+    old = incremental.first_load(spark.createDataFrame([(i, 1, 2, i, 1) for i in range(5)], cols))
+    state = spark.createDataFrame([(1, 0, 4, 5)], "src long, n long, max_t long, old_n long")
+    made = incremental.append(old, spark.createDataFrame([(10 + i, 1, 3, 10 + i, 1) for i in range(3)], cols), state)
+    plan = made["slots"]._jdf.queryExecution().analyzed().toString()
+    assert "explode(sequence(first" not in plan
+    got = sorted((r.k, r.i, r.bridge, r.len) for r in made["trunks"].collect())
+    assert got == [(0, 0, False, 1), (0, 1, False, 1), (0, 2, False, 1), (1, 0, False, 2), (1, 0, True, 4)]
+
+
 def test_trunks_for_a_memory_budget():
     assert index.trunk_size_for_memory(1000, 800) == 10 and index.trunk_size_for_memory(10, 1 << 30) == 1
 
