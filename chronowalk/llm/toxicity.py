@@ -13,6 +13,7 @@ from __future__ import annotations
 import re
 import zlib
 from dataclasses import dataclass
+from itertools import groupby
 
 import numpy as np
 import pandas as pd
@@ -21,6 +22,8 @@ from pyspark.sql import functions as F
 
 TERM_RE = re.compile(r"\w+")
 BUCKETS = 1 << 20
+#: Rows of a dense array that the fit holds at once.
+AT_ONCE = 512
 
 
 @dataclass
@@ -52,9 +55,16 @@ def sample(docs: DataFrame, labels: DataFrame, max_rows: int) -> tuple[list, np.
     marked = marked.where(F.pmod(F.xxhash64("doc_id", F.lit(3)), F.lit(1 << 24)) < int(part * (1 << 24)))
     found = docs.select("doc_id", "text").join(F.broadcast(marked), "doc_id")
     found = found.select("doc_id", "toxic", F.xxhash64("doc_id", F.lit(3)).alias("h"), F.xxhash64("text").alias("h2"), F.pandas_udf(_buckets, "array<int>")("text").alias("terms"))
-    got = found.orderBy("h", "h2").limit(max_rows).collect()  # the bound also where documents repeat, and the same rows each time
-    got.sort(key=lambda r: (r["doc_id"], r["terms"]))
-    return [np.array(r["terms"], dtype=np.int64) for r in got], np.array([float(r["toxic"]) for r in got])
+    # the bound also where documents repeat, and the same rows each time; terms come as arrays, not as objects one by one
+    got = found.orderBy("h", "h2").limit(max_rows).select("doc_id", "toxic", "terms").toArrow().combine_chunks()
+    flat = got["terms"].combine_chunks()
+    ends, values = flat.offsets.to_numpy(), flat.values.to_numpy(zero_copy_only=False)
+    terms = [values[a:b] for a, b in zip(ends, ends[1:])]
+    ids, y, order = got["doc_id"].to_pylist(), got["toxic"].to_numpy().astype(float), []
+    for _, rows in groupby(sorted(range(len(ids)), key=ids.__getitem__), key=ids.__getitem__):
+        rows = list(rows)
+        order += sorted(rows, key=lambda r: terms[r].tolist()) if len(rows) > 1 else rows
+    return [terms[r].astype(np.int64) for r in order], y[order]
 
 
 def screened(terms: list, y: np.ndarray, rate: float, features: int, least_docs: int, common: int, pair_z: float) -> np.ndarray:
@@ -72,17 +82,22 @@ def screened(terms: list, y: np.ndarray, rate: float, features: int, least_docs:
     often = often[n[often] >= least_docs]
     at = np.full(BUCKETS, -1)
     at[often] = np.arange(len(often))
-    x = np.zeros((len(y), len(often)), np.float32)
-    for row, t in enumerate(terms):
-        k = at[t]
-        x[row, k[k >= 0]] = 1
-    both, toxic = x.T @ x, x.T @ (x * y[:, None].astype(np.float32))
-    odds = np.log((pos[often] + rate) / (n[often] - pos[often] + 1 - rate))
-    expected = 1 / (1 + np.exp(-(odds[:, None] + odds[None, :] - np.log(rate / (1 - rate)))))
-    far = np.abs(toxic - both * expected) / np.sqrt(both * expected * (1 - expected) + 0.25)
-    np.fill_diagonal(far, 0)
-    far[both < least_docs] = 0
-    best = far.max(1, initial=0)
+    both, toxic = np.zeros((len(often), len(often)), np.float32), np.zeros((len(often), len(often)), np.float32)
+    for a in range(0, len(y), AT_ONCE):
+        x = np.zeros((len(terms[a : a + AT_ONCE]), len(often)), np.float32)
+        for row, t in enumerate(terms[a : a + AT_ONCE]):
+            k = at[t]
+            x[row, k[k >= 0]] = 1
+        both += x.T @ x
+        toxic += x.T @ (x * y[a : a + AT_ONCE, None].astype(np.float32))
+    odds, best = np.log((pos[often] + rate) / (n[often] - pos[often] + 1 - rate)), np.zeros(len(often))
+    for a in range(0, len(often), AT_ONCE):
+        b, some = both[a : a + AT_ONCE], np.arange(len(odds[a : a + AT_ONCE]))
+        expected = 1 / (1 + np.exp(-(odds[a : a + AT_ONCE, None] + odds[None, :] - np.log(rate / (1 - rate)))))
+        far = np.abs(toxic[a : a + AT_ONCE] - b * expected) / np.sqrt(b * expected * (1 - expected) + 0.25)
+        far[some, a + some] = 0
+        far[b < least_docs] = 0
+        best[a : a + AT_ONCE] = far.max(1, initial=0)
     paired = often[np.argsort(-best, kind="stable")[:features]]
     paired = paired[best[at[paired]] > pair_z]
     return np.union1d(alone, paired)
@@ -103,8 +118,6 @@ def fit(terms: list, y: np.ndarray, features: int = 1024, factors: int = 8, leas
     rng = np.random.default_rng(seed)
     f = max(1, len(chosen))
     bias, w, v = np.log(rate / (1 - rate)), np.zeros(f), rng.normal(0, 0.05, (f, factors))
-    gather = lambda x: np.stack([np.bincount(doc, x[:, k], len(y)) for k in range(x.shape[1])], 1)
-    scatter = lambda x: np.stack([np.bincount(idx, x[:, k], f) for k in range(x.shape[1])], 1)
     moments = [np.zeros(2) for _ in range(2)], [np.zeros((2, *a.shape)) for a in (w, v)]
     m_b, (m_w, m_v) = np.zeros(2), moments[1]
 
@@ -114,11 +127,15 @@ def fit(terms: list, y: np.ndarray, features: int = 1024, factors: int = 8, leas
         return rate * (m[0] / (1 - 0.9**t)) / (np.sqrt(m[1] / (1 - 0.999**t)) + 1e-8)
 
     for t in range(1, epochs + 1):
-        e = v[idx]
-        total = gather(e)
-        logit = bias + np.bincount(doc, w[idx], len(y)) + 0.5 * (total**2 - gather(e**2)).sum(1)
+        total, squares, g_v = np.empty((len(y), factors)), np.empty((len(y), factors)), np.empty((f, factors))
+        for k in range(factors):  # a factor at a time: no array has a row a term and all its factors
+            e = v[idx, k]
+            total[:, k], squares[:, k] = np.bincount(doc, e, len(y)), np.bincount(doc, e**2, len(y))
+        logit = bias + np.bincount(doc, w[idx], len(y)) + 0.5 * (total**2 - squares).sum(1)
         err = (1 / (1 + np.exp(-np.clip(logit, -30, 30))) - y) / len(y)
-        g_v = scatter(err[doc, None] * (total[doc] - e)) + l2 * v
+        for k in range(factors):
+            g_v[:, k] = np.bincount(idx, err[doc] * (total[doc, k] - v[idx, k]), f)
+        g_v += l2 * v
         bias -= step(err.sum(), m_b, t)
         w = w - step(np.bincount(idx, err[doc], f) + l2 / 10 * w, m_w, t)
         v = v - step(g_v, m_v, t)

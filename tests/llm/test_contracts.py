@@ -715,3 +715,21 @@ def test_op4_order_does_not_hang_on_chance(spark):
         docs = spark.createDataFrame(order, "doc_id long, text string, source string").repartition(7)
         runs.append(sorted((r.text, r.taken) for r in mixing.mixture(docs, keep=("text",)).collect()))
     assert runs[0] == runs[1]
+
+
+def test_fit_holds_no_row_a_document_and_term():
+    """The classifier is fitted on the driver: what it holds is bounded by what its sample takes, not by dense copies."""
+    import tracemalloc
+
+    import numpy as np
+
+    from chronowalk.llm import toxicity
+
+    r = np.random.default_rng(1)
+    terms = [np.unique(r.zipf(1.3, 150) % 5000 * 97 % toxicity.BUCKETS) for _ in range(6000)]
+    y = np.array([float(97 in t) for t in terms])
+    tracemalloc.start()
+    model = toxicity.fit(terms, y, epochs=2)
+    most = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert len(model.slots) and most < 150e6
