@@ -13,6 +13,7 @@ from chronowalk import workloads
 from chronowalk.functions import draws
 from chronowalk.operators import alias, graph, incremental, index, metrics, resident, samplers, walker
 from chronowalk.operators.graph import Weight
+from chronowalk.plans import lineage
 from chronowalk.sources.graphs import worked_example
 
 SF = "/root/testdata/sf0.001"
@@ -346,3 +347,20 @@ def test_weights_of_the_arrival_have_no_index(spark):
 def test_fast_draws_are_uniform(spark):
     u = spark.range(20_000).select(draws.uniform_fast(F.col("id"), F.lit(0), F.lit(0), "x").alias("u")).agg(F.min("u"), F.max("u"), F.avg("u")).first()
     assert 0 <= u[0] and u[1] < 1 and abs(u[2] - 0.5) < 0.02
+
+
+def test_written_tables_leave_no_shuffles(spark):
+    def shuffles():
+        files = spark.sparkContext._jvm.org.apache.spark.SparkEnv.get().blockManager().diskBlockManager().getAllFiles()
+        return {name for n in range(files.size()) if (name := files.apply(n).getName()).startswith("shuffle")}
+
+    before = shuffles()
+    made = lineage.cut(spark.range(1000).repartition(4).groupBy(F.col("id") % 7).count())
+    assert shuffles() - before == set() and spark.conf.get(lineage.SWEEP) != "true" and made.count() == 7
+
+
+def test_candidates_of_appends_make_no_trunks(spark, monkeypatch):
+    put, names = incremental.IncrementalHpat._put, []
+    monkeypatch.setattr(incremental.IncrementalHpat, "_put", lambda self, name, df, number: (names.append(name), put(self, name, df, number)))
+    assert workloads.queries()["incr_candidates_contact"](spark, SF).count() > 0
+    assert set(names) == {"edges", "state"}
