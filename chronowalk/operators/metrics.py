@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .index import Hpat, Pat, trunk_size, weighted_aux
+from .index import Hpat, Pat, reachable, trunk_size, weighted_aux
 
 
 def log_steps(x) -> F.Column:
@@ -66,8 +66,6 @@ def acceptance(edges: DataFrame) -> DataFrame:
 def pat_implied(pat: Pat) -> DataFrame:
     """Probability that flat trunks give each candidate of each reachable set: ``src, m, pos, p``; alias in whole trunks,
     inverse transform in the cut one."""
-    from .index import reachable
-
     reach = reachable(pat.edges).join(pat.edges.select("src", F.col("pos").alias("m"), F.col("cum_w").alias("total")), ["src", "m"])
     kept = pat.slots.select("src", "trunk", "slot", F.col("own").alias("x"), F.col("total").alias("full"))
     lent = pat.slots.select("src", "trunk", F.col("alias_slot").alias("slot"), (F.col("total") - F.col("own")).alias("x"), F.col("total").alias("full"))
@@ -106,6 +104,47 @@ def tv_distance(p: DataFrame, q: DataFrame) -> DataFrame:
     return per.agg(F.round(F.max("tv"), 9).alias("max_tv"))
 
 
+def _shl(k) -> F.Column:
+    return F.call_function("shiftleft", F.lit(1).cast("long"), k)
+
+
+def tv_of_trunks(pieces: DataFrame, slots: DataFrame, edges: DataFrame, reach: DataFrame, trunk: list[str], block: int = 12) -> DataFrame:
+    """Largest total-variation distance between what trunks imply and the closed distribution over ``edges(src, pos, w,
+    cum_w)``, for the sets ``reach(src, m)``. ``pieces(src, m, trunk, size, share)`` cover the sets; ``slots(src, trunk,
+    slot, pos, own, full, alias_slot)`` are the trunks' tables. A trunk's shares lie in rows of 2^block slots, which meet
+    the pieces that take it: no row is made for a candidate of a set."""
+    keys = ["src", *trunk, "block"]
+    of = lambda c: F.call_function("shiftright", F.col(c), F.lit(block))
+    placed = slots.hint("merge").join(edges.select("src", "pos", "w"), ["src", "pos"], "left")
+    kept = placed.select("src", *trunk, of("slot").alias("block"), "slot", F.col("own").alias("x"), "full", "pos", "w")
+    none = F.lit(None).cast("long")
+    lent = slots.where("own < full").select("src", *trunk, of("alias_slot").alias("block"), F.col("alias_slot").alias("slot"), (F.col("full") - F.col("own")).alias("x"), "full", none.alias("pos"), none.alias("w"))
+    part = kept.unionAll(lent).repartition(*keys).groupBy(*keys, "slot").agg((F.sum("x") / F.max("full")).alias("part"), F.max("pos").alias("pos"), F.coalesce(F.max("w"), F.lit(0)).alias("w"))
+    rows = part.groupBy(*keys).agg(F.collect_list(F.struct("part", "pos", "w")).alias("x"))
+    totals = edges.select("src", F.col("pos").alias("m"), F.col("cum_w").alias("total"))
+    pieces = pieces.hint("merge").join(totals, ["src", "m"], "left").withColumn("block", F.explode(F.sequence(F.lit(0).cast("long"), F.call_function("shiftright", F.col("size") - 1, F.lit(block)))))
+    p = lambda x: F.col("share") * x["part"] / F.col("size")
+    q = lambda x: F.when((x["pos"] <= F.col("m")) & F.col("total").isNotNull(), x["w"] / F.col("total")).otherwise(0.0)
+    over = lambda f: F.aggregate("x", F.lit(0.0), lambda a, x: a + f(x))
+    met = pieces.hint("merge").join(rows, keys).select("src", "m", over(lambda x: F.abs(p(x) - q(x))).alias("apart"), over(q).alias("covered"))
+    per = met.groupBy("src", "m").agg(F.sum("apart").alias("apart"), F.sum("covered").alias("covered"))
+    per = per.join(reach.withColumn("real", F.lit(1.0)), ["src", "m"], "full")
+    lost = F.greatest(F.lit(0.0), F.coalesce("real", F.lit(0.0)) - F.coalesce("covered", F.lit(0.0)))
+    return per.agg(F.round(F.max((F.coalesce("apart", F.lit(0.0)) + lost) / 2), 9).alias("max_tv"))
+
+
+def hpat_tv(hpat: Hpat) -> DataFrame:
+    """Largest distance of the hierarchy's choice from the closed distribution over all reachable sets."""
+    aux = weighted_aux(hpat).select("src", "m", "total", F.explode("pieces").alias("x")).select("src", "m", "total", "x.k", "x.i")
+    pieces = aux.join(hpat.trunks.select("src", "k", "i", "w"), ["src", "k", "i"])
+    pieces = pieces.select("src", "m", "k", "i", _shl(F.col("k")).alias("size"), (F.col("w") / F.col("total")).alias("share"))
+    one, first = F.lit(1).cast("long"), F.lit(0).cast("long")
+    ones = hpat.trunks.where("k = 0").select("src", "k", "i", first.alias("slot"), one.alias("own"), one.alias("full"), first.alias("alias_slot"))
+    slots = hpat.slots.select("src", "k", "i", "slot", "own", F.col("total").alias("full"), "alias_slot").unionAll(ones)
+    slots = slots.withColumn("pos", F.col("i") * _shl(F.col("k")) + F.col("slot") + 1)
+    return tv_of_trunks(pieces, slots, hpat.edges, reachable(hpat.edges), ["k", "i"])
+
+
 def pat_case_mix(pat: Pat, edges: DataFrame) -> DataFrame:
     """Share of the candidate weight in whole and in cut trunks, over in-edges."""
     a = edges.where("m > 0").select("edge_id", F.col("dst").alias("src"), "m")

@@ -364,3 +364,46 @@ def test_candidates_of_appends_make_no_trunks(spark, monkeypatch):
     monkeypatch.setattr(incremental.IncrementalHpat, "_put", lambda self, name, df, number: (names.append(name), put(self, name, df, number)))
     assert workloads.queries()["incr_candidates_contact"](spark, SF).count() > 0
     assert set(names) == {"edges", "state"}
+
+
+@pytest.mark.parametrize("block", [1, 12])
+def test_distance_by_trunks_is_that_of_all_candidates(spark, edges, block):
+    """Also of tables that are wrong, or that lack slots."""
+    hpat = index.Hpat.build(lineage.cut(edges))
+    slots = lineage.cut(hpat.slots)
+    for bad in (slots, slots.withColumn("own", F.when(F.col("slot") == 0, F.col("own") * 3 / 4).otherwise(F.col("own")).cast("long")), slots.where("k < 2")):
+        made = index.Hpat(hpat.trunks, bad, hpat.edges)
+        plain = metrics.tv_distance(metrics.hpat_implied(made), metrics.exact(hpat.edges)).first()[0]
+        real, metrics.tv_of_trunks.__defaults__ = metrics.tv_of_trunks.__defaults__, (block,)
+        try:
+            assert metrics.hpat_tv(made).first()[0] == pytest.approx(plain, abs=2e-9)
+        finally:
+            metrics.tv_of_trunks.__defaults__ = real
+        assert (plain > 0.01) == (bad is not slots)
+
+
+def test_distance_of_an_appended_index(spark, tmp_path):
+    g = workloads.prepared(spark, SF, "contact", "linear_rank").select("edge_id", "src", "dst", "t", "w", "pos", "cum_w", "m", "deg").where("src < 20 AND dst < 20")
+    g = lineage.cut(graph.prepared(g.select("edge_id", "src", "dst", "t"), Weight("linear_rank")))
+    lo, hi = g.agg(F.min("t"), F.max("t")).first()
+    made = incremental.IncrementalHpat(spark, str(tmp_path / "index"), parts=2)
+    rows = g.select("edge_id", "src", "dst", "t", "w")
+    made.load(rows.where(F.col("t") <= (lo + hi) // 2))
+    made.append(rows.where(F.col("t") > (lo + hi) // 2))
+    assert made.tv(g).first()[0] < 1e-8
+    wrong = g.withColumn("w", F.when(F.col("pos") == 2, F.col("w") * 2).otherwise(F.col("w")))
+    reach = g.where("m > 0").select(F.col("dst").alias("src"), "m").distinct()
+    plain = metrics.tv_distance(made.implied(), metrics.exact(wrong).join(reach, ["src", "m"], "left_semi")).first()[0]
+    assert plain > 0.001 and made.tv(wrong).first()[0] == pytest.approx(plain, abs=2e-9)
+
+
+def test_written_tables_are_made_with_small_broadcasts(spark):
+    """A join inside a write sends at most MOST_SENT through the driver, or less where the session says less."""
+    for given, inside in (("10MB", str(lineage.MOST_SENT)), ("256k", "262144"), ("-1", "-1")):
+        spark.conf.set(lineage.BROADCAST, given)
+        try:
+            with lineage.swept(spark):
+                assert spark.conf.get(lineage.BROADCAST) == inside
+            assert spark.conf.get(lineage.BROADCAST) == given
+        finally:
+            spark.conf.unset(lineage.BROADCAST)
