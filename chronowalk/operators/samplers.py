@@ -119,7 +119,8 @@ class Rejection(Sampler):
         while first < most:
             until = min(most, max(self.batch, 2 * first))
             tries = live.withColumn("n", F.explode(F.sequence(F.lit(first), F.lit(until - 1))))
-            tries = tries.withColumn("pos", pick(draw(salted("slot", "n")), F.col("upto"))).join(self.weights, ["cur", "pos"])
+            # the planner takes the exploded trials for as few as the walkers: left to it, it sends them through the driver
+            tries = tries.withColumn("pos", pick(draw(salted("slot", "n")), F.col("upto"))).hint("merge").join(self.weights, ["cur", "pos"])
             won = tries.where(draw(salted("coin", "n")) * F.col("top") < F.col("w"))
             won = won.groupBy(*keys, "cur").agg(F.min_by(F.struct(*self.carry), "n").alias("won"), (F.min("n") + 1).alias("trials"))
             won = cut(won.select(*keys, F.col("cur").alias("src"), "won.*", "trials"))

@@ -407,3 +407,12 @@ def test_written_tables_are_made_with_small_broadcasts(spark):
             assert spark.conf.get(lineage.BROADCAST) == given
         finally:
             spark.conf.unset(lineage.BROADCAST)
+
+
+def test_trials_of_rejection_are_not_broadcast(spark, monkeypatch):
+    plans = []
+    monkeypatch.setattr(samplers, "cut", lambda df: (plans.append(df._jdf.queryExecution().executedPlan().toString()), lineage.cut(df))[1])
+    made = samplers.Rejection(samplers.stored(graph.prepared(worked_example(spark), Weight("linear_rank"))))
+    plans.clear()
+    assert made.sample(samplers.arrivals(made.edges)).count() == made.edges.where("m > 0").count()
+    assert "SortMergeJoin" in plans[0] and "BroadcastHashJoin" not in plans[0]
