@@ -19,7 +19,7 @@ from __future__ import annotations
 
 import hashlib
 from itertools import accumulate
-from struct import unpack
+from zlib import crc32
 
 import numpy as np
 import pandas as pd
@@ -27,7 +27,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import WORD_RE, Scratch, free_shuffles, once
+from .common import WORD_RE, Scratch, free_shuffles
 
 WINDOW, ANCHOR = 13, 5
 LAST = (1 << 63) - 1
@@ -35,31 +35,15 @@ LAST = (1 << 63) - 1
 HOT, SHARD = 5_000, 20_000
 
 
-def tables() -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """Which bytes are spaces, and a fixed random number for each byte and for the places in a word."""
-    space = np.zeros(256, bool)
-    space[[9, 10, 11, 12, 13, 32]] = True
-    rng = np.random.default_rng(13)
-    places = np.cumprod(np.full(4096, 0x9E3779B97F4A7C15, np.uint64))
-    return space, rng.integers(0, 1 << 64, 256, dtype=np.uint64), places
-
-
-def word_numbers(raw: bytes) -> np.ndarray:
-    """A 32-bit number for each word, to choose anchors by: a polynomial hash over its bytes, for all words at once."""
-    space, byte, places = once("substring tables", tables)
-    x = np.frombuffer(raw, np.uint8)
-    inside = ~space[x]
-    edge = np.diff(np.concatenate([[False], inside, [False]]).astype(np.int8))
-    starts, ends = np.nonzero(edge == 1)[0], np.nonzero(edge == -1)[0]
-    if not len(starts):
-        return np.zeros(0, np.uint32)
-    size = ends - starts
-    first = np.cumsum(size) - size
-    at = np.arange(int(size.sum())) - np.repeat(first, size)
-    if int(size.max()) > len(places):
-        places = np.cumprod(np.full(int(size.max()), 0x9E3779B97F4A7C15, np.uint64))
-    h = np.add.reduceat(byte[x[inside]] * places[at], first)
-    return (_mix(h + size.astype(np.uint64)) >> np.uint64(32)).astype(np.uint32)
+#: Rows of contexts that a task hands over at once.
+HANDED = 50_000
+#: An odd factor for each place in a run.
+PLACES = np.random.default_rng(13).integers(0, 1 << 64, ANCHOR, dtype=np.uint64) | np.uint64(1)
+
+
+def word_numbers(words: list[bytes]) -> np.ndarray:
+    """A 32-bit number for each word, to choose anchors by."""
+    return np.fromiter(map(crc32, words), np.uint64, len(words))
 
 
 def _mix(x: np.ndarray) -> np.ndarray:
@@ -68,15 +52,20 @@ def _mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(33))
 
 
-def anchors(numbers: np.ndarray, window: int = WINDOW, width: int = ANCHOR) -> tuple[np.ndarray, np.ndarray]:
-    """Hash of every run of ``width`` words, and for every window the place of its anchor (the first of the least)."""
+def anchors(numbers: np.ndarray, window: int = WINDOW) -> tuple[np.ndarray, np.ndarray]:
+    """For every window, the hash of its anchor, the least of its runs of ANCHOR words, and the first place that has it."""
     if len(numbers) < window:
         return np.zeros(0, np.uint64), np.zeros(0, np.int64)
-    runs = np.zeros(len(numbers) - width + 1, np.uint64)
-    for k in range(width):
-        runs = _mix(runs * np.uint64(0x9E3779B97F4A7C15) + numbers[k : k + len(runs)] + np.uint64(1))
-    span = window - width + 1
-    return runs, np.lib.stride_tricks.sliding_window_view(runs, span).argmin(1) + np.arange(len(runs) - span + 1)
+    n = len(numbers) - ANCHOR + 1
+    least = _mix(sum(numbers[k : k + n] * place for k, place in enumerate(PLACES)))
+    at, span, wide = np.arange(n), window - ANCHOR + 1, 1
+    while wide < span:  # the least of twice as many runs each time
+        step = min(wide, span - wide)
+        later = least[step:] < least[:-step]
+        at = np.where(later, at[step:], at[:-step])
+        least = np.minimum(least[:-step], least[step:])
+        wide += step
+    return least, at
 
 
 class SuffixAutomaton:
@@ -155,37 +144,46 @@ def scan(docs: DataFrame) -> DataFrame:
         for frame in frames:
             rows = []
             for r in frame.itertuples(index=False):
-                raw = r.text.encode("utf-8", "surrogatepass")
-                words = raw.split()
-                runs, at = anchors(word_numbers(raw))
-                rows.append((r.id, r.text_key, len(words), hashlib.sha256(b" ".join(words)).hexdigest(), np.unique(runs[at]).view(np.int64)))
+                words = r.text.encode("utf-8", "surrogatepass").split()
+                least, _ = anchors(word_numbers(words))
+                rows.append((r.id, r.text_key, len(words), hashlib.sha256(b" ".join(words)).hexdigest(), np.unique(least).view(np.int64)))
             yield pd.DataFrame(rows, columns=["id", "text_key", "n_words", "words_sha256", "places"])
 
     return docs.mapInPandas(run, "id long, text_key long, n_words long, words_sha256 string, places array<long>")
 
 
-def _contexts(texts: pd.Series, hashes: pd.Series, hot: pd.Series) -> pd.Series:
-    out = []
-    for text, live, hots in zip(texts, hashes, hot):
-        body = text.encode("utf-8", "surrogatepass")
-        runs, at = anchors(word_numbers(body))
-        spoken = body.split()
-        line = b" ".join(spoken)
-        starts = [0, *accumulate(len(w) + 1 for w in spoken)]
-        h = runs[at].view(np.int64)
-        ok = np.isin(h, np.asarray(live, np.int64))
-        split = np.isin(h, np.asarray(hots, np.int64)) if len(hots) else np.zeros(len(h), bool)
-        new = np.concatenate([[True], (at[1:] != at[:-1]) | split[1:]]) if len(h) else np.zeros(0, bool)
-        begin = np.nonzero(new)[0]
-        stop = np.concatenate([begin[1:], [len(h)]])
-        rows = []
-        for b, e in zip(begin.tolist(), stop.tolist()):
-            if ok[b]:
-                raw = line[starts[b] : starts[e + WINDOW - 1] - 1]
-                c1, c2 = unpack("<qq", xxhash.xxh128_digest(raw))
-                rows.append({"at": b, "shard_key": xxhash.xxh64_intdigest(raw) - (1 << 63) if split[b] else int(h[b]), "c1": c1, "c2": c2, "words": raw})
-        out.append(rows)
-    return pd.Series(out)
+def _contexts(frames):
+    """Contexts of live anchors, ``id, text_key, at, shard_key, c1, c2, words``, from ``id, text_key, text, hashes, hot``."""
+
+    def flat(rows):
+        ids, keys, at, shards, words, digests = zip(*rows)
+        c = np.frombuffer(b"".join(digests), "<i8").reshape(-1, 2)
+        return pd.DataFrame({"id": ids, "text_key": keys, "at": np.asarray(at, np.int32), "shard_key": shards, "c1": c[:, 0], "c2": c[:, 1], "words": words})
+
+    rows = []
+    for frame in frames:
+        for doc, key, text, live, hots in zip(frame["id"].tolist(), frame["text_key"].tolist(), frame["text"], frame["hashes"], frame["hot"]):
+            spoken = text.encode("utf-8", "surrogatepass").split()
+            least, at = anchors(word_numbers(spoken))
+            if not len(at):
+                continue
+            line = b" ".join(spoken)
+            starts = [0, *accumulate(len(w) + 1 for w in spoken)]
+            h = least.view(np.int64)
+            new = at[1:] != at[:-1]
+            if len(hots):
+                new |= np.isin(h[1:], np.asarray(hots, np.int64))
+            begin = np.concatenate([[0], np.nonzero(new)[0] + 1])
+            live, hots = set(live.tolist()), set(hots.tolist())
+            for b, e, anchor in zip(begin.tolist(), [*begin[1:].tolist(), len(h)], h[begin].tolist()):
+                if anchor in live:
+                    raw = line[starts[b] : starts[e + WINDOW - 1] - 1]
+                    rows.append((doc, key, b, xxhash.xxh64_intdigest(raw) - (1 << 63) if anchor in hots else anchor, raw, xxhash.xxh128_digest(raw)))
+            if len(rows) >= HANDED:
+                yield flat(rows)
+                rows = []
+    if rows:
+        yield flat(rows)
 
 
 def _owners(frames):
@@ -231,8 +229,8 @@ def remove_repeats(docs: DataFrame, keep_text: bool = True, scratch: Scratch | N
     first = seen.groupBy("text_key", "n_words", "words_sha256").agg(F.min("id").alias("first_id"))
     firsts = first.select(F.col("first_id").alias("id"), "text_key").distinct()
     rows = found.join(firsts, ["id", "text_key"]).join(body.select("id", "text_key", "text"), ["id", "text_key"])
-    made = F.pandas_udf(_contexts, "array<struct<at:int,shard_key:long,c1:long,c2:long,words:binary>>")("text", "hashes", "hot")
-    contexts = scratch.save(rows.select("id", "text_key", F.explode(made).alias("c")).select("id", "text_key", "c.*"))
+    made = rows.select("id", "text_key", "text", "hashes", "hot").mapInPandas(_contexts, "id long, text_key long, at int, shard_key long, c1 long, c2 long, words binary")
+    contexts = scratch.save(made)
     free_shuffles(spark)
     distinct = contexts.groupBy("shard_key", "c1", "c2").agg(F.first("words").alias("words"), F.min("id").alias("owner"))
     distinct = scratch.save(distinct)

@@ -733,3 +733,29 @@ def test_fit_holds_no_row_a_document_and_term():
     most = tracemalloc.get_traced_memory()[1]
     tracemalloc.stop()
     assert len(model.slots) and most < 150e6
+
+
+def test_op7_contexts_hold_every_window_of_a_live_anchor(spark):
+    """As rows, not as arrays a document; each window once, in the context of the first least run in it."""
+    import random
+
+    import pandas as pd
+
+    from chronowalk.llm import substring
+
+    rng = random.Random(7)
+    texts = [" ".join(rng.choice(["a", "b", "cc", "dé"]) for _ in range(n)) for n in (0, 5, 13, 14, 400)]
+    split = [t.encode().split() for t in texts]
+    places = [substring.anchors(substring.word_numbers(words)) for words in split]
+    for words, (least, at) in zip(split, places):
+        runs = [substring.anchors(substring.word_numbers(words[k : k + 5]), 5)[0][0] for k in range(len(words) - 4)]
+        want = [min(range(i, i + 9), key=lambda k: (runs[k], k)) for i in range(len(words) - 12)]
+        assert at.tolist() == want and least.tolist() == [runs[k] for k in want]
+    every = sorted({h for least, _ in places for h in least.view("int64").tolist()})
+    for live, hot in ((every, []), (every[::2], every[:3]), ([], [])):
+        frame = pd.DataFrame({"id": range(5), "text_key": range(5), "text": texts, "hashes": [pd.array(live, "int64").to_numpy()] * 5, "hot": [pd.array(hot, "int64").to_numpy()] * 5})
+        made = [r for part in substring._contexts([frame]) for r in part.itertuples(index=False)]
+        got = [(r.id, r.at + k) for r in made for k in range(len(r.words.split()) - 12)]
+        assert sorted(got) == [(i, k) for i, (least, _) in enumerate(places) for k, h in enumerate(least.view("int64").tolist()) if h in live]
+        assert all(r.words == b" ".join(split[r.id][r.at : r.at + len(r.words.split())]) for r in made)
+        assert all(len(r.words.split()) == 13 for r in made if places[r.id][0].view("int64")[r.at] in hot)
