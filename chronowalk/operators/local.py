@@ -24,7 +24,7 @@ LOCAL = 1 << MAX_LEVEL
 PART = 16_000_000
 #: Arrives before all edges: any edge of the vertex is a candidate.
 EVER = -(1 << 62)
-SAMPLERS = ("hpat",)
+SAMPLERS = ("hpat", "hpat_noaux")
 
 
 def store(g: DataFrame) -> DataFrame:
