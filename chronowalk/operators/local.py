@@ -24,7 +24,15 @@ LOCAL = 1 << MAX_LEVEL
 PART = 16_000_000
 #: Arrives before all edges: any edge of the vertex is a candidate.
 EVER = -(1 << 62)
+#: Stands for a vertex that is not known.
+NOBODY = -(1 << 62)
 SAMPLERS = ("hpat", "hpat_noaux", "rejection")
+#: Pairs of who arrives and a candidate are made about so many at once; a vertex of more than WIDE pairs is not for one task.
+CHUNK, WIDE = 1 << 20, 1 << 28
+#: A sieve has at most so many words of 64 bits.
+WORDS = 1 << 22
+#: In place of ``leaves``: a row that tells of a vertex that there is an edge from ``other`` to ``id``.
+LINK = 2
 
 
 def store(g: DataFrame) -> DataFrame:
@@ -45,6 +53,13 @@ def fits(edges: DataFrame, weight: Weight) -> bool:
     return (ends.agg(F.max("count")).first()[0] or 0) < LOCAL
 
 
+def narrow(edges: DataFrame) -> bool:
+    """Whether one task can make the pairs of any vertex."""
+    end = lambda v, out: F.struct(F.col(v).alias("v"), F.lit(out).cast("long").alias("out"))
+    ends = edges.select(F.explode(F.array(end("src", 1), end("dst", 0))).alias("x")).groupBy("x.v").agg(F.sum("x.out").alias("outs"), F.count(F.lit(1)).alias("n"))
+    return (ends.agg(F.max(F.col("outs") * (F.col("n") - F.col("outs")))).first()[0] or 0) <= WIDE
+
+
 def weights(weight: Weight, t: np.ndarray, newest: np.ndarray) -> np.ndarray:
     """``Weight.on`` for arrays, by the same operations in the same order."""
     if weight.kind == "uniform":
@@ -60,7 +75,7 @@ def weights(weight: Weight, t: np.ndarray, newest: np.ndarray) -> np.ndarray:
 
 class Vertices:
     """Out-edges of whole vertices, newest first, as ``src, t, dst, edge, pos, deg, w, cum``; and those who arrive and
-    have candidates, as ``walks``, ``m`` and the place of their first candidate, ``base``."""
+    have candidates, as ``walks``, ``came`` (from where), ``m`` and the place of their first candidate, ``base``."""
 
     def __init__(self, frame: pd.DataFrame, weight: Weight):
         v, t, other, ids = (frame[c].to_numpy(np.int64) for c in ("v", "t", "other", "id"))
@@ -72,7 +87,7 @@ class Vertices:
         base = before[begins][np.cumsum(begins) - 1]
         m = before - base
         live = ~out & (m > 0)
-        self.walks, self.m, self.base = ids[live], m[live], base[live]
+        self.walks, self.came, self.m, self.base = ids[live], other[live], m[live], base[live]
         self.src, self.t, self.dst, self.edge, first = v[out], t[out], other[out], ids[out], base[out]
         self.pos = np.arange(len(self.src)) - first + 1
         self.deg = np.bincount(first, minlength=len(first))[first] if len(first) else first
@@ -87,6 +102,17 @@ class Vertices:
         both = np.unique(np.stack([np.concatenate([self.base, heads]), np.concatenate([self.m, self.deg[heads]])], 1), axis=0)
         return both[:, 0], both[:, 1]
 
+    def pairs(self):
+        """Every pair of who arrives and a candidate, some at a time: who, the candidate's place, and where in these arrays
+        each who begins."""
+        upto, at = np.cumsum(self.m), 0
+        while at < len(self.m):
+            end = max(at + 1, int(np.searchsorted(upto, upto[at] - self.m[at] + CHUNK, "right")))
+            m = self.m[at:end]
+            first = np.cumsum(m) - m
+            yield np.repeat(np.arange(at, end), m), np.arange(int(m.sum())) + np.repeat(self.base[at:end] - first, m), first
+            at = end
+
     def arrays(self, sampler: str) -> Arrays:
         none = np.zeros(len(self.src), np.int64)
         return Arrays(pd.DataFrame({"src": self.src, "dst": self.dst, "t": self.t, "m": none, "w": self.w, "cum_w": self.cum, "most": none, "pos": self.pos, "deg": self.deg}), sampler)
@@ -200,3 +226,100 @@ def metapath(edges: DataFrame, kinds: DataFrame, pattern: list[str], weight: Wei
             return None
     discard(typed)
     return reduce(DataFrame.unionAll, done)
+
+
+def spots(prev: np.ndarray, cand: np.ndarray, words: int) -> tuple[np.ndarray, np.ndarray]:
+    """The word of a sieve that a pair of vertices falls into, and its bits there."""
+    x = prev.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)
+    x = ((x ^ (x >> np.uint64(32))) + cand.astype(np.uint64)) * np.uint64(0xBF58476D1CE4E5B9)
+    x = (x ^ (x >> np.uint64(29))) * np.uint64(0x94D049BB133111EB)
+    x ^= x >> np.uint64(32)
+    bits = np.zeros(len(x), np.uint64)
+    for k in (40, 46, 52, 58):
+        bits |= np.uint64(1) << ((x >> np.uint64(k)) & np.uint64(63))
+    return (x & np.uint64(words - 1)).astype(np.int64), bits
+
+
+def sieve(near: DataFrame, n: int) -> np.ndarray:
+    """Bits of about ``n`` pairs ``prev, cand``. A pair whose bits are not all set is none of them; of the others a few in a
+    hundred are not either, and more where the sieve would have to be larger than it may be."""
+    words = min(WORDS, 1 << (n // 6).bit_length())
+
+    def place(frames):
+        for frame in frames:
+            word, bits = spots(frame["prev"].to_numpy(np.int64), frame["cand"].to_numpy(np.int64), words)
+            yield pd.DataFrame({"word": word, "bits": bits.view(np.int64)})
+
+    made = cut(near.mapInPandas(place, "word long, bits long").groupBy("word").agg(F.expr("bit_or(bits)").alias("bits")))
+    out, found = np.zeros(words, np.int64), made.toArrow()
+    out[found["word"].to_numpy()] = found["bits"].to_numpy()
+    discard(made)
+    return out.view(np.uint64)
+
+
+def meetings(edges: DataFrame) -> DataFrame:
+    """``v, t, other, id, leaves``: edges at their sources, and at their ends who arrives by them, and from where."""
+    known = edges.where("edge_id IS NOT NULL AND dst IS NOT NULL AND t IS NOT NULL")
+    outs = known.where("src IS NOT NULL").select(F.col("src").alias("v"), "t", F.col("dst").alias("other"), F.col("edge_id").alias("id"), F.lit(1).cast("byte").alias("leaves"))
+    return outs.unionAll(known.select(F.col("dst").alias("v"), "t", F.coalesce("src", F.lit(NOBODY)), "edge_id", F.lit(0).cast("byte")))
+
+
+def links(edges: DataFrame, weight: Weight, beta) -> DataFrame:
+    """``v, prev, cand``: who came to v from prev may go on to cand, and prev has an edge to cand itself. Pairs that a
+    sieve of all edges lets through are few, and only they are moved to be compared with the edges."""
+    near = beta.neighbours(edges.where("src IS NOT NULL AND dst IS NOT NULL"))
+    n = edges.count()
+    sent = edges.sparkSession.sparkContext.broadcast(sieve(near, n))
+    parts, made = max(1, -(-n // PART)), []
+
+    def run(frames):
+        bits = sent.value
+        for frame in runs(frames, ["v"], lambda whole: whole):
+            vs = Vertices(frame, weight)
+            for who, place, _ in vs.pairs():
+                prev, cand = vs.came[who], vs.dst[place]
+                word, asked = spots(prev, cand, len(bits))
+                maybe = ((bits[word] & asked) == asked) & (prev != cand)
+                yield pd.DataFrame({"v": vs.src[place[maybe]], "prev": prev[maybe], "cand": cand[maybe]}).drop_duplicates()
+
+    for p in range(parts):
+        rows = meetings(edges).where(F.pmod(F.xxhash64("v"), F.lit(parts)) == p) if parts > 1 else meetings(edges)
+        maybe = cut(rows.repartition("v").sortWithinPartitions("v").mapInPandas(run, "v long, prev long, cand long"), compression="zstd")
+        made.append(cut(maybe.join(near, ["prev", "cand"], "left_semi").select("v", "prev", "cand").distinct(), compression="zstd"))
+        discard(maybe)
+    sent.unpersist()
+    return reduce(DataFrame.unionAll, made)
+
+
+def chances(vs: Vertices, told: pd.DataFrame, beta):
+    """Probability of every candidate of who arrives, weight times the factor of the hop before: ``arrival_id, edge_id, p``.
+    ``told`` are the links at these vertices. Sums are of integers, so they are exact in any order."""
+    heads = vs.src[vs.pos == 1]
+    prev = pd.factorize(np.concatenate([vs.came, told["other"].to_numpy(np.int64)]))[0].astype(np.int64)
+    cand = pd.factorize(np.concatenate([vs.dst, told["id"].to_numpy(np.int64)]))[0].astype(np.int64)
+    key = lambda v, prev_, cand_: (np.searchsorted(heads, v) * (len(prev) + 1) + prev_) * (len(cand) + 1) + cand_
+    known = np.sort(key(told["v"].to_numpy(np.int64), prev[len(vs.came) :], cand[len(vs.dst) :]))
+    mine = key(vs.src[vs.base], prev[: len(vs.came)], 0)
+    for who, place, first in vs.pairs():
+        w, back = vs.w[place], vs.came[who] == vs.dst[place]
+        near = np.zeros(len(who), bool)
+        if len(known):
+            asked = mine[who] + cand[place]
+            near = (known[np.minimum(np.searchsorted(known, asked), len(known) - 1)] == asked) & ~back
+        some = who[first]
+        backs, nears = (np.add.reduceat(np.where(x, w, 0), first) for x in (back, near))
+        total = (vs.cum[vs.base[some] + vs.m[some] - 1] - backs - nears) * (1 / beta.q) + nears + backs * (1 / beta.p)
+        factor = np.where(back, 1 / beta.p, np.where(near, 1.0, 1 / beta.q))
+        yield pd.DataFrame({"arrival_id": vs.walks[who], "edge_id": vs.edge[place], "p": w * factor / np.repeat(total, vs.m[some])})
+
+
+def node2vec(edges: DataFrame, weight: Weight, beta) -> DataFrame:
+    """``chances`` of all vertices. The pairs are made where they are returned, and neither moved nor written."""
+    seen = links(edges, weight, beta).select("v", F.lit(0).cast("long"), "prev", "cand", F.lit(LINK).cast("byte"))
+
+    def run(frames):
+        for frame in runs(frames, ["v"], lambda whole: whole):
+            told = frame["leaves"].to_numpy() == LINK
+            yield from chances(Vertices(frame[~told], weight), frame[told], beta)
+
+    return meetings(edges).unionAll(seen).repartition("v").sortWithinPartitions("v").mapInPandas(run, "arrival_id long, edge_id long, p double")

@@ -28,11 +28,13 @@ class Beta:
     def most(self) -> float:
         return max(1 / self.p, 1.0, 1 / self.q)
 
-    def adjacency(self, g: DataFrame) -> DataFrame:
+    def neighbours(self, g: DataFrame) -> DataFrame:
+        """``prev, cand`` of each edge, repeats included."""
         pairs = g.select(F.col("src").alias("prev"), F.col("dst").alias("cand"))
-        if not self.directed:
-            pairs = pairs.unionAll(pairs.select(F.col("cand").alias("prev"), F.col("prev").alias("cand")))
-        return pairs.distinct().withColumn("near", F.lit(True))
+        return pairs if self.directed else pairs.unionAll(pairs.select(F.col("cand").alias("prev"), F.col("prev").alias("cand")))
+
+    def adjacency(self, g: DataFrame) -> DataFrame:
+        return self.neighbours(g).distinct().withColumn("near", F.lit(True))
 
     def on(self, rows: DataFrame, adjacency: DataFrame) -> DataFrame:
         """Adds ``beta`` to rows with ``prev`` and ``cand``; a walker without a previous vertex takes anything."""

@@ -80,3 +80,52 @@ def test_only_results_stay_on_disk(spark, edges, small_parts):
     files = stored.inputFiles()
     out = workloads._done(stored, local.sample(stored, W, "hpat"))
     assert not any(lineage.exists(f) for f in files) and out.count() > 0
+
+
+def history(edges, beta):
+    """The definition by joins, nothing prepared."""
+    x = beta.on(workloads._pairs(graph.prepared(edges, W)), beta.adjacency(edges)).withColumn("wb", F.col("w") * F.col("beta"))
+    total = x.groupBy("arrival_id").agg(F.sum("wb").alias("total"))
+    return x.join(total, "arrival_id").select("arrival_id", "edge_id", F.round(F.col("wb") / F.col("total"), 9).alias("p"))
+
+
+@pytest.mark.parametrize("directed", [True, False])
+@pytest.mark.parametrize("words", [1, 1 << 22])
+def test_history_is_that_of_the_definition(spark, edges, small_parts, monkeypatch, directed, words):
+    """Whatever the sieve lets through (at one word: nearly everything), and however many pairs are made at once."""
+    monkeypatch.setattr(local, "WORDS", words)
+    monkeypatch.setattr(local, "CHUNK", 50)
+    beta = walker.Beta(0.5, 2.0, directed)
+    got = local.node2vec(local.store(edges), W, beta).withColumn("p", F.round("p", 9))
+    assert rows(got) == rows(history(edges, beta)) != []
+
+
+def test_history_without_edges_or_ends(spark):
+    none = spark.createDataFrame([], "edge_id long, src long, dst long, t long")
+    assert rows(local.node2vec(local.store(none), W, walker.Beta())) == []
+    odd = spark.createDataFrame([(1, None, 5, 0), (2, 4, 5, DAY), (3, 5, 4, 2 * DAY), (4, 5, 5, 2 * DAY), (5, 5, 6, None)], none.schema)
+    got = {(a, e): p for a, e, p in rows(local.node2vec(local.store(odd), W, walker.Beta()))}
+    assert got == {(1, 3): 0.5, (1, 4): 0.5, (2, 3): 2 / 3, (2, 4): 1 / 3}
+
+
+def test_sieve_loses_no_pair(spark):
+    rng = random.Random(9)
+    there = [(rng.randint(-9, 10**12), rng.randint(0, 10**6)) for _ in range(5000)]
+    bits = local.sieve(spark.createDataFrame(there, "prev long, cand long"), 5000)
+    passed = lambda x: [(bits[w] & b) == b for w, b in zip(*local.spots(*map(local.np.array, zip(*x)), len(bits)))]
+    assert all(passed(there)) and sum(passed([(a + 1, b) for a, b in there])) < 500
+
+
+@pytest.mark.parametrize("limit", ["LOCAL", "WIDE"])
+def test_large_vertices_take_the_joins(spark, monkeypatch, limit):
+    folder = "/root/testdata/sf0.001"
+    want = rows(workloads._node2vec(spark, folder, "contact"))
+    monkeypatch.setattr(local, limit, 1)
+    monkeypatch.setattr(local, "node2vec", None)
+    assert rows(workloads._node2vec(spark, folder, "contact")) == want != []
+
+
+def test_pairs_are_not_moved(spark):
+    """The only shuffle of the result is below where pairs are made."""
+    plan = workloads._node2vec(spark, "/root/testdata/sf0.001", "basket")._jdf.queryExecution().executedPlan().toString()
+    assert "Join" not in plan and plan.count("Exchange") == 1 and plan.index("MapInPandas") < plan.index("Exchange")
