@@ -238,10 +238,11 @@ def near_links(nodes: DataFrame, n: int, limit: int = 4) -> DataFrame:
 
 
 def bucket_links(nodes: DataFrame, keys, limit: int) -> DataFrame:
-    """Links that span every pair of ``nodes(node, words)`` within the limit that shares one of the ``keys``."""
+    """Links that span every pair of ``nodes(node, words)`` within the limit that shares one of the ``keys``. The planner
+    takes exploded rows for as few as the nodes, so their join is by sort and nothing is sent through the driver."""
     slim = nodes.select("node", F.explode(keys).alias("bucket"))
     sizes = slim.groupBy("bucket").agg(F.count(F.lit(1)).alias("n")).where("n > 1")
-    rows = nodes.select("node", "words", F.explode(keys).alias("bucket")).join(sizes, "bucket")
+    rows = nodes.select("node", "words", F.explode(keys).alias("bucket")).join(sizes.hint("merge"), "bucket")
     rows = rows.withColumn("pieces", F.expr(f"1 + (n - 1) div {PIECE}")).withColumn("piece", F.expr("pmod(xxhash64(node), pieces)"))
     both = F.expr("transform(sequence(0L, pieces - 1), p -> struct(least(p, piece) AS lo, greatest(p, piece) AS hi))")
     rows = rows.withColumn("pair", F.explode(both)).select(F.xxhash64("bucket", "pair.lo", "pair.hi").alias("task"), "node", "words")
@@ -249,7 +250,8 @@ def bucket_links(nodes: DataFrame, keys, limit: int) -> DataFrame:
 
 
 def near_duplicates(docs: DataFrame, keep=(), width: int = 4, limit: int = 4, scratch: Scratch | None = None) -> DataFrame:
-    """``doc_id, words, component_id`` and ``keep`` of each document."""
+    """``doc_id, words, component_id`` and ``keep`` of each document. No side of a join is broadcast: all grow with the
+    documents, and their files are a small part of what they take in memory."""
     spark = docs.sparkSession
     scratch = scratch or Scratch(spark)
     prints = scratch.save(fingerprints(docs, ("doc_id", *keep), width))
@@ -257,10 +259,11 @@ def near_duplicates(docs: DataFrame, keep=(), width: int = 4, limit: int = 4, sc
     links = scratch.save(near_links(nodes.select("node", "words"), nodes.count(), limit))
     free_shuffles(spark)
     labels = components(spark, scratch, links)
-    named = nodes.join(labels, "node", "left").select("words", "least", F.coalesce("label", "node").alias("label"))
+    named = nodes.join(labels.hint("merge"), "node", "left").select("words", "least", F.coalesce("label", "node").alias("label"))
     nobody = F.xxhash64("label").bitwiseAND(F.lit((1 << 62) - 1)).bitwiseOR(F.lit(1 << 62))
     ids = named.groupBy("label").agg(F.min("least").alias("least")).select("label", F.coalesce("least", nobody).alias("component_id"))
-    return prints.join(named.select("words", "label").join(ids, "label"), "words").select("doc_id", *keep, "words", "component_id")
+    names = named.select("words", "label").join(ids.hint("merge"), "label")
+    return prints.join(names.hint("merge"), "words").select("doc_id", *keep, "words", "component_id")
 
 
 def alike_links(sets: list[np.ndarray], alike: float, known=None) -> list[tuple[int, int]]:

@@ -759,3 +759,16 @@ def test_op7_contexts_hold_every_window_of_a_live_anchor(spark):
         assert sorted(got) == [(i, k) for i, (least, _) in enumerate(places) for k, h in enumerate(least.view("int64").tolist()) if h in live]
         assert all(r.words == b" ".join(split[r.id][r.at : r.at + len(r.words.split())]) for r in made)
         assert all(len(r.words.split()) == 13 for r in made if places[r.id][0].view("int64")[r.at] in hot)
+
+
+def test_op5_broadcasts_nothing(spark, monkeypatch):
+    """Exploded rows look as few as their nodes to the planner, which would send them through the driver."""
+    from chronowalk.llm import common, simhash
+
+    plans, save = [], common.Scratch.save
+    plan = lambda df: df._jdf.queryExecution().executedPlan().toString()
+    monkeypatch.setattr(common.Scratch, "save", lambda self, df: (plans.append(plan(df)), save(self, df))[1])
+    out = simhash.near_duplicates(spark.read.parquet(f"{SF}/documents.parquet"))
+    assert out.count() == spark.read.parquet(f"{SF}/documents.parquet").count()
+    plans.append(plan(out))
+    assert sum("SortMergeJoin" in p for p in plans) > 3 and not any("Broadcast" in p for p in plans)
