@@ -11,7 +11,7 @@ from functools import reduce
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..functions.draws import decompose, pick, uniform
+from ..functions.draws import TOP_LEVEL, decompose, pick, uniform
 from ..plans.lineage import cut, keep
 from .graph import Weight, prepared
 from .index import CARRY, Hpat, Pat, SumTree, _shift, _versions, edge_table, low_degree_split, reachable, stored, weighted_aux
@@ -195,7 +195,7 @@ class HpatSampler(Sampler):
             f = f.withColumn("r", pick(draw("piece"), F.col("total")))
             f = f.withColumn("p", F.element_at(F.filter("pieces", lambda p: p["cum"] >= F.col("r")), 1)).select(*keys, "cur", "p.k", "p.i")
         else:
-            rows = f.select(*keys, "cur", F.posexplode(decompose("m")).alias("n", "p")).select(*keys, "cur", "n", "p.k", "p.i")
+            rows = f.select(*keys, "cur", F.posexplode(decompose("m", TOP_LEVEL)).alias("n", "p")).select(*keys, "cur", "n", "p.k", "p.i")
             rows = rows.join(self.trunks, ["cur", "k", "i"])
             walker = Window.partitionBy("walk_id", "step", "trial")
             rows = rows.withColumn("cum", F.sum("w").over(walker.orderBy("n").rowsBetween(Window.unboundedPreceding, 0)))

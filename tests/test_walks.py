@@ -416,3 +416,55 @@ def test_trials_of_rejection_are_not_broadcast(spark, monkeypatch):
     plans.clear()
     assert made.sample(samplers.arrivals(made.edges)).count() == made.edges.where("m > 0").count()
     assert "SortMergeJoin" in plans[0] and "BroadcastHashJoin" not in plans[0]
+
+
+@pytest.mark.parametrize("name", ["hpat_slots_nation", "hpat_trunks_nation"])
+def test_hierarchy_has_every_level(spark, monkeypatch, name):
+    """Vertices of trunks beyond the largest that a task holds, against the SQL, which has all levels."""
+    monkeypatch.setattr(index, "MAX_LEVEL", 5)
+    monkeypatch.setattr(index, "PIECES", 1, raising=False)
+    test_query_against_sql(spark, name)
+
+
+def test_large_trunks_from_pieces(spark):
+    """Random, equal, sparse and steep weights: the tables of one sweep, from pieces; no place has more than a piece of each
+    kind."""
+    from chronowalk.operators import tall
+
+    rng, k, piece = np.random.default_rng(5), 6, 2
+    n = 1 << k
+    for w in (rng.integers(0, 4, n), rng.integers(1, 1 << 58, n) >> 8, np.full(n, 7), (rng.random(n) < 0.1) * rng.integers(1, 99, n), (1 << 40) >> np.arange(n), np.zeros(n, np.int64), np.repeat(rng.integers(0, 3, n >> 2), 4)):
+        w = w.astype(np.int64)
+        lose = max(0, n.bit_length() + int(w.sum()).bit_length() - alias.WIDTH)
+        x = (((w >> lose) << k) - (w >> lose).sum()).reshape(-1, 1 << piece)
+        first = np.array([p * 4 + np.argmax(row > 0) if (row > 0).any() else -1 for p, row in enumerate(x)])
+        trunk = tall.Trunk(k, 0, lose, int((w >> lose).sum()), np.maximum(-x, 0).sum(1), np.maximum(x, 0).sum(1), first)
+        sent = pd.concat([trunk.spread(p, np.arange(4) + 4 * p, w[4 * p : 4 * p + 4]) for p in range(n >> piece)])
+        made = []
+        for (heavy_piece, _), rows in sent.sort_values("slot").groupby(["heavy_piece", "light_piece"]):
+            assert rows["heavy"].sum() <= 4 >= (~rows["heavy"]).sum()
+            made.append(trunk.meet(heavy_piece, *(rows[c].to_numpy() for c in ("slot", "begins", "ends", "heavy", "home"))))
+        got = pd.concat(made).sort_values("slot")
+        for column, want in zip(("slot", "own", "total", "alias_slot"), (np.arange(n), *alias.sweep(np.arange(n) == 0, w))):
+            assert (got[column].to_numpy() == want).all()
+
+
+def test_levels_of_a_large_vertex():
+    """The last level is that of the degree, whatever a task of the hierarchy holds."""
+    n = 1 << (draws.MAX_LEVEL + 1)
+    made = {k: len(rows) for rows, k, *_ in index.level_slots(np.arange(1, n + 1), np.ones(n, np.int64), np.full(n, n))}
+    assert made == {k: n for k in range(1, draws.MAX_LEVEL + 2)}
+
+
+def test_draws_from_large_trunks(spark, edges, monkeypatch):
+    """A sampler draws alike whether its trunks are made in one task or from pieces."""
+    def drawn():
+        made = samplers.make("hpat", workloads.load(spark, SF, "nation"), Weight("exponential", scale=workloads.SCALE["nation"]))
+        return made.sample(made.start(samplers.arrivals(made.edges))).select("walk_id", "edge_id").collect()
+
+    want, prepared = sorted(drawn()), workloads.prepared(spark, SF, "nation")
+    monkeypatch.setattr(index, "MAX_LEVEL", 5)
+    monkeypatch.setattr(index, "PIECES", 1, raising=False)
+    assert sorted(drawn()) == want
+    slots = {r.structure: r.slots for r in index.sizes(prepared).collect()}
+    assert slots["hpat"] == prepared.count() + index.Hpat.build(prepared).slots.count()
